@@ -7,7 +7,7 @@ from collections.abc import Callable
 from roamzone import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from roamzone.llm import bpe, packing, tokenfile
+from roamzone.llm import bpe, packing, tiff, tokenfile
 from roamzone.llm.common import documents
 
 
@@ -23,10 +23,15 @@ def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(documents(spark, sf_dir), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
+def op9_tiff_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tiff.read_back(tiff.stored(documents(spark, sf_dir)))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_token_files": op5_token_files,
     "op7_best_fit_packing": op7_best_fit_packing,
     "op8_byte_bpe": op8_byte_bpe,
+    "op9_tiff_media": op9_tiff_media,
 }
 
 ORACLE_SQL: dict[str, str] = {}
