@@ -7,8 +7,8 @@ from collections.abc import Callable
 from roamzone import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from roamzone.llm import bpe, packing, tiff, tokenfile
-from roamzone.llm.common import documents
+from roamzone.llm import bpe, chat, packing, spotsigs, tiff, tokenfile
+from roamzone.llm.common import documents, table
 
 
 def op5_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -27,11 +27,21 @@ def op9_tiff_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tiff.read_back(tiff.stored(documents(spark, sf_dir)))
 
 
+def op6_spotsigs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spotsigs.neighbours(documents(spark, sf_dir))
+
+
+def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.digests(chat.format_turns(chat.conversations(chat.probe(table(spark, sf_dir, "conversations")))))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_token_files": op5_token_files,
     "op7_best_fit_packing": op7_best_fit_packing,
     "op8_byte_bpe": op8_byte_bpe,
+    "op6_spotsigs": op6_spotsigs,
     "op9_tiff_media": op9_tiff_media,
+    "op10_chat_format": op10_chat_format,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {"op10_chat_format": chat.ORACLE}
