@@ -7,7 +7,7 @@ from collections.abc import Callable
 from roamzone import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from roamzone.llm import bpe, chat, packing, simhash, spotsigs, tiff, tokenfile
+from roamzone.llm import bpe, chat, packing, simhash, spotsigs, substring, tiff, tokenfile
 from roamzone.llm.common import documents, table
 
 
@@ -15,6 +15,10 @@ def op1_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.groups(documents(spark, sf_dir))
 
 
+def op4_repeated_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring.digests(substring.dedup(documents(spark, sf_dir)))
+
+
 def op5_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokenfile.round_trip(spark, documents(spark, sf_dir), _tokenizer_assets.path("byte_bpe_50k.json"))
 
@@ -41,6 +45,7 @@ def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_simhash_groups": op1_simhash_groups,
+    "op4_repeated_spans": op4_repeated_spans,
     "op5_token_files": op5_token_files,
     "op7_best_fit_packing": op7_best_fit_packing,
     "op8_byte_bpe": op8_byte_bpe,
