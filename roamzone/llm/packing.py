@@ -29,7 +29,7 @@ def pieces(docs: DataFrame, tokenizer_file: str, end_id: int = 1, capacity: int
 
     def run(batches):
         encoder = library_encoder(tokenizer_file, "bare")
-        for batch in slices(batches, "text", 16 << 20):
+        for batch in slices(batches, "text", 24 << 20):
             ids, counts = encoder.ids(batch.column(1))
             ends = np.cumsum(counts)
             rows = {k: [] for k in ("doc_id", "piece", "start", "length", "ids_crc32")} | ({"ids": []} if with_ids else {})

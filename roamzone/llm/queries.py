@@ -7,7 +7,7 @@ from collections.abc import Callable
 from roamzone import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from roamzone.llm import bpe, chat, packing, simhash, spotsigs, substring, tiff, tokenfile
+from roamzone.llm import bpe, chat, licenses, packing, quality, simhash, spotsigs, substring, tiff, tokenfile
 from roamzone.llm.common import documents, table
 
 
@@ -15,6 +15,14 @@ def op1_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.groups(documents(spark, sf_dir))
 
 
+def op2_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan(documents(spark, sf_dir))
+
+
+def op3_pu_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.fit_and_score(documents(spark, sf_dir), table(spark, sf_dir, "labels"))
+
+
 def op4_repeated_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring.digests(substring.dedup(documents(spark, sf_dir)))
 
@@ -45,6 +53,8 @@ def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_simhash_groups": op1_simhash_groups,
+    "op2_license_scan": op2_license_scan,
+    "op3_pu_quality": op3_pu_quality,
     "op4_repeated_spans": op4_repeated_spans,
     "op5_token_files": op5_token_files,
     "op7_best_fit_packing": op7_best_fit_packing,

@@ -126,8 +126,9 @@ def windows_of(pieces: np.ndarray) -> np.ndarray:
     return np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(first - (ends - n), n)
 
 
-def remaining(docs: DataFrame, span: int) -> DataFrame:
-    """key, n_words, n_removed, kept: the words not covered by a repeat, joined by blanks."""
+def remaining(docs: DataFrame, span: int, verbatim: bool = False) -> DataFrame:
+    """key, n_words, n_removed, kept: the words not covered by a repeat, joined by blanks. With ``verbatim``
+    a text that loses nothing is kept as it is."""
 
     def run(batches):
         for batch in slices(batches, "text", 8 << 20):
@@ -147,7 +148,7 @@ def remaining(docs: DataFrame, span: int) -> DataFrame:
                     removed = len(words) - int(keep.sum())
                     if removed:
                         kept = [w for w, k in zip(words, keep.tolist(), strict=True) if k]
-                out.append((key, len(words), removed, b" ".join(kept)))
+                out.append((key, len(words), removed, text if verbatim and not removed else b" ".join(kept)))
             ids, n, gone, content = zip(*out, strict=True)
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(content, pa.binary()).cast(pa.string())], ["key", "n_words", "n_removed", "kept"])
 
@@ -165,7 +166,7 @@ def keyed(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, DataF
     pairs = rows.select("doc_id", "t").distinct().repartitionByRange("doc_id", "t").sortWithinPartitions("doc_id", "t")
     ranked = checkpoint(pairs.withColumn("key", F.monotonically_increasing_id()))  # grows with the range, then within it
     same = F.col("r.doc_id").eqNullSafe(F.col("k.doc_id")) & (F.col("r.t") == F.col("k.t"))
-    return checkpoint(rows.alias("r").join(ranked.alias("k"), same).select("k.key", "r.text")), ranked.select("key", "doc_id")
+    return checkpoint(rows.alias("r").join(ranked.alias("k"), same).select("k.key", "r.text")), ranked.select("key", "doc_id", F.col("t").alias("text_hash"))
 
 
 def repeats(rows: DataFrame, span: int = SPAN, piece: int = PIECE) -> tuple[DataFrame, DataFrame]:
@@ -187,6 +188,26 @@ def dedup(docs: DataFrame, span: int = SPAN, piece: int = PIECE, id_col: str = "
     return found.withColumnRenamed("key", "doc_id") if ids is None else found.join(ids, "key").select("doc_id", "n_words", "n_removed", "kept")
 
 
+def strip_repeats(docs: DataFrame, span: int = SPAN, piece: int = PIECE) -> DataFrame:
+    """The same columns and rows, with repeats taken out of ``text`` and ``n_chars`` brought up to date.
+
+    A text without repeats stays as it is, white space and null included.
+    """
+    rows, ids = keyed(docs, "doc_id", "text")
+    beside, firsts = repeats(rows, span, piece)
+    found = remaining(beside.join(firsts, "key", "left"), span, verbatim=True).select("key", "kept")
+    own = docs.select(F.struct(*[c for c in docs.columns if c != "text"]).alias("own"), F.col("text").isNull().alias("is_null"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("t"))
+    if ids is None:
+        own = own.withColumn("key", F.col("own.doc_id").cast("long"))
+    else:
+        same = F.col("own.doc_id").cast("long").eqNullSafe(F.col("doc_id")) & (F.col("t") == F.col("text_hash"))
+        own = own.join(ids, same)
+        found = found.dropDuplicates(["key"])
+    out = own.join(found, "key").withColumn("kept", F.when(~F.col("is_null"), F.col("kept")))
+    changed = {"text": F.col("kept"), "n_chars": F.length("kept").cast("long")}
+    return out.select(*[changed[c].alias(c) if c in changed else F.col("own")[c].alias(c) for c in docs.columns])
+
+
 def digests(found: DataFrame) -> DataFrame:
     return found.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
 

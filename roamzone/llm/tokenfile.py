@@ -43,8 +43,11 @@ def encode_blocks(ids: np.ndarray, percentile: float = 0.9, block: int = BLOCK)
     full = np.concatenate([ids, np.repeat(ids[(n - 1) * block], n * block - len(ids))]).astype(np.uint32).reshape(n, block)
     least = full.min(axis=1)
     rest = full - least[:, None]
-    widths = np.sort(bit_lengths(rest), axis=1)
-    width = widths[:, min(block - 1, int(np.ceil(percentile * block)) - 1)]
+    kind = np.dtype(np.uint16 if rest.max() < 1 << 16 else np.uint32)
+    rest = rest.astype(kind)
+    bits_in = kind.itemsize * 8
+    at = min(block - 1, int(np.ceil(percentile * block)) - 1)
+    width = bit_lengths(np.partition(rest, at, axis=1)[:, at])
     over = rest >= (np.uint64(1) << width.astype(np.uint64))[:, None]
     n_over = over.sum(axis=1)
     sizes = 7 + (width * block + 7) // 8 + n_over * 6
@@ -58,7 +61,7 @@ def encode_blocks(ids: np.ndarray, percentile: float = 0.9, block: int = BLOCK)
     for w in np.unique(width):
         at = np.flatnonzero(width == w)
         if w:
-            bits = np.unpackbits(rest[at].astype(">u4").view(np.uint8).reshape(len(at), block, 4), axis=2)[:, :, 32 - w :]
+            bits = np.unpackbits(rest[at].astype(kind.newbyteorder(">")).view(np.uint8).reshape(len(at), block, kind.itemsize), axis=2)[:, :, bits_in - w :]
             packed = np.packbits(bits.reshape(len(at), block * w), axis=1)
             out[starts[at][:, None] + 7 + np.arange(packed.shape[1])] = packed
     rows, places = np.nonzero(over)
@@ -86,9 +89,10 @@ def decode_blocks(data: np.ndarray, starts: np.ndarray, n_ids: int, block: int =
             continue
         at = np.flatnonzero(width == w)
         bits = np.unpackbits(data[starts[at][:, None] + 7 + np.arange((w * block + 7) // 8)], axis=1)[:, : block * w].reshape(len(at), block, w)
-        padded = np.zeros((len(at), block, 32), np.uint8)
-        padded[:, :, 32 - w :] = bits
-        rest[at] = np.packbits(padded, axis=2).view(">u4").reshape(len(at), block)
+        room = 16 if w <= 16 else 32
+        padded = np.zeros((len(at), block, room), np.uint8)
+        padded[:, :, room - w :] = bits
+        rest[at] = np.packbits(padded, axis=2).view(f">u{room // 8}").reshape(len(at), block)
     if n_over.any():
         rows = np.repeat(np.arange(n), n_over)
         rank = np.arange(len(rows)) - np.repeat(np.cumsum(n_over) - n_over, n_over)
@@ -174,7 +178,7 @@ def write(docs: DataFrame, folder: str, tokenizer_file: str, end_id: int = 0, sh
 
         writer = ShardWriter(percentile)
         encoder = library_encoder(tokenizer_file, "spaced")
-        for batch in slices(batches, "text", 16 << 20):
+        for batch in slices(batches, "text", 24 << 20):
             ids, counts = encoder.ids(batch.column(1))
             ends = np.cumsum(counts + 1)
             full = np.full(int(ends[-1]), end_id, "<u4")

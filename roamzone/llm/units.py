@@ -46,6 +46,23 @@ class Ragged:
         counts = self.counts[at]
         return Ragged(self.flat[flat_ranges(self.starts[at], counts)], counts)
 
+    def grouped(self, sizes: np.ndarray) -> Ragged:
+        """Neighbouring rows put together, so many at a time."""
+        ends, passed = np.cumsum(sizes), np.concatenate([[0], np.cumsum(self.counts)])
+        return Ragged(self.flat, passed[ends] - passed[ends - sizes])
+
+    @classmethod
+    def joined(cls, n: int, pieces: list[tuple[np.ndarray, Ragged]]) -> Ragged:
+        """n rows; each piece adds its rows at the end of the rows that it names."""
+        counts = np.zeros(n, np.int64)
+        for at, rows in pieces:
+            counts[at] += rows.counts
+        flat, fill = np.empty(int(counts.sum()), "<u4"), np.cumsum(counts) - counts
+        for at, rows in pieces:
+            flat[flat_ranges(fill[at], rows.counts)] = rows.flat
+            fill[at] += rows.counts
+        return cls(flat, counts)
+
 
 class UnitEncoder:
     """``encode(parts)`` gives packed little-endian ids of each part. ``spaced``: words carry a leading blank."""
@@ -66,6 +83,27 @@ class UnitEncoder:
                 cut = pa.array([BEFORE_WORD.split(texts[i].as_py()) if is_odd else cut[i].as_py() for i, is_odd in enumerate(odd)], pa.list_(pa.string()))
         return cut.flatten(), np.diff(cut.offsets.to_numpy())
 
+    def endings(self, units: pa.Array, word: pa.Array, simple: np.ndarray) -> tuple[Ragged, np.ndarray]:
+        """Ids of the distinct marks after words, and which of them each unit has (-1: none)."""
+        size = pc.binary_length(units).to_numpy() - pc.binary_length(word).to_numpy()
+        at = np.flatnonzero(simple & (size > 0))
+        size = size[at].astype(np.int64)
+        ends = np.frombuffer(units.buffers()[1], np.int32)[units.offset + 1 :][at].astype(np.int64)
+        data = np.frombuffer(units.buffers()[2], np.uint8)
+        last, first = data[ends - 1].astype(np.int64), data[ends - size].astype(np.int64)
+        keys, code = np.unique(size << 16 | first << 8 | last, return_inverse=True)
+        odd = np.flatnonzero((size > 2) & (first != last))  # these may differ in the middle
+        even = np.flatnonzero((size > 2) & (first == last))
+        runs = np.add.reduceat(data[flat_ranges(ends[even] - size[even], size[even])], np.cumsum(size[even]) - size[even], dtype=np.int64) if len(even) else even
+        odd = np.concatenate([odd, even[runs != size[even] * first[even]]])
+        texts = [chr(k >> 8 & 255) * (k >> 16) if k >> 16 != 2 else chr(k >> 8 & 255) + chr(k & 255) for k in keys.tolist()]
+        for i in odd.tolist():
+            code[i] = len(texts)
+            texts.append(data[ends[i] - size[i] : ends[i]].tobytes().decode())
+        of = np.full(len(units), -1, np.int64)
+        of[at] = code
+        return self.parts(texts), of
+
     def pieces(self, unit: str) -> list[str]:
         """Parts of a unit that isn't a word with marks after it: those of its lines, or the unit itself."""
         if not self.spaced:
@@ -97,24 +135,19 @@ class UnitEncoder:
         coded = flat.dictionary_encode()
         at, units = coded.indices.to_numpy(), coded.dictionary
         word = pc.utf8_rtrim(units, ENDINGS)
-        simple = pc.and_(pc.utf8_is_alpha(word), pc.invert(pc.match_substring(units, DOTTED))).to_numpy(zero_copy_only=False)
-        parts: list[str] = []
-        counts = np.ones(len(units), np.int64)
+        is_simple = pc.and_(pc.utf8_is_alpha(word), pc.invert(pc.match_substring(units, DOTTED)))
+        simple = is_simple.to_numpy(zero_copy_only=False)
         lead = " " if self.spaced else ""
-        for i, (unit, stem, is_simple) in enumerate(zip(units.to_pylist(), word.to_pylist(), simple.tolist(), strict=True)):
-            if not is_simple:
-                found = self.pieces(unit)
-                parts += found
-                counts[i] = len(found)
-            elif len(stem) == len(unit):
-                parts.append(lead + unit)
-            else:
-                parts += (lead + stem, unit[len(stem) :])
-                counts[i] = 2
-        table = self.parts(parts)
-        ends = np.cumsum(counts)
-        passed = np.concatenate([[0], np.cumsum(table.counts)])
-        table = Ragged(table.flat, passed[ends] - passed[ends - counts])
+        words = word.filter(is_simple).dictionary_encode()
+        stems = self.parts([lead + x for x in words.dictionary.to_pylist()] if lead else words.dictionary.to_pylist())
+        marks, mark_of = self.endings(units, word, simple)
+        hard = units.filter(pc.invert(is_simple)).to_pylist()
+        cut = [self.pieces(u) for u in hard]
+        others = self.parts([p for x in cut for p in x]).grouped(np.fromiter(map(len, cut), np.int64, len(cut)))
+        table = Ragged.joined(
+            len(units),
+            [(np.flatnonzero(simple), stems.take(words.indices.to_numpy())), (np.flatnonzero(mark_of >= 0), marks.take(mark_of[mark_of >= 0])), (np.flatnonzero(~simple), others)],
+        )
         if self.spaced:  # the first unit of a text stands after no blank
             heads = np.cumsum(per_text) - per_text
             got_heads = flat.take(pa.array(heads[per_text > 0]))
