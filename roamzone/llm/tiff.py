@@ -311,11 +311,10 @@ def page_rows(media: DataFrame, id_col: str = "doc_id", media_col: str = "media"
         except (ValueError, KeyError, IndexError, struct.error, zlib.error) as problem:
             yield key, None if content is None else k, None, None, None, None, None, None, None, f"{type(problem).__name__}: {problem}"
 
-    def run(batches):
-        from pyspark.sql.pandas.types import to_arrow_schema
-        from pyspark.sql.types import StructType
+    types = {"long": pa.int64(), "int": pa.int32(), "string": pa.string(), "boolean": pa.bool_(), "binary": pa.binary()}
+    kinds = pa.schema([(name, types[kind]) for name, kind in map(str.split, schema.split(", "))])
 
-        kinds = to_arrow_schema(StructType.fromDDL(schema))
+    def run(batches):
         for batch in slices(batches, "media"):
             for key, content in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 found = list(rows(key, content))
