@@ -20,7 +20,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from roamzone.llm.common import checkpoint, slices
@@ -169,15 +169,37 @@ def keyed(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, DataF
     return checkpoint(rows.alias("r").join(ranked.alias("k"), same).select("k.key", "r.text")), ranked.select("key", "doc_id", F.col("t").alias("text_hash"))
 
 
+class Packer:
+    """A coordinate (key, at) as one long where the ranges of both fit, else as a struct; both sort alike."""
+
+    def __init__(self, least: int, keys: int, places: int):
+        self.least, self.bits = least, max(1, places.bit_length())
+        self.fits = keys.bit_length() + self.bits < 63
+
+    def pack(self) -> Column:
+        if not self.fits:
+            return F.struct("key", "at")
+        return F.shiftleft(F.col("key") - F.lit(self.least), self.bits).bitwiseOR(F.col("at").cast("long"))
+
+    def unpack(self, df: DataFrame) -> DataFrame:
+        """Rows (key, at) from column c."""
+        if not self.fits:
+            return df.select("c.key", "c.at")
+        return df.select((F.shiftright("c", self.bits) + F.lit(self.least)).alias("key"), F.col("c").bitwiseAND(F.lit((1 << self.bits) - 1)).alias("at"))
+
+
 def repeats(rows: DataFrame, span: int = SPAN, piece: int = PIECE) -> tuple[DataFrame, DataFrame]:
     """Of keyed rows: the text beside the path pieces met more than once (key, text, pieces), and the first
     windows in them (key, firsts). The text is dealt out by key once for both uses."""
-    pieces = piece_rows(rows, span, piece)
+    least, most, longest = rows.agg(F.coalesce(F.min("key"), F.lit(0)), F.coalesce(F.max("key"), F.lit(0)), F.coalesce(F.max(F.octet_length("text")), F.lit(0))).first()
+    words = longest // 2 + 1
+    of_piece, of_window = Packer(least, most - least, words << 8 | 255), Packer(least, most - least, words)
+    pieces = piece_rows(rows, span, piece).select("m", of_piece.pack().alias("c"))
     often = pieces.groupBy("m").agg(F.count("*").alias("n")).where("n > 1").select("m")
-    met = pieces.join(often.hint("shuffle_hash"), "m").groupBy("key").agg(F.collect_list("at").alias("pieces"))
+    met = of_piece.unpack(pieces.join(often.hint("shuffle_hash"), "m")).groupBy("key").agg(F.collect_list("at").alias("pieces"))
     beside = rows.join(met, "key", "left")
-    first = window_rows(beside, span).groupBy("h").agg(F.min(F.struct("key", "at")).alias("c")).select("c.key", "c.at")
-    return beside, first.groupBy("key").agg(F.collect_list("at").alias("firsts"))
+    first = window_rows(beside, span).select("h", of_window.pack().alias("c")).groupBy("h").agg(F.min("c").alias("c"))
+    return beside, of_window.unpack(first).groupBy("key").agg(F.collect_list(F.col("at").cast("int")).alias("firsts"))
 
 
 def dedup(docs: DataFrame, span: int = SPAN, piece: int = PIECE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
