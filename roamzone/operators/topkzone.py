@@ -88,7 +88,7 @@ def relaxed(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: int =
     """TOPK_ZONE rows by circles of any monotone score, in two passes.
 
     Pass 1 takes the k + m + runners best; true circles of the runners bound the final radius from above.
-    Pass 2 keeps only objects whose best score over that circle beats the worst result's (one filter in
+    Pass 2 keeps only other objects whose best score over that circle beats the worst result's (one filter in
     expressions); the few left get their circles.
     """
     spark, scale = objs.sparkSession, score.scale
@@ -99,20 +99,17 @@ def relaxed(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: int =
     table = []
     for qid, q in at.items():
         own = sorted((r for r in rows if r["qid"] == qid), key=lambda r: r["rank"])
-        if not own:
-            table.append((qid, INF, INF, []))
-            state[qid] = {"t": [], "ids": []}
-            continue
-        a = np.array([r["a"] for r in own])
-        static, places = score.static(a), np.array([[r["x"], r["y"]] for r in own]) / scale
+        a = np.array([r["a"] for r in own]).reshape(len(own), -1)
+        static, places = score.static(a), np.array([[r["x"], r["y"]] for r in own]).reshape(-1, 2) / scale
         result = [(static[i], places[i]) for i in range(min(k, len(own)))]
-        found = sorted(circles.object_circle(score, result, static[i], places[i], q, INF, options, how=how) for i in range(k, len(own)))
-        r0 = found[m - 1] if len(found) >= m else INF
+        ids = [r["oid"] for r in own[:k]]
+        held = sorted((circles.object_circle(score, result, static[i], places[i], q, INF, options, how=how), own[i]["oid"]) for i in range(k, len(own)))[:m]
+        r0 = held[m - 1][0] if len(held) == m else INF
         worst = max(float(score.combine(s, np.hypot(*(p - q)) + r0)) for s, p in result) if np.isfinite(r0) else INF
-        table.append((qid, r0 * scale, worst, [r["oid"] for r in own[:k]]))
-        state[qid] = {"t": result, "ids": [r["oid"] for r in own[:k]]}
-    bound = spark.createDataFrame(table, "qid long, r0 double, worst double, result array<long>")
-    near = topk.scored(objs, queries, score).join(F.broadcast(bound), "qid").where(~F.array_contains("result", F.col("oid")))  # one row a query
+        state[qid] = {"t": result, "ids": ids, "held": held}
+        table.append((qid, r0 * scale, worst, [r["oid"] for r in own], sorted(ids), *closing(ids, held, m, scale)))
+    bound = spark.createDataFrame(table, "qid long, r0 double, worst double, known array<long>, result array<long>, radius double, carry array<long>")
+    near = topk.scored(objs, queries, score).join(F.broadcast(bound.select("qid", "r0", "worst", "known")), "qid").where(~F.array_contains("known", F.col("oid")))  # one row a query
     least = score.column(lambda i: F.get(F.col("a"), F.lit(i)), F.greatest(F.col("dist") - F.col("r0"), F.lit(0.0)))
     near = near.where((F.col("worst") == INF) | (least < F.col("worst")))
 
@@ -123,7 +120,7 @@ def relaxed(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: int =
         oid, a = rows.column("oid").to_numpy()[order], skyline.statics_of(rows.column("a"))[order]
         places = np.column_stack([rows.column("x").to_numpy(), rows.column("y").to_numpy()])[order] / scale
         static = score.static(a)
-        held: list[tuple[float, int]] = []
+        held = list(t["held"])
         for i in range(len(oid)):
             zone = held[m - 1][0] if len(held) >= m else INF
             if zone == 0:
@@ -131,16 +128,21 @@ def relaxed(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: int =
             r = circles.object_circle(score, t["t"], static[i], places[i], q, zone, options, how=how)
             if r < zone or len(held) < m:
                 held = sorted([*held, (r, int(oid[i]))])[:m]
-        whole = len(held) < m
-        carry = sorted([*t["ids"], *[o for _, o in (held if whole else held[: m - 1])]])
-        radius = INF if whole else held[m - 1][0] * scale * circles.SHRINK
+        radius, carry = closing(t["ids"], held, m, scale)
         return pa.Table.from_pylist([{"qid": qid, "m": m, "radius": radius, "result": sorted(t["ids"]), "carry": carry, "survivors": len(oid)}], schema=pa.schema([("qid", pa.int64()), ("m", pa.int32()), ("radius", pa.float64()), ("result", pa.list_(pa.int64())), ("carry", pa.list_(pa.int64())), ("survivors", pa.int64())]))
 
     zones = near.select("qid", "oid", "x", "y", "a", "score").groupBy("qid").applyInArrow(finish, "qid long, m int, radius double, result array<long>, carry array<long>, survivors long")
-    rest = bound.join(zones, "qid", "left_anti").select("qid", F.lit(m).alias("m"), F.lit(INF).alias("radius"), F.array_sort("result").alias("result"), F.array_sort("result").alias("carry"), F.lit(0).cast("long").alias("survivors"))
+    rest = bound.join(zones, "qid", "left_anti").select("qid", F.lit(m).alias("m"), "radius", "result", "carry", F.lit(0).cast("long").alias("survivors"))
     return zones.unionByName(rest)
 
 
+def closing(ids: list[int], held: list[tuple[float, int]], m: int, scale: float) -> tuple[float, list[int]]:
+    """Radius and carry set of a result and its at most m smallest circles."""
+    whole = len(held) < m
+    radius = INF if whole else float(held[m - 1][0] * scale * circles.SHRINK)
+    return radius, sorted([*ids, *[o for _, o in (held if whole else held[: m - 1])]])
+
+
 def guarantee(objs: DataFrame, queries: DataFrame, zones: DataFrame, score: Score, k: int, side: int = 5) -> DataFrame:
     """(qid, probes, broken): positions on a lattice within the zone's circle, and at how many of them the top-k
     leaves the carry set (expected none)."""
