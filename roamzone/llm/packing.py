@@ -29,7 +29,7 @@ def pieces(docs: DataFrame, tokenizer_file: str, end_id: int = 1, capacity: int
 
     def run(batches):
         encoder = library_encoder(tokenizer_file, "bare")
-        for batch in slices(batches, "text", 24 << 20):
+        for batch in slices(batches, "text", 12 << 20):
             ids, counts = encoder.ids(batch.column(1))
             ends = np.cumsum(counts)
             rows = {k: [] for k in ("doc_id", "piece", "start", "length", "ids_crc32")} | ({"ids": []} if with_ids else {})
@@ -91,9 +91,10 @@ def pack(rows: DataFrame, capacity: int = 4096, group_rows: int = 100_000) -> Da
     def run(batches):
         from pyspark import TaskContext
 
-        table = pa.Table.from_batches(list(batches))  # lengths of about group_rows pieces
-        if not len(table):
+        held = list(batches)  # lengths of about group_rows pieces
+        if not held:
             return
+        table = pa.Table.from_batches(held)
         lengths = table.column("length").to_numpy()
         order = np.lexsort((lengths, table.column("ids_crc32").to_numpy()))
         sequence, offset, _ = sum_of_squares(lengths[order], capacity)

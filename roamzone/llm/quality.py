@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from roamzone.llm.common import arrow_map, id_text
 
 #: Bounds of the fitted sample: so many trusted positives, unlabelled documents and labelled rows.
-MOST_ROWS = 4000
+MOST_ROWS = 2000
 THRESHOLD = 0.3
 
 

@@ -28,7 +28,12 @@ def flat_ranges(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
     """The positions starts[i] .. starts[i] + counts[i] - 1 of all i, in order."""
     ends = np.cumsum(counts)
     total = int(ends[-1]) if len(ends) else 0
-    return np.arange(total) + np.repeat(starts - (ends - counts), counts)
+    moved = starts - (ends - counts)
+    small = total < 1 << 31 and (not len(starts) or int((starts + counts).max()) < 1 << 31)
+    kind = np.int32 if small else np.int64
+    out = np.repeat(moved.astype(kind), counts)
+    out += np.arange(total, dtype=kind)
+    return out
 
 
 class Ragged:
@@ -67,9 +72,10 @@ class Ragged:
 class UnitEncoder:
     """``encode(parts)`` gives packed little-endian ids of each part. ``spaced``: words carry a leading blank."""
 
-    def __init__(self, encode: Callable[[list[str]], list[bytes]], spaced: bool, bound: int = 800_000):
+    def __init__(self, encode: Callable[[list[str]], list[bytes]], spaced: bool, bound: int = 600_000):
         self.encode, self.spaced, self.bound = encode, spaced, bound
         self.known: dict[str, bytes] = {}
+        self.past: dict[str, bytes] = {}
 
     def units(self, texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
         """All units in order, and how many each text has."""
@@ -109,7 +115,7 @@ class UnitEncoder:
         if not self.spaced:
             return [unit]
         lines = unit.split("\n")
-        if len(lines) == 1 or DOTTED in unit or len(unit.split()) != len(lines) or not all(lines):
+        if len(lines) == 1 or DOTTED in unit or any(line.split() != [line] for line in lines):
             return [" " + unit]
         out: list[str] = []
         for i, line in enumerate(lines):
@@ -119,16 +125,22 @@ class UnitEncoder:
         return [x for x in out if x]
 
     def parts(self, words: list[str]) -> Ragged:
-        known = self.known
-        new = [w for w in words if w not in known]
+        known, past = self.known, self.past
+        new = []
+        for w in words:
+            if w not in known:
+                if w in past:
+                    known[w] = past[w]
+                else:
+                    new.append(w)
         if new:
             known.update(zip(new, self.encode(new), strict=True))
         return Ragged.of([known[w] for w in words])
 
     def ids(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Flat ids of all texts (no nulls), and the number of ids of each text."""
-        if len(self.known) > self.bound:
-            self.known.clear()
+        if len(self.known) > self.bound // 2:  # what isn't met again within a generation goes
+            self.past, self.known = self.known, {}
         flat, per_text = self.units(texts)
         if not len(flat):
             return np.zeros(0, "<u4"), np.zeros(len(texts), np.int64)
@@ -151,7 +163,7 @@ class UnitEncoder:
         if self.spaced:  # the first unit of a text stands after no blank
             heads = np.cumsum(per_text) - per_text
             got_heads = flat.take(pa.array(heads[per_text > 0]))
-            first = Ragged.of([self.encode([x])[0] if x else b"" for x in got_heads.to_pylist()])
+            first = Ragged.of(self.encode(got_heads.to_pylist()))
             at = at.astype(np.int64)
             at[heads[per_text > 0]] = len(table.counts) + np.arange(len(first.counts))
             table = Ragged(np.concatenate([table.flat, first.flat]), np.concatenate([table.counts, first.counts]))
@@ -179,6 +191,7 @@ def library_encoder(file: str, kind: str) -> UnitEncoder:
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     from tokenizers import Tokenizer
 
+    pa.set_memory_pool(pa.system_memory_pool())  # gives freed buffers back
     tokenizer = Tokenizer.from_file(file)
     tokenizer.encode_special_tokens = True
     vocabulary = tokenizer.get_vocab(with_added_tokens=True)
@@ -192,8 +205,6 @@ def library_encoder(file: str, kind: str) -> UnitEncoder:
         return [packed(x.ids) for x in tokenizer.encode_batch_fast(words, add_special_tokens=False)]
 
     def encode(words: list[str]) -> list[bytes]:
-        if len(words) < 20:
-            return one_by_one(words)
         found = dict.fromkeys(words, b"")
         easy = [w for w in words if plain(w)]
         hard = [w for w in words if not plain(w)]
@@ -211,5 +222,5 @@ def library_encoder(file: str, kind: str) -> UnitEncoder:
         found.update(zip(hard, one_by_one(hard), strict=True))
         return [found[w] for w in words]
 
-    _encoders[file, kind] = UnitEncoder(encode, kind == "spaced")
+    _encoders[file, kind] = UnitEncoder(encode, kind == "spaced", 1_000_000 if kind == "spaced" else 500_000)
     return _encoders[file, kind]
