@@ -20,7 +20,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from roamzone.llm.common import checkpoint, slices
@@ -101,23 +101,26 @@ def piece_rows(docs: DataFrame, span: int, piece: int) -> DataFrame:
 
 
 def window_rows(docs: DataFrame, span: int) -> DataFrame:
-    """h, key, at of all windows in the pieces that column ``pieces`` lists."""
+    """h, g, key, at of all windows in the pieces that column ``pieces`` lists; h and g are independent hashes
+    of the window's words, 96 bits together."""
 
     def run(batches):
         for batch in slices(batches, "text", 8 << 20):
-            found, keys, places = [], [], []
+            found, others, keys, places = [], [], [], []
             for key, text, pieces in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()), batch.column(2), strict=True):
                 if not pieces.is_valid:
                     continue
                 text = text.as_py()
                 at = windows_of(pieces.values.to_numpy())
-                found.append(sequence_hashes(prefix_sums(word_hashes(text.split())), at, span))
+                words = word_hashes(text.split())
+                found.append(sequence_hashes(prefix_sums(words), at, span))
+                others.append((sequence_hashes(prefix_sums(mix(words ^ np.uint64(BASE))), at, span) >> np.uint64(32)).astype(np.uint32))
                 keys.append(np.full(len(at), key, np.int64))
                 places.append(at.astype(np.int32))
             if found:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64)), pa.array(np.concatenate(keys)), pa.array(np.concatenate(places))], ["h", "key", "at"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64)), pa.array(np.concatenate(others).view(np.int32)), pa.array(np.concatenate(keys)), pa.array(np.concatenate(places))], ["h", "g", "key", "at"])
 
-    return docs.select("key", "text", "pieces").mapInArrow(run, "h long, key long, at int")
+    return docs.select("key", "text", "pieces").mapInArrow(run, "h long, g int, key long, at int")
 
 
 def windows_of(pieces: np.ndarray) -> np.ndarray:
@@ -198,7 +201,7 @@ def repeats(rows: DataFrame, span: int = SPAN, piece: int = PIECE) -> tuple[Data
     often = pieces.groupBy("m").agg(F.count("*").alias("n")).where("n > 1").select("m")
     met = of_piece.unpack(pieces.join(often.hint("shuffle_hash"), "m")).groupBy("key").agg(F.collect_list("at").alias("pieces"))
     beside = rows.join(met, "key", "left")
-    first = window_rows(beside, span).select("h", of_window.pack().alias("c")).groupBy("h").agg(F.min("c").alias("c"))
+    first = window_rows(beside, span).select("h", "g", of_window.pack().alias("c")).groupBy("h", "g").agg(F.min("c").alias("c"))
     return beside, of_window.unpack(first).groupBy("key").agg(F.collect_list(F.col("at").cast("int")).alias("firsts"))
 
 
@@ -210,6 +213,30 @@ def dedup(docs: DataFrame, span: int = SPAN, piece: int = PIECE, id_col: str = "
     return found.withColumnRenamed("key", "doc_id") if ids is None else found.join(ids, "key").select("doc_id", "n_words", "n_removed", "kept")
 
 
+def spans(docs: DataFrame, span: int = SPAN, piece: int = PIECE) -> DataFrame:
+    """Repeated spans with their sources: doc_id, start, words, source_id, source_start, verified.
+
+    Each repeated window is joined to its first coordinate; neighbouring windows whose sources are neighbours
+    too are one unbranched path and compact into one span. The words at both coordinates are
+    compared. ``docs`` needs unique doc_ids.
+    """
+    rows, ids = keyed(docs, "doc_id", "text")
+    if ids is not None:
+        raise ValueError("spans needs unique doc_ids")
+    beside, _ = repeats(rows, span, piece)
+    windows = window_rows(beside, span)
+    first = windows.groupBy("h", "g").agg(F.min(F.struct("key", "at")).alias("f"))
+    again = windows.join(first, ["h", "g"]).where((F.col("key") != F.col("f.key")) | (F.col("at") != F.col("f.at")))
+    again = again.select("key", "at", F.col("f.key").alias("source_id"), F.col("f.at").alias("source"))
+    line = Window.partitionBy("key", "source_id", F.col("at") - F.col("source")).orderBy("at")
+    paths = again.withColumn("path", F.col("at") - F.row_number().over(line)).withColumn("shift", F.col("at") - F.col("source"))
+    found = paths.groupBy("key", "source_id", "shift", "path").agg(F.min("at").alias("start"), (F.count("*") + span - 1).alias("words"), F.min("source").alias("source_start"))
+    cut = lambda text, start: F.slice(F.split(F.trim(F.regexp_replace(text, r"[ \t-\r]+", " ")), " "), F.col(start) + 1, F.col("words").cast("int"))
+    own, source = rows.select("key", F.col("text").alias("here")), rows.select(F.col("key").alias("source_id"), F.col("text").alias("there"))
+    both = found.join(own, "key").join(source, "source_id")
+    return both.select(F.col("key").alias("doc_id"), "start", "words", "source_id", "source_start", (cut(F.col("here"), "start") == cut(F.col("there"), "source_start")).alias("verified"))
+
+
 def strip_repeats(docs: DataFrame, span: int = SPAN, piece: int = PIECE) -> DataFrame:
     """The same columns and rows, with repeats taken out of ``text`` and ``n_chars`` brought up to date.
 

@@ -61,3 +61,11 @@ def test_strip_keeps_texts_without_repeats(spark):
     df = spark.createDataFrame([(1, f"a  b\n{passage}", 5, "x"), (2, f"c {passage} d", 5, "y")], "doc_id long, text string, n_chars long, source string")
     rows = {r["doc_id"]: r for r in substring.strip_repeats(df).collect()}
     assert rows[1]["text"] == f"a  b\n{passage}" and rows[2]["text"] == "c d" and rows[2]["n_chars"] == 3 and rows[2]["source"] == "y"
+
+
+def test_spans_compact_and_verify(spark):
+    passage = " ".join(f"w{i}" for i in range(50))
+    texts = {1: f"head {passage} tail", 2: f"other\nwords  {passage}", 3: f"{passage} {passage}", 4: "nothing"}
+    rows = sorted((r["doc_id"], r["start"], r["words"], r["source_id"], r["source_start"], r["verified"]) for r in substring.spans(docs(spark, texts)).collect())
+    assert rows[:1] == [(2, 2, 50, 1, 1, True)] and (3, 0, 50, 1, 1, True) in rows and (3, 50, 50, 1, 1, True) in rows
+    assert all(r[5] for r in rows)
