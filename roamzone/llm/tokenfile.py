@@ -88,11 +88,24 @@ def decode_blocks(data: np.ndarray, starts: np.ndarray, n_ids: int, block: int =
         if not w:
             continue
         at = np.flatnonzero(width == w)
-        bits = np.unpackbits(data[starts[at][:, None] + 7 + np.arange((w * block + 7) // 8)], axis=1)[:, : block * w].reshape(len(at), block, w)
-        room = 16 if w <= 16 else 32
-        padded = np.zeros((len(at), block, room), np.uint8)
-        padded[:, :, room - w :] = bits
-        rest[at] = np.packbits(padded, axis=2).view(f">u{room // 8}").reshape(len(at), block)
+        size = (w * block + 7) // 8
+        if w <= 16:  # any value lies within three bytes
+            rows = np.zeros((len(at), size + 2), np.uint8)
+            rows[:, :size] = data[starts[at][:, None] + 7 + np.arange(size)]
+            place = np.arange(block) * w
+            byte, shift = place >> 3, (24 - (place & 7) - w).astype(np.uint32)
+            value = rows[:, byte].astype(np.uint32)
+            for k in (1, 2):
+                value <<= np.uint32(8)
+                value |= rows[:, byte + k]
+            value >>= shift
+            value &= np.uint32((1 << w) - 1)
+            rest[at] = value
+        else:
+            bits = np.unpackbits(data[starts[at][:, None] + 7 + np.arange(size)], axis=1)[:, : block * w].reshape(len(at), block, w)
+            padded = np.zeros((len(at), block, 32), np.uint8)
+            padded[:, :, 32 - w :] = bits
+            rest[at] = np.packbits(padded, axis=2).view(">u4").reshape(len(at), block)
     if n_over.any():
         rows = np.repeat(np.arange(n), n_over)
         rank = np.arange(len(rows)) - np.repeat(np.cumsum(n_over) - n_over, n_over)
@@ -178,7 +191,7 @@ def write(docs: DataFrame, folder: str, tokenizer_file: str, end_id: int = 0, sh
 
         writer = ShardWriter(percentile)
         encoder = library_encoder(tokenizer_file, "spaced")
-        for batch in slices(batches, "text", 24 << 20):
+        for batch in slices(batches, "text", 12 << 20):
             ids, counts = encoder.ids(batch.column(1))
             ends = np.cumsum(counts + 1)
             full = np.full(int(ends[-1]), end_id, "<u4")

@@ -222,5 +222,5 @@ def library_encoder(file: str, kind: str) -> UnitEncoder:
         found.update(zip(hard, one_by_one(hard), strict=True))
         return [found[w] for w in words]
 
-    _encoders[file, kind] = UnitEncoder(encode, kind == "spaced", 1_000_000 if kind == "spaced" else 500_000)
+    _encoders[file, kind] = UnitEncoder(encode, kind == "spaced", 1_000_000 if kind == "spaced" else 300_000)
     return _encoders[file, kind]
