@@ -99,8 +99,11 @@ def relaxed(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: int =
     table = []
     for qid, q in at.items():
         own = sorted((r for r in rows if r["qid"] == qid), key=lambda r: r["rank"])
-        a = np.array([r["a"] for r in own]).reshape(len(own), -1)
-        static, places = score.static(a), np.array([[r["x"], r["y"]] for r in own]).reshape(-1, 2) / scale
+        if not own:
+            state[qid] = {"t": [], "ids": [], "held": []}
+            table.append((qid, INF, INF, [], [], INF, []))
+            continue
+        static, places = score.static(np.array([r["a"] for r in own])), np.array([[r["x"], r["y"]] for r in own]) / scale
         result = [(static[i], places[i]) for i in range(min(k, len(own)))]
         ids = [r["oid"] for r in own[:k]]
         held = sorted((circles.object_circle(score, result, static[i], places[i], q, INF, options, how=how), own[i]["oid"]) for i in range(k, len(own)))[:m]

@@ -17,7 +17,6 @@ from pyspark.sql import functions as F
 from roamzone.functions import geometry as g
 from roamzone.functions.circles import Options
 from roamzone.functions.scores import Score
-from roamzone.operators.skyzone import planes_of
 from roamzone.plans.index import LocalIndex
 
 TICK = "qid long, tick long, method string, recomputed boolean, nodes_read long, rows_read long, server_us double, client_us double, radius double, edges int, answer array<long>"
@@ -35,10 +34,12 @@ def exhaustive_zone(index: LocalIndex, q: np.ndarray) -> tuple[list[int], list[n
     read_all(index.root)
     members, inside, outside = [], [], []
     for i in range(len(index.oid)):
-        others = np.arange(len(index.oid)) != i
-        planes = planes_of(index.xy[i], index.a[i], index.xy[others], index.a[others])
-        if planes is None:
-            continue
+        o, a = index.xy[i], index.a[i]
+        rivals = (index.a <= a).all(axis=1)
+        here = rivals & (index.xy == o).all(axis=1)
+        if (here & (index.a != a).any(axis=1)).any():
+            continue  # a better object at the same place: an empty cell
+        _, planes = g.cell(o, index.xy[rivals & ~here])
         held = all(nx * q[0] + ny * q[1] <= c for nx, ny, c in planes)
         (inside if held else outside).append(planes)
         if held:
