@@ -75,7 +75,7 @@ def w07_ablation(spark, sf_dir, n=2, ticks=8):
     return skyline_costs(tables.part_objects(spark, sf_dir), walkers(spark, n, ticks=ticks), ("zone", "no_prune", "no_active", "basic"))
 
 
-def topk_sweep(spark, sf_dir, name: str, ks=(1, 10, 20), n=4, ticks=3600, size=20_000):
+def topk_sweep(spark, sf_dir, name: str, ks=(1, 10, 20), n=2, ticks=3600, size=20_000):
     objs = sampled(tables.line_objects(spark, sf_dir, 3), size)
     return union([labelled(topk_costs(objs, walkers(spark, n, ticks=ticks), standard(name, 3), k, tuple(sorted({1, 2, 5, k}))), k=k) for k in ks])
 
