@@ -102,7 +102,7 @@ class Node:
 class LocalIndex:
     """Tile-packed tree over location and statics. ``reads`` counts nodes opened, ``rows`` objects seen."""
 
-    MOST_ROWS = 500_000
+    MOST_ROWS = 2_000_000
 
     def __init__(self, oid: np.ndarray, xy: np.ndarray, a: np.ndarray, capacity: int | None = None):
         if len(oid) > self.MOST_ROWS:

@@ -11,6 +11,7 @@ import time
 
 import numpy as np
 import pandas as pd
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -114,9 +115,14 @@ def topk_trace(index: LocalIndex, rows: pd.DataFrame, method: str, score: Score,
     return pd.DataFrame(out, columns=[c.split()[0] for c in TICK.split(", ")])
 
 
-def simulate(objs: DataFrame, positions: DataFrame, method: str = "zone", score: Score | None = None, k: int = 10, m: int = 1, ordered: bool = True, options: Options = Options(), how: str = "recursive") -> DataFrame:
+def shared_index(objs: DataFrame) -> Broadcast:
+    """The broadcast index of an object set, for several simulations over it."""
+    return objs.sparkSession.sparkContext.broadcast(LocalIndex.of(objs))  # at most LocalIndex.MOST_ROWS objects
+
+
+def simulate(objs: DataFrame, positions: DataFrame, method: str = "zone", score: Score | None = None, k: int = 10, m: int = 1, ordered: bool = True, options: Options = Options(), how: str = "recursive", index: Broadcast | None = None) -> DataFrame:
     """Cost and answer per tick: of the skyline without a score, of the top-k with one."""
-    index = objs.sparkSession.sparkContext.broadcast(LocalIndex.of(objs))  # at most LocalIndex.MOST_ROWS objects
+    index = index or shared_index(objs)
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("tick")

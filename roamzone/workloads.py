@@ -17,6 +17,10 @@ from roamzone.plans import protocol
 from roamzone.sources import tables, traces
 
 K, SPEED = 10, 80.0
+#: The survey's settings: cars, ticks of a skyline and of a top-k trace, objects, km/h.
+CARS, SHORT, LONG = 100, 300, 3600
+SIZES = (50_000, 75_000, 100_000, 125_000, 150_000)
+SPEEDS = (40.0, 60.0, 80.0, 100.0, 120.0)
 
 
 def sampled(objs: DataFrame, n: int) -> DataFrame:
@@ -40,33 +44,34 @@ def union(parts: list[DataFrame]) -> DataFrame:
 
 
 def skyline_costs(objs: DataFrame, positions: DataFrame, methods: tuple[str, ...] = ("zone", "oracle")) -> DataFrame:
-    out = []
+    out, index = [], protocol.shared_index(objs)
     for m in methods:
-        costs = protocol.simulate(objs, positions, m)
+        costs = protocol.simulate(objs, positions, m, index=index)
         away = protocol.escape_distance(costs, positions).agg(F.avg("metres").alias("escape_m"))
         out.append(protocol.summary(costs).crossJoin(away))
     return union(out)
 
 
-def topk_costs(objs: DataFrame, positions: DataFrame, score: Score, k: int = K, ms: tuple[int, ...] = (1, 5), ordered: bool = True) -> DataFrame:
-    out = [labelled(protocol.summary(protocol.simulate(objs, positions, "zone", score, k, m, ordered)), m=m) for m in ms]
-    return union([*out, labelled(protocol.summary(protocol.simulate(objs, positions, "oracle", score, k, 1, ordered)), m=0)])
+def topk_costs(objs: DataFrame, positions: DataFrame, score: Score, k: int = K, ms: tuple[int, ...] = (1, 5), ordered: bool = True, index=None) -> DataFrame:
+    index = index or protocol.shared_index(objs)
+    out = [labelled(protocol.summary(protocol.simulate(objs, positions, "zone", score, k, m, ordered, index=index)), m=m) for m in ms]
+    return union([*out, labelled(protocol.summary(protocol.simulate(objs, positions, "oracle", score, k, 1, ordered, index=index)), m=0)])
 
 
-def w01_skyline_cardinality(spark, sf_dir, sizes=(20_000, 40_000, 60_000), n=10, ticks=60):
+def w01_skyline_cardinality(spark, sf_dir, sizes=SIZES, n=CARS, ticks=SHORT):
     return union([labelled(skyline_costs(sampled(tables.line_objects(spark, sf_dir, 2), s), walkers(spark, n, ticks=ticks)), objects=s) for s in sizes])
 
 
-def w02_skyline_dimensions(spark, sf_dir, dims=(1, 2, 3), n=10, ticks=60, size=20_000):
-    return union([labelled(skyline_costs(sampled(tables.line_objects(spark, sf_dir, d), size), walkers(spark, n, ticks=ticks)), d=d) for d in dims])
+def w02_skyline_dimensions(spark, sf_dir, dims=(1, 2, 3, 4), n=CARS, ticks=SHORT):
+    return union([labelled(skyline_costs(tables.line_objects(spark, sf_dir, d), walkers(spark, n, ticks=ticks)), d=d) for d in dims])
 
 
-def w03_skyline_distribution(spark, sf_dir, kinds=("corr", "unif", "norm", "anti"), n=6, ticks=60, size=10_000):
-    base = sampled(tables.line_objects(spark, sf_dir, 2), size)
+def w03_skyline_distribution(spark, sf_dir, kinds=("corr", "unif", "norm", "anti"), n=CARS, ticks=SHORT):
+    base = tables.line_objects(spark, sf_dir, 2)
     return union([labelled(skyline_costs(tables.distributed_objects(base, kind), walkers(spark, n, ticks=ticks)), distribution=kind) for kind in kinds])
 
 
-def w04_skyline_speed(spark, sf_dir, speeds=(40.0, 80.0, 120.0), n=20, ticks=60):
+def w04_skyline_speed(spark, sf_dir, speeds=SPEEDS, n=CARS, ticks=SHORT):
     return union([labelled(skyline_costs(tables.part_objects(spark, sf_dir), walkers(spark, n, v, ticks)), kmh=v) for v in speeds])
 
 
@@ -75,9 +80,10 @@ def w07_ablation(spark, sf_dir, n=2, ticks=8):
     return skyline_costs(tables.part_objects(spark, sf_dir), walkers(spark, n, ticks=ticks), ("zone", "no_prune", "no_active", "basic"))
 
 
-def topk_sweep(spark, sf_dir, name: str, ks=(1, 10, 20), n=2, ticks=3600, size=20_000):
-    objs = sampled(tables.line_objects(spark, sf_dir, 3), size)
-    return union([labelled(topk_costs(objs, walkers(spark, n, ticks=ticks), standard(name, 3), k, tuple(sorted({1, 2, 5, k}))), k=k) for k in ks])
+def topk_sweep(spark, sf_dir, name: str, ks=(1, 5, 10, 15, 20), n=CARS, ticks=LONG):
+    objs = tables.line_objects(spark, sf_dir, 3)
+    index = protocol.shared_index(objs)
+    return union([labelled(topk_costs(objs, walkers(spark, n, ticks=ticks), standard(name, 3), k, tuple(sorted({1, 2, 5, k})), index=index), k=k) for k in ks])
 
 
 def w08_topk_sum(spark, sf_dir):
@@ -92,15 +98,15 @@ def w10_topk_distance(spark, sf_dir):
     return topk_sweep(spark, sf_dir, "distance")
 
 
-def w11_topk_cardinality(spark, sf_dir, sizes=(20_000, 40_000, 60_000), n=20, ticks=60):
+def w11_topk_cardinality(spark, sf_dir, sizes=SIZES, n=CARS, ticks=LONG):
     return union([labelled(topk_costs(sampled(tables.line_objects(spark, sf_dir, 3), s), walkers(spark, n, ticks=ticks), standard("sum", 3), ms=(5, K)), objects=s) for s in sizes])
 
 
-def w12_topk_dimensions(spark, sf_dir, dims=(1, 2, 3, 4), n=20, ticks=60, size=20_000):
-    return union([labelled(topk_costs(sampled(tables.line_objects(spark, sf_dir, d), size), walkers(spark, n, ticks=ticks), standard("sum", d), ms=(5,)), d=d) for d in dims])
+def w12_topk_dimensions(spark, sf_dir, dims=(1, 2, 3, 4), n=CARS, ticks=LONG):
+    return union([labelled(topk_costs(tables.line_objects(spark, sf_dir, d), walkers(spark, n, ticks=ticks), standard("sum", d), ms=(5,)), d=d) for d in dims])
 
 
-def w13_topk_speed(spark, sf_dir, speeds=(40.0, 80.0, 120.0), n=20, ticks=60):
+def w13_topk_speed(spark, sf_dir, speeds=SPEEDS, n=CARS, ticks=LONG):
     return union([labelled(topk_costs(tables.part_objects(spark, sf_dir), walkers(spark, n, v, ticks), standard("sum")), kmh=v) for v in speeds])
 
 
