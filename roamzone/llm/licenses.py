@@ -1,9 +1,10 @@
 """Licence families of paragraphs: a trained classifier whose predictions a template comparison confirms.
 
-A paragraph is a line of a text. Those that hold a licence word (every template holds one) become sparse
-counts of hashed word one-, two- and three-grams; a multinomial logistic regression over the families and an
+A paragraph is a block of lines between blank ones, its wrapped lines joined. Windows slide over all of its words;
+those with enough of a template's word pairs become sparse counts of hashed word one-, two- and three-grams (no other
+window could be confirmed, so none is left out by this). A multinomial logistic regression over the families and an
 unknown class is trained here on worn copies of the templates and on ordinary paragraphs. A prediction stands
-if its calibrated probability passes the bound and enough of a template's word pairs occur in it.
+if its calibrated probability passes the bound and enough of its own family's word pairs occur in the window.
 
 Cases: null and empty texts have no paragraphs and no family; a null doc_id is kept; repeated rows
 repeat their result; an empty table gives no row; other columns are ignored.
@@ -12,6 +13,8 @@ repeat their result; an empty table gives no row; other columns are ignored.
 from __future__ import annotations
 
 import re
+from collections.abc import Iterator
+from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
@@ -25,30 +28,45 @@ TEMPLATES: dict[str, tuple[str, ...]] = {
         "Released under the MIT License.",
         "This project is licensed under the terms of the MIT license.",
         "SPDX-License-Identifier: MIT",
+        "MIT License",
+        "Licensing: MIT",
         "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files to deal in the Software without restriction",
     ),
     "Apache-2.0": (
         "Licensed under the Apache License, Version 2.0.",
         "Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in compliance with the License.",
         "SPDX-License-Identifier: Apache-2.0",
+        "Apache License",
+        "Licensing: Apache 2.0",
     ),
     "GPL": (
         "This work is licensed under the GNU General Public License, version 3.",
         "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation",
         "SPDX-License-Identifier: GPL-3.0-or-later",
+        "GNU General Public License",
+        "Distributed under GPLv3.",
+        "Under the GPLv3.",
+        "Licensing: GPL",
     ),
     "LGPL": (
         "This library is licensed under the GNU Lesser General Public License, version 2.1.",
         "SPDX-License-Identifier: LGPL-2.1-only",
+        "GNU Lesser General Public License",
+        "Licensing: LGPL",
     ),
     "BSD": (
         "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met",
         "Licensed under the BSD 3-Clause License.",
         "SPDX-License-Identifier: BSD-3-Clause",
+        "BSD License",
+        "BSD 3-Clause License",
+        "Licensing: BSD",
     ),
     "MPL-2.0": (
         "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.",
         "SPDX-License-Identifier: MPL-2.0",
+        "Mozilla Public License",
+        "Licensing: MPL 2.0",
     ),
     "CC-BY-NC": (
         "Licensed under CC BY-NC 4.0.",
@@ -80,7 +98,8 @@ ORDINARY = (
 )
 UNKNOWN = "unknown"
 CLASSES = (*TEMPLATES, UNKNOWN)
-TRIGGER = re.compile(rb"(?i)licen[sc]e|spdx|permission|redistribut|free software|public domain")
+#: Lines with such a word that no statement covers count as unknown ones; nothing else rests on it.
+TRIGGER = re.compile(r"(?i)licen[sc]e|spdx|permission|redistribut|free software|public domain")
 WORD = re.compile(r"[a-z0-9]+(?:\.[0-9]+)*")
 BUCKETS = 1 << 14
 
@@ -121,6 +140,10 @@ class Classifier:
     def __init__(self, weights: np.ndarray, bias: np.ndarray, temperature: float, bound: float, confirm: float):
         self.weights, self.bias, self.temperature, self.bound, self.confirm = weights, bias, temperature, bound, confirm
         self.pairs = {f: [set(zip(w, w[1:], strict=False)) for w in map(words, t)] for f, t in TEMPLATES.items()}
+        self.holders: dict[tuple[str, str], list[set]] = {}  # templates by word pair
+        for template in (t for f in self.pairs.values() for t in f):
+            for pair in template:
+                self.holders.setdefault(pair, []).append(template)
 
     def probabilities(self, tokens: list[str]) -> np.ndarray:
         g = grams(tokens)
@@ -135,7 +158,9 @@ class Classifier:
 
     def paragraph(self, text: str) -> tuple[str, float, float]:
         """Family (or unknown), probability, agreement with the family's templates."""
-        tokens = words(text)
+        return self.judge(words(text))
+
+    def judge(self, tokens: list[str]) -> tuple[str, float, float]:
         p = self.probabilities(tokens)
         k = int(p.argmax())
         if CLASSES[k] == UNKNOWN:
@@ -144,6 +169,34 @@ class Classifier:
         return (CLASSES[k] if p[k] >= self.bound and agreed >= self.confirm else UNKNOWN), float(p[k]), agreed
 
 
+    def statements(self, tokens: list[str]) -> list[tuple[int, int, str, float, float]]:
+        """(begin, end, family, probability, agreement) of the windows of a paragraph that stand and don't overlap,
+        those nearest to a template first, longer before shorter ones."""
+        pairs = list(zip(tokens, tokens[1:], strict=False))
+        met = set()
+        for begin in [i for i, pair in enumerate(pairs) if pair in self.holders]:
+            for template in self.holders[pairs[begin]]:
+                reach = pairs[begin : begin + len(template) * 3 // 2 + 2]  # words may stand between
+                agreed = len(template.intersection(reach)) / len(template)
+                if agreed >= self.confirm:
+                    met.add((-agreed, begin - max(k for k, pair in enumerate(reach, begin) if pair in template), begin))
+        found: list[tuple[int, int, str, float, float]] = []
+        for _, minus, begin in sorted(met):
+            end = begin - minus + 2
+            if all(end <= b or e <= begin for b, e, *_ in found):
+                family, p, agreed = self.judge(tokens[begin:end])
+                if family != UNKNOWN:
+                    found.append((begin, end, family, p, agreed))
+        return found
+
+
+def paragraphs(text: str) -> Iterator[list[str]]:
+    """The lines of each block between blank lines."""
+    for blank, block in groupby(text.split("\n"), lambda line: not line.strip()):
+        if not blank:
+            yield list(block)
+
+
 def train(per_template: int = 16, rounds: int = 120, bound: float = 0.5, confirm: float = 0.6, seed: int = 7) -> Classifier:
     samples, classes = worn_copies(seed, per_template)
     x = [grams(s) for s in samples]
@@ -176,8 +229,8 @@ def train(per_template: int = 16, rounds: int = 120, bound: float = 0.5, confirm
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Per document: its most confirmed family (null if none), all families, how many paragraphs were licence
-    statements and how many only looked like one, and the best paragraph's figures."""
+    """Per document: its most confirmed family (null if none), all families, how many windows were licence
+    statements, how many lines beside them only looked like one, and the best statement's figures."""
     schema = "doc_id long, family string, families array<string>, n_statements long, n_unknown long, probability double, agreement double"
 
     shipped = docs.sparkSession.sparkContext.broadcast(train())  # 0.7 MB, whatever the input
@@ -187,14 +240,15 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
 
         def one(text: bytes | None) -> tuple:
             found, unknown = [], 0
-            if text and TRIGGER.search(text):
-                for line in text.split(b"\n"):
-                    if TRIGGER.search(line):
-                        family, p, agreed = model.paragraph(line.decode())
-                        if family == UNKNOWN:
-                            unknown += 1
-                        else:
-                            found.append((agreed, p, family))
+            for lines in paragraphs(text.decode()) if text else ():
+                of_line = list(map(words, lines))
+                stand = model.statements([w for line in of_line for w in line])
+                found += [(agreed, p, family) for _, _, family, p, agreed in stand]
+                at = 0
+                for line, own in zip(lines, of_line, strict=True):
+                    if TRIGGER.search(line) and all(at + len(own) <= b or e <= at for b, e, *_ in stand):
+                        unknown += 1
+                    at += len(own)
             best = max(found, default=(None, None, None))
             return best[2], sorted({f for _, _, f in found}), len(found), unknown, best[1], best[0]
 

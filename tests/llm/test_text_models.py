@@ -59,6 +59,16 @@ def test_licences_on_the_table(spark):
         assert got[r["doc_id"]] == sorted({f for phrase, f in known.items() if phrase in (r["text"] or "")})
 
 
+def test_wrapped_licences_and_titles(spark):
+    mit = "Permission is hereby granted, free of charge, to any person obtaining a copy\nof this software and associated documentation files to deal\nin the Software without restriction, including"
+    bsd = "Redistribution and use in source and binary forms, with or without\nmodification, are permitted provided that the following conditions\nare met:"
+    gpl = "This program is free software: you can redistribute it and/or modify\nit under the terms of the GNU General Public License as published by\nthe Free Software Foundation, either version 3"
+    texts = [mit, bsd, gpl, "MIT License\n\nCopyright", "Distributed under GPLv3", "Licensing: MIT", "GNU Lesser General\nPublic License", "some words " * 50 + "are released under the MIT\nlicense" + " and others" * 50]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r["families"] for r in licenses.scan(docs).collect()}
+    assert [got[i] for i in range(len(texts))] == [["MIT"], ["BSD"], ["GPL"], ["MIT"], ["GPL"], ["MIT"], ["LGPL"], ["MIT"]]
+
+
 def reference_signatures(text):
     import re
 
