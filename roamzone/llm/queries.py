@@ -44,7 +44,7 @@ def op9_tiff_media(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_spotsigs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spotsigs.neighbours(documents(spark, sf_dir))
+    return spotsigs.neighbours(documents(spark, sf_dir), few=None)
 
 
 def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,8 +6,8 @@ sets are one class, classes are kept apart by set length, and candidates share o
 signatures that a pair of the wanted likeness cannot all miss.
 
 Cases: null text counts as empty and has an empty set; two empty sets have likeness 1, an empty and a
-non-empty one 0; texts with few anchors use all pairs of neighbouring words, texts without words
-their own hash; null doc_ids sort first; rows that share a doc_id follow each other by text; with one
+non-empty one 0; beside its chains each text has all pairs of neighbouring words, so that an anchor more
+or less changes its set by a few; texts without words have their own hash; null doc_ids sort first; rows that share a doc_id follow each other by text; with one
 row the next document is the row itself; an empty table gives no row; other columns are ignored.
 """
 
@@ -26,11 +26,12 @@ ANCHORS = tuple(
     "el los las una del y es por con para su al lo como más".split()
 )
 CHAIN = 2
+#: Where a bound is given: texts with fewer anchors have word pairs alone, the others chains alone.
 FEW = 3
 
 
-def with_signatures(df: DataFrame, text: str, out: str) -> DataFrame:
-    """Adds the sorted distinct 32-bit signatures of a text column."""
+def with_signatures(df: DataFrame, text: str, out: str, few: int | None = None) -> DataFrame:
+    """Adds the sorted distinct 32-bit signatures of a text column: chains and word pairs, or by ``few`` one of them."""
     words, anchors, content = f"_{out}_words", f"_{out}_anchors", f"_{out}_content"
     common = lambda w: w.isin(*ANCHORS)
     df = df.withColumn(words, F.filter(F.split(F.lower(F.coalesce(F.col(text), F.lit(""))), r"[^\p{L}\p{N}]+"), lambda w: w != ""))
@@ -41,7 +42,8 @@ def with_signatures(df: DataFrame, text: str, out: str) -> DataFrame:
     chains = F.transform(anchors, lambda a, j: hashed(F.get(F.col(words), a), *[F.get(F.col(content), a - j + k) for k in range(CHAIN)]))
     pairs = F.transform(words, lambda w, i: hashed(w, F.get(F.col(words), i + 1)))
     bare = F.when(F.length(text) > 0, F.array(hashed(F.col(text)))).otherwise(F.array().cast("array<bigint>"))
-    found = F.when(F.size(anchors) >= FEW, chains).when(F.size(words) > 0, pairs).otherwise(bare)
+    own = F.concat(chains, pairs) if few is None else F.when(F.size(anchors) >= few, chains).otherwise(pairs)
+    found = F.when(F.size(words) > 0, own).otherwise(bare)
     return df.withColumn(out, F.array_sort(F.array_distinct(found))).drop(words, anchors, content)
 
 
@@ -90,18 +92,18 @@ def with_next(docs: DataFrame, rows_in_bucket: int = 500, most_buckets: int = 10
     return rows, window
 
 
-def neighbours(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def neighbours(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", few: int | None = FEW) -> DataFrame:
     """Fingerprints of each text and of its edited form, and likeness to the edited and the next text."""
     docs = id_text(docs, id_col, text_col).withColumn("text", F.coalesce("text", F.lit("")))
     rows, window = with_next(docs)
     rows = rows.withColumn("next_text", F.coalesce(F.lead("text").over(window), F.col("text")))
-    rows = with_signatures(rows, "text", "signatures")
+    rows = with_signatures(rows, "text", "signatures", few)
     rows = rows.withColumn("next_signatures", F.coalesce(F.lead("signatures").over(window), F.col("signatures")))
     rows = rows.where("extra = 0")
     n = F.length("text")
     quarter = F.floor(n / 4).cast("int")
     edited = F.concat(F.substring(F.col("text"), F.lit(1), n - quarter), F.substring(F.col("next_text"), F.lit(1), quarter))
-    rows = with_signatures(rows.withColumn("edited", edited), "edited", "edited_signatures")
+    rows = with_signatures(rows.withColumn("edited", edited), "edited", "edited_signatures", few)
     return rows.select(
         "doc_id",
         n.cast("long").alias("n_chars"),

@@ -110,6 +110,19 @@ def test_spot_signatures(spark, odd_docs, no_docs):
     assert spotsigs.neighbours(odd_docs.where("doc_id = 1")).first()["near_next"] == 1.0
 
 
+def test_an_anchor_more_changes_a_set_gradually(spark, tmp_path):
+    from roamzone.llm.queries import QUERIES
+
+    plain = " ".join(f"word{i}" for i in range(100))
+    tail = " ".join(f"the item{i}" for i in range(60))
+    docs = spark.createDataFrame([(1, plain), (2, tail)], "doc_id long, text string")
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    near = {r["doc_id"]: r["near_edited"] for r in QUERIES["op6_spotsigs"](spark, str(tmp_path)).collect()}
+    assert 0.4 < near[1] < 1 and 0.4 < near[2] < 1
+    two = spark.createDataFrame([(1, f"the {plain} of"), (2, f"the {plain} of the")], "doc_id long, text string")
+    assert spotsigs.matches(two, 0.8)[0].count() == 1
+
+
 def test_next_documents_over_buckets(spark):
     docs = spark.createDataFrame([(i * i, f"text {i}") for i in range(300)], "doc_id long, text string")
     rows, window = spotsigs.with_next(docs, rows_in_bucket=10)
