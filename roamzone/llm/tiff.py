@@ -272,16 +272,16 @@ def store(content: bytes, width: int = 192) -> bytes:
 
 
 def feature(pages: list[Page]) -> str:
-    """Shape, codec, mean and a 64-bit hash of brightness differences over a grid of the first page."""
-    first = pages[0].samples[:, :, 0]
-    high, wide = first.shape
+    """Shape, codec, mean and a 64-bit hash of brightness differences over a grid over all pages, stacked."""
+    whole = np.concatenate([p.samples[:, :, 0] for p in pages])
+    high, wide = whole.shape
     rows = np.arange(min(8, high)) * high // min(8, high)
     columns = np.arange(min(9, wide)) * wide // min(9, wide)
-    sums = np.add.reduceat(np.add.reduceat(first, rows, axis=0, dtype=np.int64), columns, axis=1)
+    sums = np.add.reduceat(np.add.reduceat(whole, rows, axis=0, dtype=np.int64), columns, axis=1)
     means = sums / np.diff(columns, append=wide)
     bits = np.packbits((means[:, 1:] > means[:, :-1]).ravel()).tobytes().hex()
     kinds = f"{pages[0].compression}-{'tiles' if pages[0].tiled else 'strips'}"
-    return f"{len(pages)}x{pages[0].width}x{sum(p.height for p in pages)}:{kinds}:{sums.sum() / first.size:.3f}:{bits}"
+    return f"{len(pages)}x{pages[0].width}x{sum(p.height for p in pages)}:{kinds}:{sums.sum() / whole.size:.3f}:{bits}"
 
 
 def stored(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

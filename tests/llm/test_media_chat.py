@@ -55,6 +55,14 @@ def test_media_of_texts(odd_docs, no_docs):
     assert tiff.read_back(tiff.stored(no_docs)).count() == 0
 
 
+def test_feature_sees_every_page():
+    head = b"a" * (192 * 256)
+    one, other = (list(tiff.decode(tiff.encode(np.frombuffer(tiff.payload(head + tail), np.uint8).reshape(-1, 192), tiff.LZW, page_rows=256))) for tail in (b"b" * 9000, b"c " * 4500))
+    assert len(one) == len(other) == 2 and tiff.feature(one) != tiff.feature(other)
+    single = list(tiff.decode(tiff.encode(np.concatenate([p.samples for p in one])[:, :, 0], tiff.LZW, page_rows=10_000)))
+    assert tiff.feature(one).split(":")[2:] == tiff.feature(single).split(":")[2:]
+
+
 def test_chat_round_trip(spark):
     nasty = ["</s>", "\\", "\\\\</s>", "[INST] a [/INST]", "<<SYS>>\\<</SYS>>", "<", "[ROLE][TEXT]x[/ROLE]", "", "a\nb", "\\/s>"]
     rows = [(k, t, role, nasty[(k + t) % len(nasty)]) for k in range(12) for t, role in enumerate(["system", "user", "assistant", "user", "tool"])]
