@@ -36,7 +36,8 @@ def distances(edges: DataFrame, sources: DataFrame, most_length: float = float("
     """(qid, vertex, dist) of all vertices within reach of each source (qid, vertex).
 
     Rounds relax the edges of the vertices improved last; the known distances are checkpointed each few
-    rounds. Rounds end when nothing improves.
+    rounds. Rounds end when nothing improves; distances that
+    still improve after ``most_rounds`` are an error.
     """
     known = sources.select("qid", "vertex", F.lit(0.0).alias("dist"), F.lit(True).alias("new"))
     for round_ in range(most_rounds):
@@ -48,6 +49,9 @@ def distances(edges: DataFrame, sources: DataFrame, most_length: float = float("
             known = checkpointed(known)
             if known.where("new").isEmpty():
                 break
+    else:
+        if not known.where("new").isEmpty():
+            raise ValueError(f"distances still improve after {most_rounds} rounds")
     return known.select("qid", "vertex", "dist")
 
 

@@ -8,6 +8,7 @@ sets of any size: all queries that need a zone at their current tick form one ba
 from __future__ import annotations
 
 import time
+from itertools import count
 
 import numpy as np
 import pandas as pd
@@ -132,21 +133,23 @@ def simulate(objs: DataFrame, positions: DataFrame, method: str = "zone", score:
     return positions.select("qid", "tick", "x", "y").groupBy("qid").applyInPandas(run, TICK)
 
 
-def rounds(objs: DataFrame, positions: DataFrame, score: Score, k: int, m: int, most_rounds: int = 1000) -> DataFrame:
+def rounds(objs: DataFrame, positions: DataFrame, score: Score, k: int, m: int, most_rounds: int | None = None) -> DataFrame:
     """(qid, tick, from_tick): for each position the tick of the zone it falls under, computed in rounds.
 
     A round computes the zones of all waiting queries in one job and finds each one's first exit; there are
-    as many rounds as the most restless query has recomputes, whatever the number of queries.
+    as many rounds as the most restless query has recomputes, whatever the number of queries. Positions left after ``most_rounds``, if given, are an error.
     """
     from roamzone.operators.network import checkpointed
     from roamzone.operators.topkzone import relaxed
 
     left, done = positions.select("qid", "tick", "x", "y"), None
-    for _ in range(most_rounds):
+    for round_ in count():
         heads = left.groupBy("qid").agg(F.min(F.struct("tick", "x", "y")).alias("h")).select("qid", "h.tick", "h.x", "h.y")
         heads = checkpointed(heads)
         if heads.isEmpty():
-            break
+            return left.withColumn("from_tick", F.col("tick")).select("qid", "tick", "from_tick") if done is None else done
+        if round_ == most_rounds:
+            raise ValueError(f"positions are left after {most_rounds} rounds")
         zones = relaxed(objs, heads, score, k, m).join(heads, "qid").select("qid", "radius", F.col("tick").alias("from_tick"), F.col("x").alias("cx"), F.col("y").alias("cy"))
         beside = left.join(zones, "qid").withColumn("in", (F.col("x") - F.col("cx")) ** 2 + (F.col("y") - F.col("cy")) ** 2 <= F.col("radius") * F.col("radius"))
         beside = checkpointed(beside)
@@ -155,8 +158,9 @@ def rounds(objs: DataFrame, positions: DataFrame, score: Score, k: int, m: int,
         stays = F.col("exit").isNull() | (F.col("tick") < F.col("exit"))
         part = judged.where(stays).select("qid", "tick", "from_tick")
         done = part if done is None else done.unionByName(part)
+        if round_ % 50 == 49:
+            done = checkpointed(done)  # else the plan grows with the rounds
         left = checkpointed(judged.where(~stays).select("qid", "tick", "x", "y"))
-    return done
 
 
 def escape_distance(costs: DataFrame, positions: DataFrame) -> DataFrame:
