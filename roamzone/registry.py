@@ -234,6 +234,24 @@ r AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY score, oid) AS rank
 )
 
 
+def textual_all(s, d):
+    """Every benchmark passage, asked from the lattice place of its id modulo 9."""
+    docs = tables.located(tables.read(s, d, "documents").select(F.col("doc_id").alias("oid"), "text"), F.col("oid"))
+    wanted = tables.read(s, d, "benchmark").select(F.col("item_id").alias("qid"), F.col("text").alias("passage"))
+    at = tables.fixed_queries(s).withColumnRenamed("qid", "place").join(wanted.select("qid"), F.col("place") == F.col("qid") % 9).select("qid", "x", "y")
+    return rounded(general.spatio_textual(docs, wanted, at, K), "score")
+
+
+add(
+    "doc_weighted_distance_all",
+    textual_all,
+    f"""WITH o AS (SELECT doc_id AS oid, {sql.located("doc_id")}, list_distinct(string_split(lower(coalesce(text, '')), ' ')) AS w FROM documents), q AS ({sql.QUERIES}),
+b AS (SELECT item_id, list_distinct(string_split(lower(text), ' ')) AS v FROM benchmark),
+s AS (SELECT item_id AS qid, oid, {sql.distance("o", "q")} / {sql.U} / (len(list_intersect(w, v)) / CAST(len(w) + len(v) - len(list_intersect(w, v)) AS DOUBLE) + CAST(0.01 AS DOUBLE)) AS score FROM o, q JOIN b ON q.qid = b.item_id % 9),
+r AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY score, oid) AS rank FROM s) SELECT qid, rank, oid, round(score, 6) AS score FROM r WHERE rank <= {K}""",
+)
+
+
 # index
 def directory(s, d):
     _, blocks = index.build(part(s, d), 2, index.node_capacity(2))
