@@ -107,10 +107,21 @@ def groups(docs: DataFrame, shingle: int = SHINGLE, id_col: str = "doc_id", text
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """The documents that name their component: one of each group. Rows without doc_id stay as they are."""
+    """One document of each group, the least by doc_id. Rows without doc_id stay as they are.
+
+    Where doc_ids repeat, rows are told apart by (doc_id, text hash) and the least row of each component stays, so
+    differing texts under one doc_id are each judged by their own component; of exact copies one stays.
+    """
     found = groups(docs)
-    kept = found.where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
-    once = docs.join(kept, "doc_id", "left_semi")
-    if not found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").isEmpty():
-        once = once.dropDuplicates(["doc_id"])
+    if found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").isEmpty():
+        kept = found.where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
+        return docs.join(kept, "doc_id", "left_semi").unionByName(docs.where("doc_id is null"))
+    text_hash = F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))
+    named = docs.where("doc_id is not null").withColumn("_t", text_hash)
+    pairs = named.select("doc_id", "_t").distinct().repartitionByRange("doc_id", "_t").sortWithinPartitions("doc_id", "_t")
+    keys = checkpoint(pairs.withColumn("_key", F.monotonically_increasing_id()))  # grows with (doc_id, text hash)
+    named = checkpoint(named.join(keys, ["doc_id", "_t"]))
+    found = groups(named.select("_key", "text").dropDuplicates(["_key"]), id_col="_key")
+    kept = found.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("_key"))
+    once = named.join(kept, "_key", "left_semi").dropDuplicates(["_key"]).select(*docs.columns)
     return once.unionByName(docs.where("doc_id is null"))

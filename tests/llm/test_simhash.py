@@ -73,3 +73,10 @@ def test_odd_rows(odd_docs, no_docs):
     assert sorted(r["doc_id"] or 0 for r in kept.collect()) == [0, 1, 2, 4, 7, 8]
     assert simhash.keep_one(no_docs).count() == 0
     assert kept.where(F.col("doc_id") == 4).count() == 1
+
+
+def test_keep_one_judges_each_text_of_a_repeated_id(spark):
+    one, two = " ".join(f"one{i}" for i in range(60)), " ".join(f"two{i}" for i in range(60))
+    rows = [(1, one), (5, one), (5, two), (5, two), (None, one)]
+    got = simhash.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((r["doc_id"] or 0, r["text"]) for r in got) == [(0, one), (1, one), (5, two)]
