@@ -72,8 +72,9 @@ class Ragged:
 class UnitEncoder:
     """``encode(parts)`` gives packed little-endian ids of each part. ``spaced``: words carry a leading blank."""
 
-    def __init__(self, encode: Callable[[list[str]], list[bytes]], spaced: bool, bound: int = 600_000):
+    def __init__(self, encode: Callable[[list[str]], list[bytes]], spaced: bool, bound: int = 600_000, special: tuple[str, ...] = (), whole: Callable[[list[str]], list[bytes]] | None = None):
         self.encode, self.spaced, self.bound = encode, spaced, bound
+        self.special, self.whole = "|".join(map(re.escape, special)), whole
         self.known: dict[str, bytes] = {}
         self.past: dict[str, bytes] = {}
 
@@ -138,7 +139,19 @@ class UnitEncoder:
         return Ragged.of([known[w] for w in words])
 
     def ids(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-        """Flat ids of all texts (no nulls), and the number of ids of each text."""
+        """Flat ids of all texts (no nulls), and the number of ids of each text. A text that holds a special
+        token's string goes to the library whole."""
+        if self.special:
+            marked = pc.match_substring_regex(texts, self.special, ignore_case=True)
+            if pc.any(marked).as_py():
+                at = marked.to_numpy(zero_copy_only=False)
+                flat, counts = self.plain_ids(texts.filter(pc.invert(marked)))
+                rows = Ragged.of(self.whole(texts.filter(marked).to_pylist()))
+                out = Ragged.joined(len(texts), [(np.flatnonzero(~at), Ragged(flat, counts)), (np.flatnonzero(at), rows)])
+                return out.flat, out.counts
+        return self.plain_ids(texts)
+
+    def plain_ids(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         if len(self.known) > self.bound // 2:  # what isn't met again within a generation goes
             self.past, self.known = self.known, {}
         flat, per_text = self.units(texts)
@@ -183,7 +196,7 @@ _encoders: dict[tuple, UnitEncoder] = {}
 def library_encoder(file: str, kind: str) -> UnitEncoder:
     """A worker-wide encoder over the tokenizers library; ``kind`` is "spaced" for byte-level vocabularies
     with a leading blank in words, "bare" for those with word ends. Strings of special tokens in a
-    text are plain text."""
+    text become those tokens, as by the library's default."""
     if (file, kind) in _encoders:
         return _encoders[file, kind]
     import os
@@ -193,7 +206,7 @@ def library_encoder(file: str, kind: str) -> UnitEncoder:
 
     pa.set_memory_pool(pa.system_memory_pool())  # gives freed buffers back
     tokenizer = Tokenizer.from_file(file)
-    tokenizer.encode_special_tokens = True
+    special = tuple(t.content for t in tokenizer.get_added_tokens_decoder().values())
     vocabulary = tokenizer.get_vocab(with_added_tokens=True)
     width = np.zeros(max(vocabulary.values()) + 1, dtype=np.int64)
     for token, i in vocabulary.items():
@@ -222,5 +235,5 @@ def library_encoder(file: str, kind: str) -> UnitEncoder:
         found.update(zip(hard, one_by_one(hard), strict=True))
         return [found[w] for w in words]
 
-    _encoders[file, kind] = UnitEncoder(encode, kind == "spaced", 1_000_000 if kind == "spaced" else 300_000)
+    _encoders[file, kind] = UnitEncoder(encode, kind == "spaced", 1_000_000 if kind == "spaced" else 300_000, special, one_by_one)
     return _encoders[file, kind]

@@ -14,7 +14,7 @@ from roamzone.llm import bpe, packing, tokenfile
 from roamzone.llm.common import new_folder
 from roamzone.llm.units import library_encoder
 
-ALPHABET = ["a", "b", " ", " ", "\n", "\t", "'s", "'", ".", ",", "1", "²", "é", " ", "　", "\x1c", "\x85", "é", "Σ", "\r\n", "<|endoftext|>", "İ", "_", "word", "!!", ",.", "中"]
+ALPHABET = ["a", "b", " ", " ", "\n", "\t", "'s", "'", ".", ",", "1", "²", "é", " ", "　", "\x1c", "\x85", "é", "Σ", "\r\n", "<|endoftext|>", "<|EndOfText|>", "<|startoftext|>", "İ", "_", "word", "!!", ",.", "中"]
 
 
 def odd_texts(n, seed=1):
@@ -26,7 +26,6 @@ def odd_texts(n, seed=1):
 def test_units_equal_the_library(file, kind):
     texts = ["", *odd_texts(3000)]
     library = Tokenizer.from_file(P.path(file))
-    library.encode_special_tokens = True
     ids, counts = library_encoder(P.path(file), kind).ids(pa.array(texts))
     ends = np.cumsum(counts)
     for text, end, n, want in zip(texts, ends, counts, library.encode_batch(texts, add_special_tokens=False), strict=True):
@@ -87,7 +86,6 @@ def test_token_files(spark, odd_docs, no_docs):
     folder = new_folder(spark, "token-ids")
     rows = tokenfile.read(spark, folder, tokenfile.write(odd_docs, folder, file, shards=3), with_ids=True).collect()
     library = Tokenizer.from_file(file)
-    library.encode_special_tokens = True
     order = sorted(odd_docs.collect(), key=lambda r: (r["doc_id"] is not None, r["doc_id"] or 0, r["text"] or ""))
     start = 0
     for r, got in zip(order, sorted(rows, key=lambda r: r["start"]), strict=True):
@@ -120,6 +118,39 @@ def test_sum_of_squares_rule():
     assert max(counts.values()) <= 10
 
 
+def test_every_placement_is_the_least_sum():
+    rng = np.random.default_rng(11)
+    for _ in range(20):
+        capacity = int(rng.integers(5, 30))
+        lengths = rng.integers(1, capacity + 1, 60)
+        sequence, _, used = packing.sum_of_squares(lengths, capacity)
+        gaps = {}
+
+        def squares(g):
+            counts = np.bincount([x for x in g.values() if x], minlength=1)
+            return int((counts.astype(np.int64) ** 2).sum())
+
+        for size, target in zip(lengths.tolist(), sequence.tolist(), strict=True):
+            choices = [squares(gaps | {s: g - size}) for s, g in gaps.items() if g >= size] + [squares(gaps | {-1: capacity - size})]
+            gaps[target] = gaps.get(target, capacity) - size
+            assert gaps[target] >= 0 and squares(gaps) == min(choices)
+        assert used == len(gaps)
+
+
+def test_packing_of_a_whole_table(spark):
+    sf, file = "/root/testdata/sf0.01", P.path("word_bpe_49k.json")
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    rows = packing.pack(packing.pieces(docs, file)).collect()
+    library, want = Tokenizer.from_file(file), {}
+    for r in docs.collect():
+        ids = [*library.encode(r["text"] or "", add_special_tokens=False).ids, 1]
+        for k in range(0, len(ids), 4096):
+            want[r["doc_id"], k // 4096] = (k, len(ids[k : k + 4096]), zlib.crc32(np.array(ids[k : k + 4096], "<u4").tobytes()))
+    assert {(r["doc_id"], r["piece"]): (r["start"], r["length"], r["ids_crc32"]) for r in rows} == want
+    total = sum(r["length"] for r in rows)
+    assert len({r["sequence_id"] for r in rows}) <= -(-total // 4096) + 2
+
+
 def test_packing(odd_docs, no_docs):
     file = P.path("word_bpe_49k.json")
     rows = packing.pack(packing.pieces(odd_docs, file, capacity=1000), 1000).collect()
