@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -21,12 +23,17 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; a temporary one only where the session names none."""
+    """The folder of spark.checkpoint.dir or the one set on the context. A session that has neither gets a
+    temporary one if all its tasks run on this machine, and an error on a cluster, whose executors could not see it."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     context = spark.sparkContext
     if not base:
         if context._jsc.sc().getCheckpointDir().isEmpty():
-            context.setCheckpointDir(tempfile.mkdtemp(prefix="roamzone-"))
+            if not context.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+            base = tempfile.mkdtemp(prefix="roamzone-")
+            atexit.register(shutil.rmtree, base, ignore_errors=True)
+            context.setCheckpointDir(base)
         base = context._jsc.sc().getCheckpointDir().get()
     elif context._jsc.sc().getCheckpointDir().isEmpty():
         context.setCheckpointDir(base)
@@ -34,7 +41,19 @@ def shared_folder(spark: SparkSession) -> str:
 
 
 def new_folder(spark: SparkSession, kind: str) -> str:
-    return f"{shared_folder(spark)}/{kind}-{uuid.uuid4().hex}"
+    """A folder in the shared one, deleted with what it holds when the driver's process ends."""
+    folder = f"{shared_folder(spark)}/{kind}-{uuid.uuid4().hex}"
+    jvm, configuration = spark._jvm, spark._jsc.hadoopConfiguration()
+
+    def remove() -> None:
+        try:
+            path = jvm.org.apache.hadoop.fs.Path(folder)
+            path.getFileSystem(configuration).delete(path, True)
+        except Exception:  # the session is gone; the folder's owner clears it
+            return
+
+    atexit.register(remove)
+    return folder
 
 
 def checkpoint(df: DataFrame) -> DataFrame:

@@ -2,11 +2,20 @@
 
 A window of ``span`` words is an edge of the graph; its first and last span - 1 words are its nodes. A run
 of neighbouring windows that share the least hash of their shorter word sequences (their minimizer) is a
-path piece, and equal windows always lie in pieces of equal minimizer. So pieces are first matched by
-minimizer alone, a few per document in place of every window; only windows of pieces met more than once are
-hashed whole and reduced to their first coordinate (doc_id, start). What isn't a first coordinate
-repeats an earlier window. Neighbouring repeats whose sources are neighbours as well compact into
-one span, a path without branches, whose words are compared at both coordinates.
+path piece, and equal windows always lie in pieces of equal minimizer. The steps:
+
+1. Edges are gathered as path pieces, and minimizers met once are left out.
+2. Pieces equal as a whole are one path without branches: a join by minimizer finds the first coordinate
+   (doc_id, start) of each, and all later ones repeat it piece by piece.
+3. Where one minimizer has differing pieces the paths branch: the first of each is taken apart into its edges,
+   and a join by edge finds each one's first coordinate.
+4. Neighbouring repeats whose sources are neighbours as well compact into spans.
+5. The words of every span are compared at both coordinates (by 128-bit digests, taken in both documents). A
+   difference is an error: no word goes on the strength of a window's hash alone.
+
+A minimizer that holds a thousandth of all repeated pieces (a thousand at most do) doesn't enter the joins by
+minimizer: its pieces and edges are first counted with partial aggregation, those that hold as much are
+broadcast, and the others go on as edges.
 
 Cases: null text has no words; texts shorter than a window have no repeats; a null doc_id sorts first;
 rows that share a doc_id are documents of their own and ties between them are decided by text hash, then
@@ -28,6 +37,9 @@ from roamzone.llm.common import checkpoint, slices
 SPAN = 20
 #: Words of a minimizer; a window has SPAN - PIECE + 1 of them.
 PIECE = 10
+#: A key is hot from this share of all rows on, and from so many rows on.
+HOT_SHARE, HOT_ROWS = 1000, 1000
+COPY, BRANCH, HOT = 0, 1, 2
 BASE = 0x9E3779B97F4A7C15
 U64 = (1 << 64) - 1
 _powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
@@ -66,12 +78,13 @@ def sequence_hashes(sums: np.ndarray, starts: np.ndarray, size: int) -> np.ndarr
     return mix((sums[starts + size] - sums[starts]) * powers(len(sums))[0][starts])
 
 
-def path_pieces(words: list[bytes], span: int = SPAN, piece: int = PIECE) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Minimizer, first window and number of windows of each path piece."""
+def path_pieces(words: list[bytes], span: int = SPAN, piece: int = PIECE) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Minimizer, first window and number of windows of each path piece, and the words' hashes."""
     n = len(words) - span + 1
     if n < 1:
-        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
-    least = sequence_hashes(prefix_sums(word_hashes(words)), np.arange(len(words) - piece + 1), piece)
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    hashes = word_hashes(words)
+    least = sequence_hashes(prefix_sums(hashes), np.arange(len(words) - piece + 1), piece)
     place, width, full = np.arange(len(least)), 1, span - piece + 1
     while width < full:  # leftmost least of ever wider stretches
         step = min(width, full - width)
@@ -80,53 +93,146 @@ def path_pieces(words: list[bytes], span: int = SPAN, piece: int = PIECE) -> tup
         least, place = np.where(keep, left, right), np.where(keep, place[:-step], place[step:])
         width += step
     first = np.flatnonzero(np.diff(place, prepend=-1))
-    return least[first], first, np.diff(first, append=n)
+    return least[first], first, np.diff(first, append=n), hashes
+
+
+def second_sums(hashes: np.ndarray) -> np.ndarray:
+    """Prefix sums of other hashes of the same words."""
+    return prefix_sums(mix(hashes ^ np.uint64(BASE)))
+
+
+def raw_texts(batch: pa.RecordBatch) -> list[bytes]:
+    return batch.column("text").cast(pa.binary()).to_pylist()
+
 
+def minimizer_counts(docs: DataFrame, span: int, piece: int) -> DataFrame:
+    """m, n: how many path pieces a part of the documents has with each minimizer."""
+
+    def run(batches):
+        for batch in slices(batches, "text", 8 << 20):
+            m, n = np.unique(np.concatenate([path_pieces(t.split(), span, piece)[0] for t in raw_texts(batch)]), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(m.view(np.int64)), pa.array(n)], ["m", "n"])
+
+    return docs.select("text").mapInArrow(run, "m long, n long")
 
-def piece_rows(docs: DataFrame, span: int, piece: int) -> DataFrame:
-    """m (minimizer), key, at (first window << 8 | windows) of every path piece."""
+
+def piece_rows(docs: DataFrame, span: int, piece: int, hot: np.ndarray) -> DataFrame:
+    """m (minimizer), w (hash of all words), key, at (first window << 8 | windows) of every path piece, and
+    whether its minimizer is one of ``hot`` (sorted)."""
 
     def run(batches):
         for batch in slices(batches, "text", 8 << 20):
-            found, keys, places = [], [], []
-            for key, text in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist(), strict=True):
-                m, first, n = path_pieces(text.split(), span, piece)
+            found, others, keys, places = [], [], [], []
+            for key, text in zip(batch.column("key").to_pylist(), raw_texts(batch), strict=True):
+                m, first, n, hashes = path_pieces(text.split(), span, piece)
                 found.append(m)
+                others.append(sequence_hashes(second_sums(hashes), first, n + span - 1))
                 keys.append(np.full(len(m), key, np.int64))
                 places.append(first << 8 | n)
-            if found:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64)), pa.array(np.concatenate(keys)), pa.array(np.concatenate(places))], ["m", "key", "at"])
+            m = np.concatenate(found).view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(m), pa.array(np.concatenate(others).view(np.int64)), pa.array(np.concatenate(keys)), pa.array(np.concatenate(places)), pa.array(np.isin(m, hot))], ["m", "w", "key", "at", "hot"])
 
-    return docs.select("key", "text").mapInArrow(run, "m long, key long, at long")
+    return docs.select("key", "text").mapInArrow(run, "m long, w long, key long, at long, hot boolean")
+
+
+def taken_apart(pieces) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """First window, windows, kind, source key and source window of a document's pieces (an Arrow list)."""
+    p, key, at = (pieces.values.field(i).fill_null(0).to_numpy() for i in range(3))
+    return p >> 10, p >> 2 & 255, p & 3, key, at >> 8
+
+
+def runs_of(first: np.ndarray, n: np.ndarray) -> np.ndarray:
+    ends = np.cumsum(n)
+    return np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(first - (ends - n), n)
 
 
 def window_rows(docs: DataFrame, span: int) -> DataFrame:
-    """h, g, key, at of all windows in the pieces that column ``pieces`` lists; h and g are independent hashes
-    of the window's words, 96 bits together."""
+    """h, g, key, at, hot of all edges in the branching pieces that column ``pieces`` lists; h and g are
+    independent hashes of the window's words, 96 bits together."""
 
     def run(batches):
         for batch in slices(batches, "text", 8 << 20):
-            found, others, keys, places = [], [], [], []
-            for key, text, pieces in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()), batch.column(2), strict=True):
+            found, others, keys, places, hot = [], [], [], [], []
+            for row, (key, text) in enumerate(zip(batch.column("key").to_pylist(), batch.column("text").cast(pa.binary()), strict=True)):
+                pieces = batch.column("pieces")[row]
                 if not pieces.is_valid:
                     continue
-                text = text.as_py()
-                at = windows_of(pieces.values.to_numpy())
-                words = word_hashes(text.split())
+                first, n, kind, _, _ = taken_apart(pieces)
+                own = kind != COPY
+                if not own.any():
+                    continue
+                at = runs_of(first[own], n[own])
+                words = word_hashes(text.as_py().split())
                 found.append(sequence_hashes(prefix_sums(words), at, span))
-                others.append((sequence_hashes(prefix_sums(mix(words ^ np.uint64(BASE))), at, span) >> np.uint64(32)).astype(np.uint32))
+                others.append((sequence_hashes(second_sums(words), at, span) >> np.uint64(32)).astype(np.uint32))
                 keys.append(np.full(len(at), key, np.int64))
                 places.append(at.astype(np.int32))
+                hot.append(np.repeat(kind[own] == HOT, n[own]))
             if found:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64)), pa.array(np.concatenate(others).view(np.int32)), pa.array(np.concatenate(keys)), pa.array(np.concatenate(places))], ["h", "g", "key", "at"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64)), pa.array(np.concatenate(others).view(np.int32)), pa.array(np.concatenate(keys)), pa.array(np.concatenate(places)), pa.array(np.concatenate(hot))], ["h", "g", "key", "at", "hot"])
 
-    return docs.select("key", "text", "pieces").mapInArrow(run, "h long, g int, key long, at int")
+    return docs.select("key", "text", "pieces").mapInArrow(run, "h long, g int, key long, at int, hot boolean")
 
 
-def windows_of(pieces: np.ndarray) -> np.ndarray:
-    first, n = pieces >> 8, pieces & 255
-    ends = np.cumsum(n)
-    return np.arange(int(ends[-1]) if len(ends) else 0) + np.repeat(first - (ends - n), n)
+def repeated_windows(pieces, again) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sorted windows of a document that repeat earlier ones, with key and window of their sources."""
+    at, key, source = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    if pieces.is_valid:
+        first, n, kind, own_key, own_at = taken_apart(pieces)
+        copy = kind == COPY
+        at.append(runs_of(first[copy], n[copy]))
+        key.append(np.repeat(own_key[copy], n[copy]))
+        source.append(runs_of(own_at[copy], n[copy]))
+    if again.is_valid:
+        for out, i in ((at, 0), (key, 1), (source, 2)):
+            out.append(again.values.field(i).to_numpy().astype(np.int64))
+    at, key, source = map(np.concatenate, (at, key, source))
+    order = np.argsort(at, kind="stable")
+    return at[order], key[order], source[order]
+
+
+def digest(words: list[bytes]) -> bytes:
+    return hashlib.blake2b(b" ".join(words), digest_size=16).digest()
+
+
+def span_rows(docs: DataFrame, span: int) -> DataFrame:
+    """key, start, words, source_key, source_start, d: unbranched repeats of each document with a digest of their words."""
+    names, kinds = ["key", "start", "words", "source_key", "source_start", "d"], [pa.int64()] * 5 + [pa.binary()]
+
+    def run(batches):
+        for batch in slices(batches, "text", 8 << 20):
+            out = []
+            for row, (key, text) in enumerate(zip(batch.column("key").to_pylist(), batch.column("text").cast(pa.binary()), strict=True)):
+                at, source_key, source = repeated_windows(batch.column("pieces")[row], batch.column("again")[row])
+                if not len(at):
+                    continue
+                cut = np.flatnonzero((np.diff(at) != 1) | (np.diff(source_key) != 0) | (np.diff(source) != 1)) + 1
+                begin, end = np.concatenate([[0], cut]), np.concatenate([cut, [len(at)]])
+                words = text.as_py().split()
+                for a, b in zip(begin.tolist(), end.tolist(), strict=True):
+                    size = b - a + span - 1
+                    out.append((key, int(at[a]), size, int(source_key[a]), int(source[a]), digest(words[at[a] : at[a] + size])))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names)
+
+    return docs.select("key", "text", "pieces", "again").mapInArrow(run, "key long, start long, words long, source_key long, source_start long, d binary")
+
+
+def differing(found: DataFrame, docs: DataFrame) -> DataFrame:
+    """source_key, source_start, words, d of spans whose digest isn't that of the words at their source. Equal
+    requests are put together before they travel."""
+    asked = found.groupBy("source_key", "source_start", "words", "d").agg(F.count("*").alias("n")).groupBy(F.col("source_key").alias("key")).agg(F.collect_list(F.struct("source_start", "words", "d")).alias("asked"))
+
+    def run(batches):
+        for batch in slices(batches, "text", 8 << 20):
+            out = []
+            for key, text, asked in zip(batch.column("key").to_pylist(), raw_texts(batch), batch.column("asked").to_pylist(), strict=True):
+                words = text.split()
+                out += [(key, r["source_start"], r["words"], r["d"]) for r in asked if digest(words[r["source_start"] : r["source_start"] + r["words"]]) != r["d"]]
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), [pa.int64()] * 3 + [pa.binary()], strict=True)], ["source_key", "source_start", "words", "d"])
+
+    return docs.join(asked, "key").select("key", "text", "asked").mapInArrow(run, "source_key long, source_start long, words long, d binary")
 
 
 def remaining(docs: DataFrame, span: int, verbatim: bool = False) -> DataFrame:
@@ -136,40 +242,36 @@ def remaining(docs: DataFrame, span: int, verbatim: bool = False) -> DataFrame:
     def run(batches):
         for batch in slices(batches, "text", 8 << 20):
             out = []
-            for key, text, pieces, firsts in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist(), batch.column(2), batch.column(3), strict=True):
-                words = text.split()
-                removed = 0
-                kept = words
-                if pieces.is_valid:
+            for row, (key, text) in enumerate(zip(batch.column("key").to_pylist(), raw_texts(batch), strict=True)):
+                kept = words = text.split()
+                at, removed = np.unique(repeated_windows(batch.column("pieces")[row], batch.column("again")[row])[0]), 0
+                if len(at):
                     steps = np.zeros(len(words) + 1, np.int64)
-                    at = windows_of(pieces.values.to_numpy())
-                    if firsts.is_valid:
-                        at = np.setdiff1d(at, firsts.values.to_numpy())
                     steps[at] += 1
-                    np.add.at(steps, at + span, -1)
+                    steps[at + span] -= 1
                     keep = np.cumsum(steps[:-1]) == 0
                     removed = len(words) - int(keep.sum())
-                    if removed:
-                        kept = [w for w, k in zip(words, keep.tolist(), strict=True) if k]
+                    kept = [w for w, k in zip(words, keep.tolist(), strict=True) if k]
                 out.append((key, len(words), removed, text if verbatim and not removed else b" ".join(kept)))
             ids, n, gone, content = zip(*out, strict=True)
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(content, pa.binary()).cast(pa.string())], ["key", "n_words", "n_removed", "kept"])
 
-    return docs.select("key", "text", "pieces", "firsts").mapInArrow(run, "key long, n_words long, n_removed long, kept string")
+    return docs.select("key", "text", "pieces", "again").mapInArrow(run, "key long, n_words long, n_removed long, kept string")
 
 
-def keyed(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame | None]:
-    """Rows (key, text), and the doc_id of each key where that isn't the key itself: if doc_ids repeat or are
-    null, keys are ranks by (doc_id, text hash)."""
+def keyed(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame, DataFrame | None]:
+    """Rows (key, text), the same with each key once, and the doc_id of each key where that isn't the key itself:
+    if doc_ids repeat or are null, keys are ranks by (doc_id, text hash)."""
     rows = docs.select(F.col(id_col).cast("long").alias("key"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     odd = rows.groupBy("key").agg(F.count("*").alias("n")).where("n > 1 or key is null")
     if odd.isEmpty():
-        return rows, None
+        return rows, rows, None
     rows = rows.withColumnRenamed("key", "doc_id").withColumn("t", F.xxhash64("text"))
     pairs = rows.select("doc_id", "t").distinct().repartitionByRange("doc_id", "t").sortWithinPartitions("doc_id", "t")
     ranked = checkpoint(pairs.withColumn("key", F.monotonically_increasing_id()))  # grows with the range, then within it
     same = F.col("r.doc_id").eqNullSafe(F.col("k.doc_id")) & (F.col("r.t") == F.col("k.t"))
-    return checkpoint(rows.alias("r").join(ranked.alias("k"), same).select("k.key", "r.text")), ranked.select("key", "doc_id", F.col("t").alias("text_hash"))
+    rows = checkpoint(rows.alias("r").join(ranked.alias("k"), same).select("k.key", "r.text"))
+    return rows, rows.dropDuplicates(["key"]), ranked.select("key", "doc_id", F.col("t").alias("text_hash"))
 
 
 class Packer:
@@ -181,60 +283,97 @@ class Packer:
 
     def pack(self) -> Column:
         if not self.fits:
-            return F.struct("key", "at")
+            return F.struct(F.col("key"), F.col("at").cast("long").alias("at"))
         return F.shiftleft(F.col("key") - F.lit(self.least), self.bits).bitwiseOR(F.col("at").cast("long"))
 
-    def unpack(self, df: DataFrame) -> DataFrame:
-        """Rows (key, at) from column c."""
-        if not self.fits:
-            return df.select("c.key", "c.at")
-        return df.select((F.shiftright("c", self.bits) + F.lit(self.least)).alias("key"), F.col("c").bitwiseAND(F.lit((1 << self.bits) - 1)).alias("at"))
+    def key(self, c: str) -> Column:
+        return (F.shiftright(c, self.bits) + F.lit(self.least)) if self.fits else F.col(c)["key"]
+
+    def at(self, c: str) -> Column:
+        return F.col(c).bitwiseAND(F.lit((1 << self.bits) - 1)) if self.fits else F.col(c)["at"]
+
 
+def firsts_of(rows: DataFrame, by: list[str], least_rows: int) -> tuple[DataFrame, DataFrame]:
+    """Rows of a hot part split by how often their key occurs: those of keys with at least so many rows, with their
+    first coordinate (which is broadcast: such keys are few), and the others."""
+    big = F.broadcast(rows.groupBy(*by).agg(F.min("c").alias("first"), F.count("*").alias("n")).where(F.col("n") >= least_rows).drop("n"))
+    beside = rows.join(big, by, "left")
+    return beside.where("first is not null"), beside.where("first is null").drop("first")
 
-def repeats(rows: DataFrame, span: int = SPAN, piece: int = PIECE) -> tuple[DataFrame, DataFrame]:
-    """Of keyed rows: the text beside the path pieces met more than once (key, text, pieces), and the first
-    windows in them (key, firsts). The text is dealt out by key once for both uses."""
-    least, most, longest = rows.agg(F.coalesce(F.min("key"), F.lit(0)), F.coalesce(F.max("key"), F.lit(0)), F.coalesce(F.max(F.octet_length("text")), F.lit(0))).first()
+
+def repeats(once: DataFrame, span: int = SPAN, piece: int = PIECE, earliest: bool = False) -> tuple[DataFrame, DataFrame]:
+    """Of keyed rows: the path pieces that repeat or branch (key, pieces) and the repeated edges of branching ones (key, again).
+
+    The source of a repeated piece is the first equal piece, whose edges may in part occur earlier still; with
+    ``earliest`` repeats of branching pieces are taken apart as well, so that every source is the earliest.
+    """
+    least, most, longest = once.agg(F.coalesce(F.min("key"), F.lit(0)), F.coalesce(F.max("key"), F.lit(0)), F.coalesce(F.max(F.octet_length("text")), F.lit(0))).first()
     words = longest // 2 + 1
     of_piece, of_window = Packer(least, most - least, words << 8 | 255), Packer(least, most - least, words)
-    pieces = piece_rows(rows, span, piece).select("m", of_piece.pack().alias("c"))
-    often = pieces.groupBy("m").agg(F.count("*").alias("n")).where("n > 1").select("m")
-    met = of_piece.unpack(pieces.join(often.hint("shuffle_hash"), "m")).groupBy("key").agg(F.collect_list("at").alias("pieces"))
-    beside = rows.join(met, "key", "left")
-    first = window_rows(beside, span).select("h", "g", of_window.pack().alias("c")).groupBy("h", "g").agg(F.min("c").alias("c"))
-    return beside, of_window.unpack(first).groupBy("key").agg(F.collect_list(F.col("at").cast("int")).alias("firsts"))
+    often = checkpoint(minimizer_counts(once, span, piece).groupBy("m").agg(F.sum("n").alias("n")).where("n > 1"))
+    total = often.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    bound = max(HOT_ROWS, total // HOT_SHARE)
+    hot = np.array(sorted(r["m"] for r in often.where(F.col("n") >= bound).select("m").collect()), np.int64)  # HOT_SHARE at most
+    rows = piece_rows(once, span, piece, hot).select("m", "w", of_piece.pack().alias("c"), "hot")
+
+    # pieces of one minimizer meet; equal ones are one path
+    met = rows.where("not hot").select("m", "w", "c").join(often.select("m").hint("shuffle_hash"), "m", "left_semi")
+    of_m = Window.partitionBy("m")
+    met = met.withColumn("first", F.min("c").over(Window.partitionBy("m", "w"))).withColumn("branches", F.min("w").over(of_m) != F.max("w").over(of_m))
+    repeat, branches = F.col("c") != F.col("first"), F.col("branches")
+    role = F.when(repeat & ~branches if earliest else repeat, F.lit(COPY)).when(branches, F.lit(BRANCH))
+    met = met.select("c", "first", role.alias("kind"))
+    if len(hot):
+        known, others = firsts_of(rows.where("hot").select("m", "w", "c"), ["m", "w"], bound)
+        known = known.select("c", "first", F.when(repeat & F.lit(not earliest), F.lit(COPY)).otherwise(F.lit(HOT)).alias("kind"))
+        met = met.unionByName(known).unionByName(others.select("c", F.col("c").alias("first"), F.lit(HOT).alias("kind")))
+    met = met.where("kind is not null")
+    copied = F.col("kind") == COPY
+    entry = F.struct((F.shiftleft(of_piece.at("c"), 2).bitwiseOR(F.col("kind").cast("long"))).alias("p"), F.when(copied, of_piece.key("first")).alias("s"), F.when(copied, of_piece.at("first")).alias("a"))
+    pieces = met.select(of_piece.key("c").alias("key"), entry.alias("e")).groupBy("key").agg(F.collect_list("e").alias("pieces"))
+
+    edges = window_rows(once.join(pieces, "key"), span).select("h", "g", of_window.pack().alias("c"), "hot")
+    if len(hot):
+        known, others = firsts_of(edges.where("hot").select("h", "g", "c"), ["h", "g"], bound)
+        later = edges.where("not hot").select("h", "g", "c").unionByName(others)
+    else:
+        known, later = None, edges.select("h", "g", "c")
+    later = later.withColumn("first", F.min("c").over(Window.partitionBy("h", "g"))).select("c", "first")
+    later = (later if known is None else later.unionByName(known.select("c", "first"))).where("c <> first")
+    again = later.select(of_window.key("c").alias("key"), F.struct(of_window.at("c").alias("at"), of_window.key("first").alias("s"), of_window.at("first").alias("a")).alias("e"))
+    return pieces, again.groupBy("key").agg(F.collect_list("e").alias("again"))
+
+
+def verified(once: DataFrame, rows: DataFrame, pieces: DataFrame, again: DataFrame, span: int, verbatim: bool = False) -> DataFrame:
+    """What remains of ``rows``, with every repeated span compared with its source first."""
+    whole = once.join(pieces, "key").join(again, "key", "left")
+    wrong = differing(span_rows(whole, span), once).agg(F.count("*").alias("wrong"))
+    out = remaining(rows.join(pieces, "key", "left").join(again, "key", "left"), span, verbatim).crossJoin(F.broadcast(wrong))  # one row
+    checked = F.when(F.col("wrong") == 0, F.col("kept")).otherwise(F.raise_error(F.concat(F.col("wrong").cast("string"), F.lit(" repeated spans differ from their sources"))).cast("string"))
+    return out.select("key", "n_words", "n_removed", checked.alias("kept"))
 
 
 def dedup(docs: DataFrame, span: int = SPAN, piece: int = PIECE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_words, n_removed, kept of every document."""
-    rows, ids = keyed(docs, id_col, text_col)
-    beside, firsts = repeats(rows, span, piece)
-    found = remaining(beside.join(firsts, "key", "left"), span)
+    rows, once, ids = keyed(docs, id_col, text_col)
+    found = verified(once, rows, *repeats(once, span, piece), span)
     return found.withColumnRenamed("key", "doc_id") if ids is None else found.join(ids, "key").select("doc_id", "n_words", "n_removed", "kept")
 
 
 def spans(docs: DataFrame, span: int = SPAN, piece: int = PIECE) -> DataFrame:
-    """Repeated spans with their sources: doc_id, start, words, source_id, source_start, verified.
-
-    Each repeated window is joined to its first coordinate; neighbouring windows whose sources are neighbours
-    too are one unbranched path and compact into one span. The words at both coordinates are
-    compared. ``docs`` needs unique doc_ids.
-    """
-    rows, ids = keyed(docs, "doc_id", "text")
+    """Repeated spans with their sources: doc_id, start, words, source_id, source_start, verified. Rows that share a
+    doc_id are told apart by their text, and repeated rows give their spans once."""
+    _, once, ids = keyed(docs, "doc_id", "text")
+    pieces, again = repeats(once, span, piece, earliest=True)
+    found = span_rows(once.join(pieces, "key").join(again, "key", "left"), span)
+    by = ["source_key", "source_start", "words", "d"]
+    out = found.join(differing(found, once).withColumn("verified", F.lit(False)), by, "left").withColumn("verified", F.coalesce("verified", F.lit(True)))
     if ids is not None:
-        raise ValueError("spans needs unique doc_ids")
-    beside, _ = repeats(rows, span, piece)
-    windows = window_rows(beside, span)
-    first = windows.groupBy("h", "g").agg(F.min(F.struct("key", "at")).alias("f"))
-    again = windows.join(first, ["h", "g"]).where((F.col("key") != F.col("f.key")) | (F.col("at") != F.col("f.at")))
-    again = again.select("key", "at", F.col("f.key").alias("source_id"), F.col("f.at").alias("source"))
-    line = Window.partitionBy("key", "source_id", F.col("at") - F.col("source")).orderBy("at")
-    paths = again.withColumn("path", F.col("at") - F.row_number().over(line)).withColumn("shift", F.col("at") - F.col("source"))
-    found = paths.groupBy("key", "source_id", "shift", "path").agg(F.min("at").alias("start"), (F.count("*") + span - 1).alias("words"), F.min("source").alias("source_start"))
-    cut = lambda text, start: F.slice(F.split(F.trim(F.regexp_replace(text, r"[ \t-\r]+", " ")), " "), F.col(start) + 1, F.col("words").cast("int"))
-    own, source = rows.select("key", F.col("text").alias("here")), rows.select(F.col("key").alias("source_id"), F.col("text").alias("there"))
-    both = found.join(own, "key").join(source, "source_id")
-    return both.select(F.col("key").alias("doc_id"), "start", "words", "source_id", "source_start", (cut(F.col("here"), "start") == cut(F.col("there"), "source_start")).alias("verified"))
+        own, source = ids.select("key", "doc_id"), ids.select(F.col("key").alias("source_key"), F.col("doc_id").alias("source_id"))
+        out = out.join(own, "key").join(source, "source_key")
+    else:
+        out = out.withColumns({"doc_id": F.col("key"), "source_id": F.col("source_key")})
+    return out.select("doc_id", "start", "words", "source_id", "source_start", "verified")
 
 
 def strip_repeats(docs: DataFrame, span: int = SPAN, piece: int = PIECE) -> DataFrame:
@@ -242,16 +381,14 @@ def strip_repeats(docs: DataFrame, span: int = SPAN, piece: int = PIECE) -> Data
 
     A text without repeats stays as it is, white space and null included.
     """
-    rows, ids = keyed(docs, "doc_id", "text")
-    beside, firsts = repeats(rows, span, piece)
-    found = remaining(beside.join(firsts, "key", "left"), span, verbatim=True).select("key", "kept")
+    rows, once, ids = keyed(docs, "doc_id", "text")
+    found = verified(once, once, *repeats(once, span, piece), span, verbatim=True).select("key", "kept")
     own = docs.select(F.struct(*[c for c in docs.columns if c != "text"]).alias("own"), F.col("text").isNull().alias("is_null"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("t"))
     if ids is None:
         own = own.withColumn("key", F.col("own.doc_id").cast("long"))
     else:
         same = F.col("own.doc_id").cast("long").eqNullSafe(F.col("doc_id")) & (F.col("t") == F.col("text_hash"))
         own = own.join(ids, same)
-        found = found.dropDuplicates(["key"])
     out = own.join(found, "key").withColumn("kept", F.when(~F.col("is_null"), F.col("kept")))
     changed = {"text": F.col("kept"), "n_chars": F.length("kept").cast("long")}
     return out.select(*[changed[c].alias(c) if c in changed else F.col("own")[c].alias(c) for c in docs.columns])

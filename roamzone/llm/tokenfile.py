@@ -28,6 +28,8 @@ from roamzone.llm.units import library_encoder
 MAGIC = b"PFORIDS1"
 HEADER = struct.Struct("<8sQQIIQ")  # magic, documents, ids, ids in a block, blocks, bytes of blocks
 BLOCK = 128
+#: Text of a shard, about; a whole document may go beyond it.
+SHARD_BYTES = 128 << 20
 
 
 def bit_lengths(values: np.ndarray) -> np.ndarray:
@@ -181,10 +183,16 @@ def open_folder(uri: str):
 
 
 def write(docs: DataFrame, folder: str, tokenizer_file: str, end_id: int = 0, shards: int | None = None, percentile: float = 0.9, id_col: str = "doc_id", text_col: str = "text") -> dict[int, tuple[int, int]]:
-    """Encode and write all documents; returns documents and ids by shard (one entry a file)."""
+    """Encode and write all documents; returns documents and ids by shard (one entry a file).
+
+    Without ``shards`` their number follows the bytes of text, so that no shard outgrows its writer or reader.
+    """
     spark = docs.sparkSession
     rows = id_text(docs, id_col, text_col).withColumn("text", F.coalesce("text", F.lit("")))
-    rows = rows.repartitionByRange(shards or shuffle_partitions(spark), "doc_id").sortWithinPartitions("doc_id", "text")
+    if shards is None:
+        held = rows.agg(F.coalesce(F.sum(F.octet_length("text").cast("long")), F.lit(0))).first()[0]
+        shards = max(shuffle_partitions(spark), -(-held // SHARD_BYTES))
+    rows = rows.repartitionByRange(shards, "doc_id").sortWithinPartitions("doc_id", "text")
 
     def run(batches):
         from pyspark import TaskContext

@@ -69,3 +69,44 @@ def test_spans_compact_and_verify(spark):
     rows = sorted((r["doc_id"], r["start"], r["words"], r["source_id"], r["source_start"], r["verified"]) for r in substring.spans(docs(spark, texts)).collect())
     assert rows[:1] == [(2, 2, 50, 1, 1, True)] and (3, 0, 50, 1, 1, True) in rows and (3, 50, 50, 1, 1, True) in rows
     assert all(r[5] for r in rows)
+
+
+def results(found):
+    return [(r["doc_id"], r["n_words"], r["n_removed"], r["kept_sha256"]) for r in substring.digests(found).collect()]
+
+
+def test_repeated_rows_of_a_copied_text(spark):
+    words = [f"w{i}" for i in range(200)]
+    rows = [(1, " ".join(words)), (2, " ".join(words[10:110])), (2, " ".join(words[10:110])), (3, " ".join(words[:150])), (3, " ".join(words[:150]))]
+    got = results(substring.dedup(spark.createDataFrame(rows, "doc_id long, text string")))
+    assert sorted((d, n, gone) for d, n, gone, _ in got) == [(1, 200, 0), (2, 100, 100), (2, 100, 100), (3, 150, 150), (3, 150, 150)]
+
+
+@pytest.mark.parametrize("bound", [2, 5, 40])
+def test_hot_minimizers(spark, monkeypatch, bound):
+    monkeypatch.setattr(substring, "HOT_ROWS", bound)
+    monkeypatch.setattr(substring, "HOT_SHARE", 10**9)
+    rng = random.Random(bound)
+    line = " ".join(f"l{i}" for i in range(26))
+    copy = " ".join(f"c{i}" for i in range(70))
+    texts = {i: " ".join([*(rng.choice("abc") for _ in range(rng.randint(0, 25))), line, *(rng.choice("abc") for _ in range(rng.randint(0, 25)))]) for i in range(60)}
+    texts |= {100 + i: copy if i % 3 else f"x{i} {copy} y{i}" for i in range(30)}
+    got = {d: rest for d, *rest in results(substring.dedup(docs(spark, texts)))}
+    assert {d: tuple(r) for d, r in got.items()} == substring.brute_force(texts)
+
+
+def test_false_repeats_are_refused(spark):
+    once = spark.createDataFrame([(k, " ".join(f"{c}{i}" for i in range(40))) for k, c in enumerate("pqp")], "key long, text string")
+    claim = lambda key, source: (key, [((0 << 8 | 21) << 2 | substring.COPY, source, 0 << 8 | 21)])
+    forged = lambda *rows: spark.createDataFrame(list(rows), "key long, pieces array<struct<p: long, s: long, a: long>>")
+    again = spark.createDataFrame([], "key long, again array<struct<at: long, s: long, a: long>>")
+    right = substring.verified(once, once, forged(claim(2, 0)), again, 20).collect()
+    assert {r["key"]: r["n_removed"] for r in right} == {0: 0, 1: 0, 2: 40}
+    with pytest.raises(Exception, match="1 repeated spans differ from their sources"):
+        substring.verified(once, once, forged(claim(1, 0), claim(2, 0)), again, 20).collect()
+
+
+def test_spans_of_odd_rows(odd_docs, no_docs):
+    found = substring.spans(odd_docs).collect()
+    assert {(r["doc_id"], r["verified"]) for r in found} == {(4, True)}
+    assert substring.spans(no_docs).count() == 0
