@@ -4,18 +4,19 @@ A window of ``span`` words is an edge of the graph; its first and last span - 1
 of neighbouring windows that share the least hash of their shorter word sequences (their minimizer) is a
 path piece, and equal windows always lie in pieces of equal minimizer. The steps:
 
-1. Edges are gathered as path pieces, and minimizers met once are left out.
-2. Pieces equal as a whole are one path without branches: a join by minimizer finds the first coordinate
-   (doc_id, start) of each, and all later ones repeat it piece by piece.
+1. Edges are gathered as path pieces, which meet by minimizer in one shuffle.
+2. Pieces equal as a whole are one path without branches: the first coordinate (doc_id, start) of each is
+   found, and all later ones repeat it piece by piece.
 3. Where one minimizer has differing pieces the paths branch: the first of each is taken apart into its edges,
-   and a join by edge finds each one's first coordinate.
-4. Neighbouring repeats whose sources are neighbours as well compact into spans.
-5. The words of every span are compared at both coordinates (by 128-bit digests, taken in both documents). A
-   difference is an error: no word goes on the strength of a window's hash alone.
+   which meet by their hash, and each one's first coordinate is found.
+4. Joined to their documents, neighbouring repeats whose sources are neighbours as well compact into spans.
+5. Spans are joined to their sources, and the words of every span are compared at both coordinates (by 128-bit
+   digests, taken in both documents). A difference is an error: no word goes on the strength of a window's
+   hash alone.
 
-A minimizer that holds a thousandth of all repeated pieces (a thousand at most do) doesn't enter the joins by
-minimizer: its pieces and edges are first counted with partial aggregation, those that hold as much are
-broadcast, and the others go on as edges.
+Minimizers with more pieces than a task should hold are told by a sample of documents. Whichever they are, results
+are the same: their pieces don't meet by minimizer but are counted with partial aggregation, those that are
+still too many are joined to their broadcast firsts, and the others go on as edges.
 
 Cases: null text has no words; texts shorter than a window have no repeats; a null doc_id sorts first;
 rows that share a doc_id are documents of their own and ties between them are decided by text hash, then
@@ -37,8 +38,10 @@ from roamzone.llm.common import checkpoint, slices
 SPAN = 20
 #: Words of a minimizer; a window has SPAN - PIECE + 1 of them.
 PIECE = 10
-#: A key is hot from this share of all rows on, and from so many rows on.
-HOT_SHARE, HOT_ROWS = 1000, 1000
+#: A key is hot if it has more rows than a task should hold, or this share of them all and so many rows at least.
+TASK_ROWS, HOT_SHARE, HOT_ROWS = 2_000_000, 50, 1000
+#: To find hot keys so many documents are sampled, or this share if that is more; a hot key is met so often there.
+SAMPLED, SAMPLED_SHARE, MET = 10_000, 0.005, 20
 COPY, BRANCH, HOT = 0, 1, 2
 BASE = 0x9E3779B97F4A7C15
 U64 = (1 << 64) - 1
@@ -105,15 +108,23 @@ def raw_texts(batch: pa.RecordBatch) -> list[bytes]:
     return batch.column("text").cast(pa.binary()).to_pylist()
 
 
-def minimizer_counts(docs: DataFrame, span: int, piece: int) -> DataFrame:
-    """m, n: how many path pieces a part of the documents has with each minimizer."""
+def hot_minimizers(once: DataFrame, n_docs: int, span: int, piece: int) -> tuple[np.ndarray, int]:
+    """Minimizers (sorted) that a sample of documents tells to be hot, and from how many rows on a key is hot. Only
+    the plan rests on them. They are few: each has a HOT_SHARE-th of all pieces or about TASK_ROWS."""
+    share = min(1.0, max(SAMPLED / max(1, n_docs), SAMPLED_SHARE))
 
     def run(batches):
         for batch in slices(batches, "text", 8 << 20):
             m, n = np.unique(np.concatenate([path_pieces(t.split(), span, piece)[0] for t in raw_texts(batch)]), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(m.view(np.int64)), pa.array(n)], ["m", "n"])
 
-    return docs.select("text").mapInArrow(run, "m long, n long")
+    sample = (once if share == 1 else once.sample(share, seed=7)).select("text")
+    counts = sample.mapInArrow(run, "m long, n long").groupBy("m").agg(F.sum("n").alias("n"))
+    counts = checkpoint(counts.where("n > 1"))
+    total = counts.agg(F.sum("n")).first()[0] or 0
+    bound = min(TASK_ROWS, max(HOT_ROWS, int(total / share) // HOT_SHARE))
+    met = counts.where((F.col("n") >= min(MET, HOT_ROWS)) & (F.col("n") >= bound * share)).select("m").collect()
+    return np.array(sorted(r["m"] for r in met), np.int64), bound
 
 
 def piece_rows(docs: DataFrame, span: int, piece: int, hot: np.ndarray) -> DataFrame:
@@ -307,19 +318,15 @@ def repeats(once: DataFrame, span: int = SPAN, piece: int = PIECE, earliest: boo
     The source of a repeated piece is the first equal piece, whose edges may in part occur earlier still; with
     ``earliest`` repeats of branching pieces are taken apart as well, so that every source is the earliest.
     """
-    least, most, longest = once.agg(F.coalesce(F.min("key"), F.lit(0)), F.coalesce(F.max("key"), F.lit(0)), F.coalesce(F.max(F.octet_length("text")), F.lit(0))).first()
+    least, most, longest, n_docs = once.agg(F.coalesce(F.min("key"), F.lit(0)), F.coalesce(F.max("key"), F.lit(0)), F.coalesce(F.max(F.octet_length("text")), F.lit(0)), F.count("*")).first()
     words = longest // 2 + 1
     of_piece, of_window = Packer(least, most - least, words << 8 | 255), Packer(least, most - least, words)
-    often = checkpoint(minimizer_counts(once, span, piece).groupBy("m").agg(F.sum("n").alias("n")).where("n > 1"))
-    total = often.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
-    bound = max(HOT_ROWS, total // HOT_SHARE)
-    hot = np.array(sorted(r["m"] for r in often.where(F.col("n") >= bound).select("m").collect()), np.int64)  # HOT_SHARE at most
+    hot, bound = hot_minimizers(once, n_docs, span, piece)
     rows = piece_rows(once, span, piece, hot).select("m", "w", of_piece.pack().alias("c"), "hot")
 
     # pieces of one minimizer meet; equal ones are one path
-    met = rows.where("not hot").select("m", "w", "c").join(often.select("m").hint("shuffle_hash"), "m", "left_semi")
     of_m = Window.partitionBy("m")
-    met = met.withColumn("first", F.min("c").over(Window.partitionBy("m", "w"))).withColumn("branches", F.min("w").over(of_m) != F.max("w").over(of_m))
+    met = rows.where("not hot").select("m", "w", "c").withColumn("first", F.min("c").over(Window.partitionBy("m", "w"))).withColumn("branches", F.min("w").over(of_m) != F.max("w").over(of_m))
     repeat, branches = F.col("c") != F.col("first"), F.col("branches")
     role = F.when(repeat & ~branches if earliest else repeat, F.lit(COPY)).when(branches, F.lit(BRANCH))
     met = met.select("c", "first", role.alias("kind"))

@@ -85,7 +85,7 @@ def test_repeated_rows_of_a_copied_text(spark):
 @pytest.mark.parametrize("bound", [2, 5, 40])
 def test_hot_minimizers(spark, monkeypatch, bound):
     monkeypatch.setattr(substring, "HOT_ROWS", bound)
-    monkeypatch.setattr(substring, "HOT_SHARE", 10**9)
+    monkeypatch.setattr(substring, "TASK_ROWS", bound)
     rng = random.Random(bound)
     line = " ".join(f"l{i}" for i in range(26))
     copy = " ".join(f"c{i}" for i in range(70))
