@@ -119,8 +119,7 @@ def hot_minimizers(once: DataFrame, n_docs: int, span: int, piece: int) -> tuple
             yield pa.RecordBatch.from_arrays([pa.array(m.view(np.int64)), pa.array(n)], ["m", "n"])
 
     sample = (once if share == 1 else once.sample(share, seed=7)).select("text")
-    counts = sample.mapInArrow(run, "m long, n long").groupBy("m").agg(F.sum("n").alias("n"))
-    counts = checkpoint(counts.where("n > 1"))
+    counts = checkpoint(sample.mapInArrow(run, "m long, n long").groupBy("m").agg(F.sum("n").alias("n")))
     total = counts.agg(F.sum("n")).first()[0] or 0
     bound = min(TASK_ROWS, max(HOT_ROWS, int(total / share) // HOT_SHARE))
     met = counts.where((F.col("n") >= min(MET, HOT_ROWS)) & (F.col("n") >= bound * share)).select("m").collect()
