@@ -5,7 +5,7 @@ deflate or no compression, the horizontal predictor, 8- or 16-bit samples, chunk
 byte order. ``encode`` stores bytes as 8-bit samples, several pages for long payloads.
 
 Cases: null media gives one row with page null and an error; a damaged file gives the pages before
-the damage and one row with an error; null text counts as empty, whose payload is one row of blanks;
+the damage and one row with an error, whose sizes are checked against the file before anything is allocated; null text counts as empty, whose payload is one row of blanks;
 repeated rows repeat their result; an empty table gives no row; other columns are ignored.
 """
 
@@ -31,6 +31,8 @@ WIDTH, HEIGHT, BITS, COMPRESSION, PHOTOMETRIC, STRIP_AT, SAMPLES, ROWS_PER_STRIP
 FIELD = {1: "B", 2: "c", 3: "H", 4: "I", 5: "II", 6: "b", 7: "B", 8: "h", 9: "i", 10: "ii", 11: "f", 12: "d"}
 CLEAR, END = 256, 257
 NAMES = {RAW: "raw", LZW: "lzw", DEFLATE: "deflate", OLD_DEFLATE: "deflate", PACKBITS: "packbits"}
+#: No codec here makes more bytes of one: 12-bit codes for strings of up to 3,838 bytes.
+MOST_EXPANSION = 2600
 RUN = re.compile(rb"(.)\1{2,127}", re.DOTALL)
 
 
@@ -150,7 +152,7 @@ def expand(data: bytes, compression: int, size: int) -> bytes:
     if compression == PACKBITS:
         return unpack_bits(data, size)
     if compression in (DEFLATE, OLD_DEFLATE):
-        return zlib.decompress(data)
+        return zlib.decompressobj().decompress(data, size)
     if compression == RAW:
         return data
     raise ValueError(f"compression {compression} is not supported")
@@ -243,8 +245,15 @@ def decode(data: bytes) -> Iterator[Page]:
             wide, high, places, sizes = f[TILE_WIDTH][0], f[TILE_HEIGHT][0], f[TILE_AT], f[TILE_BYTES]
         else:
             wide, high, places, sizes = width, min(f.get(ROWS_PER_STRIP, (height,))[0], height), f[STRIP_AT], f[STRIP_BYTES]
+        if min(width, height, channels, wide, high) < 1:
+            raise ValueError("a side of the image or of its parts is zero")
         across, down = -(-width // wide), -(-height // high)
         depth = 1 if planar else channels
+        if len(places) != across * down * (channels if planar else 1):
+            raise ValueError(f"{len(places)} parts do not make up the image")
+        held = sum(max(0, min(size, len(data) - place)) for place, size in zip(places, sizes, strict=True))
+        if width * height * channels * kind.itemsize > held * MOST_EXPANSION:
+            raise ValueError(f"{held} bytes cannot hold {width} x {height} samples")
         out = np.zeros((height, width, channels), kind.newbyteorder("="))
         for k, (place, size) in enumerate(zip(places, sizes, strict=True)):
             plane, cell = divmod(k, across * down)
@@ -264,11 +273,12 @@ def payload(text: bytes, unit: int = 192) -> bytes:
 
 
 def store(content: bytes, width: int = 192) -> bytes:
-    """A payload as a file; its checksum picks codec and layout, so equal payloads give equal files."""
-    pick = zlib.crc32(content) % 32
-    codec = LZW if pick < 2 else PACKBITS if pick < 8 else DEFLATE
+    """A payload as a file; its checksum picks codec (a third of the payloads each) and layout, so equal payloads
+    give equal files."""
+    layout, pick = divmod(zlib.crc32(content), 3)
+    codec = (LZW, PACKBITS, DEFLATE)[pick]
     samples = np.frombuffer(content, np.uint8).reshape(-1, width)
-    return encode(samples, codec, tile=(64, 96) if pick % 2 else None, page_rows=256, predictor=1 if codec == PACKBITS else 2)
+    return encode(samples, codec, tile=(64, 96) if layout % 2 else None, page_rows=256, predictor=1 if codec == PACKBITS else 2)
 
 
 def feature(pages: list[Page]) -> str:
@@ -296,9 +306,21 @@ def stored(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
     return id_text(docs, id_col, text_col).withColumn("text", F.coalesce("text", F.lit(""))).mapInArrow(run, "doc_id long, n_bytes long, media binary")
 
 
-def page_rows(media: DataFrame, id_col: str = "doc_id", media_col: str = "media") -> DataFrame:
-    """One row per page: key, page, width, height, channels, bits, compression, tiled, samples, error."""
-    schema = "key long, page int, width int, height int, channels int, bits int, compression string, tiled boolean, samples binary, error string"
+PAGE = "key long, page int, width int, height int, channels int, bits int, compression string, tiled boolean, samples binary, error string"
+FACTS = "n_bytes long, media_bytes long, media_sha256 string"
+TYPES = {"long": pa.int64(), "int": pa.int32(), "string": pa.string(), "boolean": pa.bool_(), "binary": pa.binary()}
+
+
+def arrow_schema(ddl: str) -> pa.Schema:
+    return pa.schema([(name, TYPES[kind]) for name, kind in map(str.split, ddl.split(", "))])
+
+
+def page_rows(media: DataFrame, id_col: str = "doc_id", media_col: str = "media", facts: bool = False) -> DataFrame:
+    """One row per page: key, page, width, height, channels, bits, compression, tiled, samples, error.
+
+    The pages of a file follow each other. With ``facts`` rows have n_bytes of the media table and the file's size and digest as well.
+    """
+    kinds = arrow_schema(PAGE + f", {FACTS}" * facts)
 
     def rows(key: int | None, content: bytes | None) -> Iterator[tuple]:
         k = 0
@@ -308,34 +330,57 @@ def page_rows(media: DataFrame, id_col: str = "doc_id", media_col: str = "media"
             for page in decode(content):
                 yield key, k, page.width, page.height, page.channels, page.bits, page.compression, page.tiled, page.samples.tobytes(), None
                 k += 1
-        except (ValueError, KeyError, IndexError, struct.error, zlib.error) as problem:
+            if not k:
+                raise ValueError("no page")
+        except (ValueError, KeyError, IndexError, TypeError, ArithmeticError, MemoryError, struct.error, zlib.error) as problem:
             yield key, None if content is None else k, None, None, None, None, None, None, None, f"{type(problem).__name__}: {problem}"
 
-    types = {"long": pa.int64(), "int": pa.int32(), "string": pa.string(), "boolean": pa.bool_(), "binary": pa.binary()}
-    kinds = pa.schema([(name, types[kind]) for name, kind in map(str.split, schema.split(", "))])
+    def batch_of(found: list[tuple]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip(zip(*found, strict=True), kinds, strict=True)], schema=kinds)
 
     def run(batches):
         for batch in slices(batches, "media"):
-            for key, content in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                found = list(rows(key, content))
-                yield pa.RecordBatch.from_arrays([pa.array(x, t.type) for x, t in zip(zip(*found, strict=True), kinds, strict=True)], schema=kinds)
-
-    return media.select(F.col(id_col).cast("long").alias("key"), F.col(media_col).alias("media")).mapInArrow(run, schema)
+            found, held = [], 0
+            for key, content, *n in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                more = (n[0], len(content or b""), hashlib.sha256(content or b"").hexdigest()) if facts else ()
+                for row in rows(key, content):
+                    found.append(row + more)
+                    held += len(row[8] or b"")
+                    if held > 8 << 20:
+                        yield batch_of(found)
+                        found, held = [], 0
+            if found:
+                yield batch_of(found)
+
+    columns = [F.col(id_col).cast("long").alias("key"), F.col(media_col).alias("media"), *([F.col("n_bytes")] if facts else [])]
+    return media.select(*columns).mapInArrow(run, PAGE + f", {FACTS}" * facts)
 
 
 def read_back(media: DataFrame) -> DataFrame:
-    """Digests of what the stored files hold: payload, its last 16 bytes, the file and its feature."""
+    """Digests of what the stored files hold, from their page rows: payload, its last 16 bytes, the file and its
+    feature. A stored file that cannot be read is an error."""
     schema = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+    kinds = arrow_schema(schema)
+
+    def summary(rows: list[dict]) -> tuple:
+        pages = [Page(r["width"], r["height"], r["channels"], r["bits"], r["compression"], r["tiled"], np.frombuffer(r["samples"], np.uint8).reshape(r["height"], r["width"], r["channels"])) for r in rows]
+        data, r = b"".join(x["samples"] for x in rows), rows[0]
+        return r["key"], r["n_bytes"], len(data), hashlib.sha256(data).hexdigest(), zlib.crc32(data[-16:]), r["media_bytes"], r["media_sha256"], feature(pages)
 
     def run(batches):
-        for batch in slices(batches, "media"):
+        held: list[dict] = []
+        for batch in slices(batches, "samples"):
             out = []
-            for doc_id, n, content in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                pages = list(decode(content))
-                data = b"".join(p.samples.tobytes() for p in pages)
-                out.append((doc_id, n, len(data), hashlib.sha256(data).hexdigest(), zlib.crc32(data[-16:]), len(content), hashlib.sha256(content).hexdigest(), feature(pages)))
-            names = [x.split()[0] for x in schema.split(", ")]
-            kinds = [pa.string() if x.endswith("string") else pa.int64() for x in schema.split(", ")]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], names)
-
-    return media.select("doc_id", "n_bytes", "media").mapInArrow(run, schema)
+            for row in batch.to_pylist():
+                if row["error"]:
+                    raise ValueError(f"document {row['key']}: {row['error']}")
+                if held and row["page"] == 0:
+                    out.append(summary(held))
+                    held = []
+                held.append(row)
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t.type) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], schema=kinds)
+        if held:
+            yield pa.RecordBatch.from_arrays([pa.array([c], t.type) for c, t in zip(summary(held), kinds, strict=True)], schema=kinds)
+
+    return page_rows(media, facts=True).mapInArrow(run, schema)

@@ -43,6 +43,46 @@ def test_pages_and_damage(spark):
     assert {r["key"] for r in got if r["error"]} == {2, 3, 4}
 
 
+def bare_file(**changed):
+    """A file of 4 x 2 grey samples, written by hand, with some of its fields replaced."""
+    fields = {256: (4, 4), 257: (4, 2), 258: (3, 8), 259: (3, 1), 273: (4, 8), 277: (3, 1), 278: (4, 2), 279: (4, 8)} | {int(k[1:]): v for k, v in changed.items()}
+    entries = b"".join(struct.pack("<HHI", tag, kind, 1) + struct.pack("<H" if kind == 3 else "<I", value).ljust(4, b"\0") for tag, (kind, value) in sorted(fields.items()))
+    return b"II*\0" + struct.pack("<I", 16) + bytes(range(8)) + struct.pack("<H", len(fields)) + entries + b"\0\0\0\0"
+
+
+def test_foreign_and_impossible_files(spark):
+    files = {
+        1: bare_file(),
+        2: bare_file(t278=(4, 0)),  # no row in a strip
+        3: bare_file(t257=(4, 2**31), t278=(4, 2**31)),
+        4: bare_file(t256=(4, 0)),
+        5: bare_file(t257=(4, 2**31)),  # strips are missing
+        7: bare_file(t259=(3, 8)),  # nor deflate
+        8: bare_file(t273=(4, 2**31)),
+        9: b"II*\0" + struct.pack("<I", 0),
+        10: bare_file(t259=(3, 32773)),
+    }
+    got = tiff.page_rows(spark.createDataFrame(list(files.items()), "doc_id long, media binary")).collect()
+    assert {r["key"] for r in got if r["error"]} == set(range(2, 11)) - {6}
+    assert [bytes(r["samples"]) for r in got if r["key"] == 1] == [bytes(range(8))]
+    none = spark.createDataFrame([], "doc_id long, media binary")
+    assert tiff.page_rows(none).count() == 0
+
+
+def test_codecs_on_known_bytes():
+    # a worked run-length example, and a code stream made by hand: clear, 7, 258 (77), 8, end
+    packed = bytes([0xFE, 0xAA, 0x02, 0x80, 0x00, 0x2A, 0xFD, 0xAA, 0x03, 0x80, 0x00, 0x2A, 0x22, 0xF7, 0xAA])
+    plain = bytes([0xAA] * 3 + [0x80, 0x00, 0x2A] + [0xAA] * 4 + [0x80, 0x00, 0x2A, 0x22] + [0xAA] * 10)
+    assert tiff.unpack_bits(packed, len(plain)) == plain and tiff.unpack_bits(tiff.pack_bits(plain), len(plain)) == plain
+    bits = "".join(f"{c:09b}" for c in (256, 7, 258, 8, 257))
+    stream = int(bits.ljust(48, "0"), 2).to_bytes(6, "big")
+    assert tiff.unlzw(stream, 4) == bytes([7, 7, 7, 8])
+    assert tiff.lzw(bytes([7, 7, 7, 8])) == stream
+    rng = np.random.default_rng(3)
+    for data in (bytes(10_000), rng.integers(0, 256, 30_000).astype(np.uint8).tobytes(), b"abcab" * 4000):
+        assert tiff.unlzw(tiff.lzw(data), len(data)) == data
+
+
 def test_media_of_texts(odd_docs, no_docs):
     rows = tiff.read_back(tiff.stored(odd_docs)).collect()
     texts = {r["doc_id"]: (r["text"] or "").encode() for r in odd_docs.collect()}
