@@ -1,12 +1,13 @@
 """SimHash near-duplicates through an index on byte positions.
 
-A fingerprint is eight positional bytes. Two fingerprints that differ in at most two bits share at
-least six of them, and at least two of its four byte pairs, so all such pairs meet in one of six lists
-keyed by two byte pairs. Within a list the shared positional bytes of a pair are tallied, pairs with
-six or more are kept, and their differing bits are counted. A list longer than a bound does not
-emit pairs: its members name all fingerprints within one bit of themselves (in the bytes that the
-list leaves open), and members that name the same one are linked to the least of them. Two fingerprints
-have a common neighbour at one bit exactly if they differ in at most two, so no link is lost.
+A fingerprint is eight positional bytes, and two fingerprints that differ in at most two bits share at least six
+of them. A posting list for a single (position, byte) would hold a 256th of all fingerprints, so a list is kept for
+each of fourteen sets of four positions (the planes of the affine space over them): any six positions hold
+three of these sets, which together cover all six. Pairs that meet in lists are tallied by the union of
+the positions they met in, those with six or more are kept, and their differing bits are counted. A list longer
+than a bound does not emit pairs: its members name all fingerprints within one bit of themselves (in the bytes that
+the list leaves open), and members that name the same one are linked to the least of them. Two fingerprints
+have a common neighbour at one bit exactly if they differ in at most two, so no link is lost whatever the bound.
 
 Cases: null and empty texts have fingerprint zero and are linked like any other; null doc_ids keep
 their fingerprint and take no part in naming a component (null only if all are); repeated rows share a
@@ -15,9 +16,6 @@ component; an empty table gives no row; other columns are ignored.
 
 from __future__ import annotations
 
-from functools import reduce
-from itertools import combinations
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -63,8 +61,14 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE, id_col: str = "doc_id"
     return arrow_map(id_text(docs, id_col, text_col), make, "doc_id long, fp long")
 
 
-def byte_at(fp: Column, i: int) -> Column:
-    return F.shiftrightunsigned(fp, 8 * i).bitwiseAND(F.lit(255))
+def planes() -> list[int]:
+    """Sets of four of the eight byte positions, as bits: the planes of the space of three bits, that is the
+    places where some of a place's bits add up to an odd or to an even number."""
+    return [sum(1 << i for i in range(8) if ((i & some).bit_count() & 1) == odd) for some in range(1, 8) for odd in (0, 1)]
+
+
+def byte_mask(positions: int) -> int:
+    return sum(0xFF << 8 * i for i in range(8) if positions >> i & 1)
 
 
 def signed(mask: int) -> Column:
@@ -78,16 +82,17 @@ def links(distinct: DataFrame, bound: int = 12, most_bits: int = 2) -> DataFrame
     """
     if most_bits != 2:
         raise ValueError("the index is laid out for two bits")
-    masks = [(0xFFFF << 16 * a) | (0xFFFF << 16 * b) for a, b in combinations(range(4), 2)]
+    sets = planes()
+    masks = [byte_mask(positions) for positions in sets]
     lists = F.array(*[F.struct(F.lit(k).alias("k"), F.col("fp").bitwiseAND(signed(m)).alias("key")) for k, m in enumerate(masks)])
     postings = distinct.select("fp", F.explode(lists).alias("l")).select("l.k", "l.key", "fp")
     sizes = postings.groupBy("k", "key").agg(F.count("*").alias("n")).where("n > 1")
     met = checkpoint(postings.join(sizes, ["k", "key"]))
     a, b = met.where(F.col("n") <= bound).alias("a"), met.where(F.col("n") <= bound).alias("b")
     pairs = a.join(b, (F.col("a.k") == F.col("b.k")) & (F.col("a.key") == F.col("b.key")) & (F.col("a.fp") < F.col("b.fp")))
-    pairs = pairs.select(F.col("a.fp").alias("u"), F.col("b.fp").alias("v"))
-    tally = reduce(lambda x, y: x + y, [(byte_at(F.col("u"), i) == byte_at(F.col("v"), i)).cast("int") for i in range(8)])
-    pairs = pairs.where(tally >= 8 - most_bits).where(F.bit_count(F.col("u").bitwiseXOR(F.col("v"))) <= most_bits)
+    positions = F.get(F.array(*map(F.lit, sets)), F.col("a.k"))
+    tally = pairs.select(F.col("a.fp").alias("u"), F.col("b.fp").alias("v"), positions.alias("positions")).groupBy("u", "v").agg(F.bit_or("positions").alias("shared"))
+    pairs = tally.where(F.bit_count("shared") >= 8 - most_bits).where(F.bit_count(F.col("u").bitwiseXOR(F.col("v"))) <= most_bits).select("u", "v")
     open_bits = F.array(*[F.array(F.lit(0).cast("long"), *[signed(1 << i) for i in range(64) if not m >> i & 1]) for m in masks])
     near = met.where(F.col("n") > bound).select("fp", F.explode(F.get(open_bits, F.col("k"))).alias("flip")).select(F.col("fp").bitwiseXOR(F.col("flip")).alias("middle"), "fp")
     stars = near.groupBy("middle").agg(F.collect_set("fp").alias("fps")).where(F.size("fps") > 1)  # 65 at most

@@ -41,6 +41,36 @@ def test_links_lose_nothing(spark, bound):
     assert {v: got.get(v, v) for v in values} == want
 
 
+def test_any_six_positions_are_covered():
+    from itertools import combinations
+
+    sets = simhash.planes()
+    assert len(set(sets)) == 14 and all(s.bit_count() == 4 for s in sets)
+    for lost in combinations(range(8), 2):
+        left = 0xFF & ~(1 << lost[0] | 1 << lost[1])
+        union = 0
+        for s in sets:
+            union |= s if s & left == s else 0
+        assert union == left
+
+
+def test_groups_against_brute_force(spark):
+    rng = random.Random(4)
+    texts = {}
+    for i in range(300):
+        words = [rng.choice("abcdefghij") * rng.randint(1, 3) for _ in range(rng.choice([0, 1, 2, 4, 40, 300]))]
+        if i and rng.random() < 0.5:  # a near copy of an earlier text
+            words = texts[rng.choice(list(texts))].split()
+            if words:
+                words[rng.randrange(len(words))] = "zz"
+        texts[i * 7 - 100] = " ".join(words)
+    prints = {d: simhash.fingerprint(t.encode()) for d, t in texts.items()}
+    of = brute_components(sorted(set(prints.values())))
+    want = {d: (f"{p:016x}", min(e for e, r in prints.items() if of[r] == of[p])) for d, p in prints.items()}
+    rows = simhash.groups(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()
+    assert {r["doc_id"]: (r["fingerprint"], r["component_id"]) for r in rows} == want
+
+
 def test_components(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(50)] + [(100, 101), (7, 7)], "u long, v long")
     got = {r["node"]: r["root"] for r in components(edges).collect()}
