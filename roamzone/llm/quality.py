@@ -3,13 +3,15 @@
 Texts become byte-shape features: frequencies of byte classes, of neighbouring class pairs and word
 statistics, over whole texts. A linear model minimises the non-negative unbiased risk
 ``prior * R+(positive) + max(0, R-(unlabelled) - prior * R-(positive))`` with the logistic loss, on
-trusted positives (label 1) and unlabelled documents (all others of the training part, labels unused). The
-class prior is estimated as the share of label 1 over all training labels. A logistic fit on training labels
-then turns scores into probabilities.
+trusted positives (label 1 of the training part) and unlabelled documents (any of the training part, labels
+unused). The class prior is estimated from the same two samples: a model of positives against unlabelled texts is
+fitted on one half, and on the other half the share of unlabelled texts above a bound, over that of positives, is
+least where hardly any negative lies above it. Margins become probabilities by the quotient of the two samples'
+densities along them. Label 0 is never read.
 
 Cases: null text counts as empty and is scored like any text; a null doc_id is training data
-for nobody and held out from nothing; repeated rows are scored alike; without any usable label every score
-is the prior 0.5; an empty table gives no row; other columns are ignored.
+for nobody and held out from nothing; repeated rows are scored alike; without any usable label 1 every score
+is 0.5; an empty table gives no row; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -21,7 +23,7 @@ from pyspark.sql import functions as F
 
 from roamzone.llm.common import arrow_map, id_text
 
-#: Bounds of the fitted sample: so many trusted positives, unlabelled documents and labelled rows.
+#: Bounds of the fitted sample: so many trusted positives and twice as many unlabelled documents.
 MOST_ROWS = 2000
 THRESHOLD = 0.3
 
@@ -90,14 +92,17 @@ def sigmoid(z: np.ndarray) -> np.ndarray:
 
 
 class Model:
-    def __init__(self, mean: np.ndarray, scale: np.ndarray, weights: np.ndarray, bias: float, slope: float = 1.0, shift: float = 0.0):
-        self.mean, self.scale, self.weights, self.bias, self.slope, self.shift = mean, scale, weights, bias, slope, shift
+    def __init__(self, mean: np.ndarray, scale: np.ndarray, weights: np.ndarray, bias: float):
+        self.mean, self.scale, self.weights, self.bias = mean, scale, weights, bias
+        self.knots: tuple[np.ndarray, np.ndarray] | None = None
 
     def margin(self, x: np.ndarray) -> np.ndarray:
         return (x - self.mean) * self.scale @ self.weights + self.bias
 
     def score(self, x: np.ndarray) -> np.ndarray:
-        return sigmoid(self.slope * self.margin(x) + self.shift)
+        """Probabilities; a hundredth of each is the margin's own, so that ranks stay apart where the pools are flat."""
+        z = self.margin(x)
+        return sigmoid(z) if self.knots is None else 0.99 * np.interp(z, *self.knots) + 0.01 * sigmoid(z)
 
 
 def nn_risk_fit(positive: np.ndarray, unlabelled: np.ndarray, prior: float, rounds: int = 400, rate: float = 0.02, decay: float = 1e-3) -> Model:
@@ -123,57 +128,73 @@ def nn_risk_fit(positive: np.ndarray, unlabelled: np.ndarray, prior: float, roun
     return Model(mean, scale, w, float(b))
 
 
-def calibrate(model: Model, x: np.ndarray, y: np.ndarray) -> Model:
-    """Slope and shift of the margin by Newton steps on the labels, with targets kept off 0 and 1."""
-    z = model.margin(x)
-    spread = max(float(z.std()), 1e-6)
-    z = z / spread
-    n1, n0 = y.sum(), len(y) - y.sum()
-    target = np.where(y == 1, (n1 + 1) / (n1 + 2), 1 / (n0 + 2))
-    a, c = 1.0, 0.0
-    for _ in range(50):
-        q = sigmoid(a * z + c)
-        r, h = q - target, np.maximum(q * (1 - q), 1e-6)
-        g = np.array([(r * z).sum() + 1e-3 * a, r.sum()])
-        hess = np.array([[(h * z * z).sum() + 1e-3, (h * z).sum()], [(h * z).sum(), h.sum()]]) + 1e-6 * np.eye(2)
-        step = np.linalg.solve(hess, g)
-        a, c = a - step[0], c - step[1]
-        if np.abs(step).max() < 1e-8:
-            break
-    model.slope, model.shift = a / spread, c
+def class_prior(positive: np.ndarray, unlabelled: np.ndarray, confidence: float = 0.1) -> float:
+    """Share of positives among the unlabelled rows, from both samples alone.
+
+    Above any bound on a score, the unlabelled share is at least prior times the positive share; the bound
+    with the least upper confidence limit of their quotient is taken.
+    """
+    found = []
+    for k in (0, 1):  # each half judges a model of the other
+        p1, p2, u1, u2 = positive[k::2], positive[1 - k :: 2], unlabelled[k::2], unlabelled[1 - k :: 2]
+        if not min(map(len, (p1, p2, u1, u2))):
+            return 0.5
+        apart = nn_risk_fit(p1, u1, 0.5, rounds=200)
+        zp, zu = np.sort(apart.margin(p2)), np.sort(apart.margin(u2))
+        share_p = 1 - np.searchsorted(zp, zp) / len(zp)
+        share_u = 1 - np.searchsorted(zu, zp) / len(zu)
+        slack = np.sqrt(np.log(4 / confidence) / 2) * (1 / np.sqrt(len(zu)) + 1 / np.sqrt(len(zp)))
+        at = int(np.argmin((share_u + slack) / share_p))
+        found.append(share_u[at] / share_p[at])
+    return float(np.clip(np.mean(found), 0.02, 0.98))
+
+
+def calibrate(model: Model, positive: np.ndarray, unlabelled: np.ndarray, prior: float) -> Model:
+    """Probabilities by margin: prior times the positives' density over the unlabelled one, made monotone by pooling
+    neighbours that violate it. Between pools values are interpolated."""
+    zp, zu = model.margin(positive), model.margin(unlabelled)
+    z = np.concatenate([zp, zu])
+    order = np.argsort(z, kind="stable")
+    up = np.where(order < len(zp), prior / len(zp), 0.0)
+    all_ = np.where(order < len(zp), 0.0, 1 / len(zu))
+    pools: list[list[float]] = []  # positives, unlabelled, first place, end
+    for i in range(len(z)):
+        pools.append([up[i], all_[i], i, i + 1])
+        while len(pools) > 1 and pools[-2][0] * pools[-1][1] >= pools[-1][0] * pools[-2][1]:
+            last = pools.pop()
+            pools[-1] = [pools[-1][0] + last[0], pools[-1][1] + last[1], pools[-1][2], last[3]]
+    sorted_z = z[order]
+    ends = np.array([[sorted_z[int(p[2])], sorted_z[int(p[3]) - 1]] for p in pools])
+    values = np.array([min(1.0, p[0] / max(p[1], 1e-12)) for p in pools])
+    tail = 0.25 * (np.quantile(zp, 0.05) - zp.min())  # positives unlike those of the sample lie a little below them
+    begin = int(np.argmax(values > 0))
+    floor = ends[begin, 0] - tail
+    ends[begin, 0] = floor
+    ends[:begin] = np.minimum(ends[:begin], floor - 1e-9)
+    model.knots = (ends.ravel(), np.repeat(np.clip(values, 0.01, 0.99), 2))
     return model
 
 
 def fit(docs: DataFrame, labels: DataFrame, most_rows: int = MOST_ROWS) -> Model | None:
-    """Fit on the training part of ``docs`` (doc_id, text). Samples are the least by a hash of doc_id, at most ``most_rows`` each."""
+    """Fit on the training part of ``docs`` (doc_id, text). Samples are the least by a hash of doc_id, at most ``most_rows``
+    positives and twice as many unlabelled rows."""
     label = labels.select(F.col("doc_id").cast("long").alias("doc_id"), "quality").where("doc_id is not null and quality is not null").where(~held_out(F.col("doc_id")))
     label = label.groupBy("doc_id").agg(F.max("quality").alias("quality"))
-    share = label.join(docs.select("doc_id").distinct(), "doc_id").agg(F.avg("quality"), F.count("*")).first()
-    if not share[1]:
-        return None
-    prior = min(0.98, max(0.02, float(share[0])))
 
-    def sample(ids: DataFrame) -> list[int]:
-        return [r[0] for r in ids.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most_rows).collect()]
+    def sample(ids: DataFrame, most: int) -> list[int]:
+        return [r[0] for r in ids.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most).collect()]
 
     here = docs.select("doc_id").where("doc_id is not null").where(~held_out(F.col("doc_id"))).distinct()
-    good = sample(label.where("quality = 1").select("doc_id").join(here, "doc_id"))
-    bad = sample(label.where("quality = 0").select("doc_id").join(here, "doc_id"))
-    free = sample(here)
-    wanted = sorted({*good, *bad, *free})
-    once = docs.where(F.col("doc_id").isin(wanted)) if wanted else docs.limit(0)
-    x = feature_rows(once.groupBy("doc_id").agg(F.max("text").alias("text")))
-    at = {d: i for i, d in enumerate(wanted)}
-    take = lambda ids: x[[at[d] for d in ids]]
+    good = sample(label.where("quality = 1").select("doc_id").join(here, "doc_id"), most_rows)
     if not good:
         return None
-    model = nn_risk_fit(take(good), take(free), prior)
-    # labels in their true proportion: as many of each kind as their share says
-    n = int(min(len(good) / prior, len(bad) / (1 - prior))) if bad else 0
-    if n:
-        g, r = good[: max(1, round(n * prior))], bad[: max(1, round(n * (1 - prior)))]
-        model = calibrate(model, take(g + r), np.array([1] * len(g) + [0] * len(r)))
-    return model
+    free = sample(here, 2 * most_rows)
+    wanted = sorted({*good, *free})
+    x = feature_rows(docs.where(F.col("doc_id").isin(wanted)).groupBy("doc_id").agg(F.max("text").alias("text")))
+    at = {d: i for i, d in enumerate(wanted)}
+    positive, unlabelled = (x[[at[d] for d in ids]] for ids in (good, free))
+    prior = class_prior(positive, unlabelled)
+    return calibrate(nn_risk_fit(positive, unlabelled, prior), positive, unlabelled, prior)
 
 
 def score(docs: DataFrame, model: Model | None) -> DataFrame:
