@@ -138,3 +138,50 @@ def test_spot_matches(spark):
     pairs, membership = spotsigs.matches(docs, 0.8)
     assert [(r["a"], r["b"]) for r in pairs.collect()] == [(1, 3)]
     assert {r["doc_id"]: r["class"] for r in membership.collect()} == {1: 1, 2: 1, 3: 3, 4: 4}
+
+
+def test_unknown_class_is_calibrated():
+    model = licenses.train()
+    held, truth = licenses.worn_copies(123, 9)
+    p = np.array([model.probabilities(t) for t in held])
+    best, right = p.max(axis=1), p.argmax(axis=1) == np.array(truth)
+    assert right.mean() > 0.93 and abs(best.mean() - right.mean()) < 0.06
+    unknown = np.array(truth) == len(licenses.CLASSES) - 1
+    assert (p[unknown].argmax(axis=1) == len(licenses.CLASSES) - 1).mean() > 0.9
+
+
+def test_source_file_headers(spark):
+    headers = {
+        "Apache-2.0": "# Licensed under the Apache License, Version 2.0 (the \"License\");\n# you may not use this file except in compliance with the License.\n# You may obtain a copy of the License at\n#\n#     http://www.apache.org/licenses/LICENSE-2.0\n#\n# Unless required by applicable law or agreed to in writing, software\n# distributed under the License is distributed on an \"AS IS\" BASIS,\n# WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied.",
+        "MIT": "/* Permission is hereby granted, free of charge, to any person obtaining a copy\n * of this software and associated documentation files (the \"Software\"), to deal\n * in the Software without restriction, including without limitation the rights\n * to use, copy, modify, merge, publish, distribute, sublicense, and/or sell\n * copies of the Software, and to permit persons to whom the Software is\n * furnished to do so, subject to the following conditions: */",
+        "BSD": " * Redistribution and use in source and binary forms, with or without\n * modification, are permitted provided that the following conditions\n * are met:\n * 1. Redistributions of source code must retain the above copyright\n *    notice, this list of conditions and the following disclaimer.",
+        "LGPL": "// This library is free software; you can redistribute it and/or\n// modify it under the terms of the GNU Lesser General Public\n// License as published by the Free Software Foundation; either\n// version 2.1 of the License, or (at your option) any later version.",
+        "AGPL": "This program is free software: you can redistribute it and/or modify\nit under the terms of the GNU Affero General Public License as\npublished by the Free Software Foundation, either version 3",
+        "GPL": "    This program is distributed in the hope that it will be useful,\n    but WITHOUT ANY WARRANTY; without even the implied warranty of\n    MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.  See the\n    GNU General Public License for more details.",
+        "ISC": "Permission to use, copy, modify, and distribute this software for any\npurpose with or without fee is hereby granted, provided that the above\ncopyright notice and this permission notice appear in all copies.",
+        "EPL": "This program and the accompanying materials are made\navailable under the terms of the Eclipse Public License 2.0",
+    }
+    docs = spark.createDataFrame([(i, f"some code\n\n{t}\n\nmore code") for i, t in enumerate(headers.values())], "doc_id long, text string")
+    got = {r["doc_id"]: r["families"] for r in licenses.scan(docs).collect()}
+    assert [got[i] for i in range(len(headers))] == [[f] for f in headers]
+
+
+def test_whole_templates_are_always_found(spark):
+    rng = np.random.default_rng(5)
+    prose = [w for t in licenses.ORDINARY for w in licenses.words(t)] + [f"word{i}" for i in range(400)]
+    cases = [(f, t) for f, ts in licenses.TEMPLATES.items() for t in ts]
+    around = [(" ".join(rng.choice(prose, rng.integers(0, 90))), " ".join(rng.choice(prose, rng.integers(0, 90)))) for _ in cases]
+    docs = spark.createDataFrame([(i, f"{a}\n{t}\n{b}") for i, ((_, t), (a, b)) in enumerate(zip(cases, around, strict=True))], "doc_id long, text string")
+    got = {r["doc_id"]: r["families"] for r in licenses.scan(docs).collect()}
+    missed = [t for i, (f, t) in enumerate(cases) if f not in got[i]]
+    assert not missed
+
+
+def test_prior_of_a_known_mixture():
+    rng = np.random.default_rng(2)
+    for share in (0.2, 0.6, 0.9):
+        positive = rng.normal(1.5, 1, (800, 5)).astype(np.float32)
+        n = int(1600 * share)
+        unlabelled = np.concatenate([rng.normal(1.5, 1, (n, 5)), rng.normal(-1.5, 1, (1600 - n, 5))]).astype(np.float32)
+        unlabelled = unlabelled[rng.permutation(1600)]
+        assert abs(quality.class_prior(positive, unlabelled) - share) < 0.06
