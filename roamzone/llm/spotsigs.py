@@ -2,8 +2,8 @@
 
 A signature starts at a common word (anchor) and chains the next content words after it. A document's
 fingerprint is its set of signatures; likeness is the Jaccard index of two sets. For matching, equal
-sets are one class, classes are kept apart by set length, and candidates share one of the
-signatures that a pair of the wanted likeness cannot all miss.
+sets are one class, classes are dealt into partitions by set length (a pair of the wanted likeness lies in one
+or in two neighbouring ones), and candidates share one of the signatures that such a pair cannot all miss.
 
 Cases: null text counts as empty and has an empty set; two empty sets have likeness 1, an empty and a
 non-empty one 0; beside its chains each text has all pairs of neighbouring words, so that an anchor more
@@ -13,6 +13,8 @@ row the next document is the row itself; an empty table gives no row; other colu
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -26,12 +28,10 @@ ANCHORS = tuple(
     "el los las una del y es por con para su al lo como más".split()
 )
 CHAIN = 2
-#: Where a bound is given: texts with fewer anchors have word pairs alone, the others chains alone.
-FEW = 3
 
 
-def with_signatures(df: DataFrame, text: str, out: str, few: int | None = None) -> DataFrame:
-    """Adds the sorted distinct 32-bit signatures of a text column: chains and word pairs, or by ``few`` one of them."""
+def with_signatures(df: DataFrame, text: str, out: str) -> DataFrame:
+    """Adds the sorted distinct 32-bit signatures of a text column: its chains and its word pairs."""
     words, anchors, content = f"_{out}_words", f"_{out}_anchors", f"_{out}_content"
     common = lambda w: w.isin(*ANCHORS)
     df = df.withColumn(words, F.filter(F.split(F.lower(F.coalesce(F.col(text), F.lit(""))), r"[^\p{L}\p{N}]+"), lambda w: w != ""))
@@ -42,8 +42,7 @@ def with_signatures(df: DataFrame, text: str, out: str, few: int | None = None)
     chains = F.transform(anchors, lambda a, j: hashed(F.get(F.col(words), a), *[F.get(F.col(content), a - j + k) for k in range(CHAIN)]))
     pairs = F.transform(words, lambda w, i: hashed(w, F.get(F.col(words), i + 1)))
     bare = F.when(F.length(text) > 0, F.array(hashed(F.col(text)))).otherwise(F.array().cast("array<bigint>"))
-    own = F.concat(chains, pairs) if few is None else F.when(F.size(anchors) >= few, chains).otherwise(pairs)
-    found = F.when(F.size(words) > 0, own).otherwise(bare)
+    found = F.when(F.size(words) > 0, F.concat(chains, pairs)).otherwise(bare)
     return df.withColumn(out, F.array_sort(F.array_distinct(found))).drop(words, anchors, content)
 
 
@@ -58,7 +57,7 @@ def likeness(a: str, b: str) -> Column:
     return F.when((F.size(a) == 0) & (F.size(b) == 0), 1.0).when(F.least(F.size(a), F.size(b)) == 0, 0.0).otherwise(both / either)
 
 
-def with_next(docs: DataFrame, rows_in_bucket: int = 500, most_buckets: int = 1024) -> DataFrame:
+def with_next(docs: DataFrame, rows_in_bucket: int = 500, most_buckets: int = 9216) -> DataFrame:
     """doc_id, text and next_text, the text of the following doc_id (after the last: the first).
 
     Documents are dealt into doc_id ranges by approximate quantiles; the first document of a range is
@@ -67,7 +66,7 @@ def with_next(docs: DataFrame, rows_in_bucket: int = 500, most_buckets: int = 10
     """
     n = docs.count()
     side = max(1, min(int(most_buckets**0.5), int((n / rows_in_bucket) ** 0.5)))
-    cuts = docs.select(F.percentile_approx("doc_id", [i / side**2 for i in range(1, side**2)] or [0.5], 10_000)).first()[0] if n else None
+    cuts = docs.select(F.percentile_approx("doc_id", [i / side**2 for i in range(1, side**2)] or [0.5], 50_000)).first()[0] if n else None
     cuts = cuts or []
     if side > 1 and cuts:
         inner = [cuts[i * side : i * side + side - 1] for i in range(side)]
@@ -92,18 +91,18 @@ def with_next(docs: DataFrame, rows_in_bucket: int = 500, most_buckets: int = 10
     return rows, window
 
 
-def neighbours(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", few: int | None = FEW) -> DataFrame:
+def neighbours(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Fingerprints of each text and of its edited form, and likeness to the edited and the next text."""
     docs = id_text(docs, id_col, text_col).withColumn("text", F.coalesce("text", F.lit("")))
     rows, window = with_next(docs)
     rows = rows.withColumn("next_text", F.coalesce(F.lead("text").over(window), F.col("text")))
-    rows = with_signatures(rows, "text", "signatures", few)
+    rows = with_signatures(rows, "text", "signatures")
     rows = rows.withColumn("next_signatures", F.coalesce(F.lead("signatures").over(window), F.col("signatures")))
     rows = rows.where("extra = 0")
     n = F.length("text")
     quarter = F.floor(n / 4).cast("int")
     edited = F.concat(F.substring(F.col("text"), F.lit(1), n - quarter), F.substring(F.col("next_text"), F.lit(1), quarter))
-    rows = with_signatures(rows.withColumn("edited", edited), "edited", "edited_signatures", few)
+    rows = with_signatures(rows.withColumn("edited", edited), "edited", "edited_signatures")
     return rows.select(
         "doc_id",
         n.cast("long").alias("n_chars"),
@@ -119,20 +118,23 @@ def matches(docs: DataFrame, threshold: float = 0.8, id_col: str = "doc_id", tex
     """Pairs (a, b, likeness) of differing fingerprint classes and membership (doc_id, class).
 
     A class is named by its least doc_id. A set of n signatures, rarest first, must share one of its
-    first n - ceil(threshold n) + 1 with any set that is like enough; the length of the partner is
-    bounded on both sides.
+    first n - ceil(threshold n) + 1 with any set that is like enough, and its partner's length is at most
+    n / threshold: lengths are dealt into bands of that ratio, and a set is held against its own band and the next
+    ones (the second next only for rounding). Texts without signatures are one class, like nothing else.
     """
-    sets = with_signatures(id_text(docs, id_col, text_col), "text", "signatures").select("doc_id", "signatures").where(F.size("signatures") > 0)
+    sets = with_signatures(id_text(docs, id_col, text_col), "text", "signatures").select("doc_id", "signatures")
     classes = sets.groupBy("signatures").agg(F.min("doc_id").alias("class"), F.count("*").alias("members"))
     membership = sets.join(classes, "signatures").select("doc_id", "class")
     one = classes.select("class", F.size("signatures").alias("n"), F.explode("signatures").alias("s"))
     frequency = one.groupBy("s").agg(F.count("*").alias("df"))
     ranked = one.join(frequency, "s").groupBy("class", "n").agg(F.sort_array(F.collect_list(F.struct("df", "s"))).alias("by_rarity"))
     prefix = F.slice("by_rarity", F.lit(1), F.col("n") - F.ceil(F.col("n") * threshold).cast("int") + 1)
-    index = ranked.select("class", "n", F.explode(F.transform(prefix, lambda x: x["s"])).alias("s"))
-    a, b = index.alias("a"), index.alias("b")
-    close = (F.col("a.s") == F.col("b.s")) & (F.col("a.class") < F.col("b.class")) & (F.col("b.n") >= F.col("a.n") * threshold) & (F.col("a.n") >= F.col("b.n") * threshold)
-    pairs = a.join(b, close).select(F.col("a.class").alias("a"), F.col("b.class").alias("b")).distinct()
+    band = F.floor(F.log(F.col("n").cast("double")) / F.lit(-math.log(threshold))).cast("int") if threshold < 1 else F.col("n")
+    index = ranked.select("class", "n", band.alias("band"), F.explode(F.transform(prefix, lambda x: x["s"])).alias("s"))
+    a, b = index.withColumn("band", F.explode(F.array(*[F.col("band") + i for i in range(3)]))).alias("a"), index.alias("b")
+    ordered = (F.col("a.n") < F.col("b.n")) | ((F.col("a.n") == F.col("b.n")) & (F.col("a.class") < F.col("b.class")))
+    close = (F.col("a.s") == F.col("b.s")) & (F.col("a.band") == F.col("b.band")) & ordered & (F.col("a.n") >= F.col("b.n") * threshold)
+    pairs = a.join(b, close).select(F.least("a.class", "b.class").alias("a"), F.greatest("a.class", "b.class").alias("b")).distinct()
     own = classes.select("class", "signatures")
     pairs = pairs.join(own.toDF("a", "sa"), "a").join(own.toDF("b", "sb"), "b").withColumn("likeness", likeness("sa", "sb"))
     return pairs.where(F.col("likeness") >= threshold).select("a", "b", "likeness"), membership

@@ -84,10 +84,8 @@ def reference_signatures(text):
         return seed & 0xFFFFFFFF
 
     at = lambda xs, i: xs[i] if i < len(xs) else None
-    if len(anchors) >= spotsigs.FEW:
-        return {h(words[a], at(content, a - j), at(content, a - j + 1)) for j, a in enumerate(anchors)}
     if words:
-        return {h(w, at(words, i + 1)) for i, w in enumerate(words)}
+        return {h(words[a], at(content, a - j), at(content, a - j + 1)) for j, a in enumerate(anchors)} | {h(w, at(words, i + 1)) for i, w in enumerate(words)}
     return {h(text)} if text else set()
 
 
@@ -185,3 +183,21 @@ def test_prior_of_a_known_mixture():
         unlabelled = np.concatenate([rng.normal(1.5, 1, (n, 5)), rng.normal(-1.5, 1, (1600 - n, 5))]).astype(np.float32)
         unlabelled = unlabelled[rng.permutation(1600)]
         assert abs(quality.class_prior(positive, unlabelled) - share) < 0.06
+
+
+def test_spot_matches_against_brute_force(spark):
+    rng = np.random.default_rng(8)
+    texts = {1: "", 2: None, 3: "...", 4: "..."}
+    for i in range(10, 90):
+        words = [str(w) for w in rng.choice(["the", "of", "and", *(f"c{k}" for k in range(60))], rng.integers(1, 60))]
+        if i > 30 and rng.random() < 0.6:
+            words = (texts[int(rng.integers(10, i))] or "").split()
+            words[int(rng.integers(0, len(words)))] = "changed"
+        texts[i] = " ".join(words)
+    pairs, membership = spotsigs.matches(spark.createDataFrame(list(texts.items()), "doc_id long, text string"), 0.7)
+    sets = {d: reference_signatures(t or "") for d, t in texts.items()}
+    classes = {d: min(e for e in sets if sets[e] == sets[d]) for d in sets}
+    assert {r["doc_id"]: r["class"] for r in membership.collect()} == classes
+    heads = sorted(set(classes.values()))
+    want = {(a, b) for a in heads for b in heads if a < b and sets[a] and sets[b] and len(sets[a] & sets[b]) / len(sets[a] | sets[b]) >= 0.7}
+    assert {(r["a"], r["b"]) for r in pairs.collect()} == want and want
