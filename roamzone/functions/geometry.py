@@ -126,6 +126,15 @@ def contains(pieces: list[np.ndarray], p: np.ndarray) -> bool:
     return bool(pieces) and min_dist(pieces, p) == 0.0
 
 
+def contains_many(pieces: list[np.ndarray], points: np.ndarray) -> np.ndarray:
+    """``contains`` for many points at once."""
+    out = np.zeros(len(points), bool)
+    for piece in pieces:
+        e = np.roll(piece, -1, axis=0) - piece
+        out |= (e[:, 0] * (points[:, 1, None] - piece[:, 1]) - e[:, 1] * (points[:, 0, None] - piece[:, 0]) >= 0).all(axis=1)
+    return out
+
+
 def edge_count(pieces: list[np.ndarray], digits: int = 6) -> int:
     """Edges of the union of disjoint pieces: borders shared by two pieces don't count, and neighbouring
     stretches of one line count once."""

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from roamzone.plans.shared import checkpointed
 from roamzone.sources.tables import UNIVERSE
 
 
@@ -23,15 +24,6 @@ def vertex_of(objs: DataFrame, side: int) -> DataFrame:
     return objs.withColumn("vertex", at("y") * side + at("x"))
 
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    import tempfile
-
-    context = df.sparkSession.sparkContext
-    if context._jsc.sc().getCheckpointDir().isEmpty():
-        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="roamzone-"))
-    return df.checkpoint()
-
-
 def distances(edges: DataFrame, sources: DataFrame, most_length: float = float("inf"), most_rounds: int = 10_000) -> DataFrame:
     """(qid, vertex, dist) of all vertices within reach of each source (qid, vertex).
 

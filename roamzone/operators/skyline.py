@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 
 from roamzone.functions.dominance import complete, static_weak_d
 from roamzone.functions.metrics import EUCLID, Metric, place
+from roamzone.plans.shared import gathered, spread
 
 
 def with_distance(objs: DataFrame, queries: DataFrame, metric: Metric = EUCLID) -> DataFrame:
@@ -98,35 +99,62 @@ def statics_of(column: pa.Array | pa.ChunkedArray) -> np.ndarray:
 MEMBER = "qid long, oid long, x double, y double, a array<double>"
 
 
-def two_phase(objs: DataFrame, queries: DataFrame, metric: Metric = EUCLID, where: Column | None = None) -> DataFrame:
+#: Query positions of one batch that may be shipped with the tasks.
+MOST_QUERIES = 200_000
+
+
+def positions_of(queries: DataFrame) -> list[tuple[int, np.ndarray]]:
+    """(qid, place) of a batch of queries, whose number is checked."""
+    return [(r["qid"], np.array([r["x"], r["y"]])) for r in gathered(queries.select("qid", "x", "y"), MOST_QUERIES, "queries in a batch")]
+
+
+def best_rows(statics: np.ndarray, d2: np.ndarray, strong_a: np.ndarray, strong_d: np.ndarray) -> np.ndarray:
+    """Rows that none of a few strong ones dominates."""
+    weak = (strong_d[None] <= d2[:, None]) & ((strong_d[None] < d2[:, None]) | (strong_a[None] != statics[:, None]).any(2))
+    for i in range(statics.shape[1]):
+        weak &= strong_a[None, :, i] <= statics[:, None, i]
+    return np.flatnonzero(~weak.any(axis=1))
+
+
+def two_phase(objs: DataFrame, queries: DataFrame, metric: Metric = EUCLID, where: Column | None = None, strong: int = 24) -> DataFrame:
     """Skylines of partitions, then of what they leave. skyline(A + B) = skyline(skyline(A) + skyline(B)).
 
-    The first phase reads each object once for all queries; only local members are shuffled.
+    The first phase reads each object once for all queries and keeps a running skyline for each, so a task sends
+    its members only; where there are many tasks, their members are merged in two steps.
     """
-    if where is not None:
-        objs = objs.where(where)
-    at = [(r["qid"], np.array([r["x"], r["y"]])) for r in queries.collect()]  # a batch of query positions
+    objs = spread(objs if where is None else objs.where(where))
+    at = objs.sparkSession.sparkContext.broadcast(positions_of(queries))
+    distance = (lambda xy, q: ((xy - q) ** 2).sum(axis=1)) if metric is EUCLID else metric.array
 
     def local(batches):
+        held: dict[int, tuple] = {}
         for batch in batches:
             if not batch.num_rows:
                 continue
-            xy = np.column_stack([batch.column("x").to_numpy(), batch.column("y").to_numpy()])
-            a = statics_of(batch.column("a"))
-            for qid, q in at:
-                keep = members(a, ((xy - q) ** 2).sum(axis=1) if metric is EUCLID else metric.array(xy, q))
-                part = batch.take(pa.array(keep)).select(["oid", "x", "y", "a"])
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(keep), qid)), *part.columns], ["qid", "oid", "x", "y", "a"])
-
-    places = dict(at)
-
-    def merge(table: pa.Table) -> pa.Table:
-        q = places[table.column("qid")[0].as_py()]
+            oid, xy, a = batch.column("oid").to_numpy(), np.column_stack([batch.column("x").to_numpy(), batch.column("y").to_numpy()]), statics_of(batch.column("a"))
+            for qid, q in at.value:
+                d2 = distance(xy, q)
+                if qid in held:
+                    o, p, b, d = held[qid]
+                    new = best_rows(a, d2, b[:strong], d[:strong])
+                    rows = np.concatenate([o, oid[new]]), np.concatenate([p, xy[new]]), np.concatenate([b, a[new]]), np.concatenate([d, d2[new]])
+                else:
+                    rows = oid, xy, a, d2
+                keep = members(rows[2], rows[3])  # by the sum of their criteria, so strong ones come first
+                held[qid] = tuple(x[keep] for x in rows)
+        for qid, (oid, xy, a, _) in held.items():
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(oid), qid)), pa.array(oid), pa.array(xy[:, 0]), pa.array(xy[:, 1]), pa.array(list(a), pa.list_(pa.float64()))], ["qid", "oid", "x", "y", "a"])
+
+    def merge(key: tuple, table: pa.Table) -> pa.Table:
+        q = dict(at.value)[key[0].as_py()]
         xy = np.column_stack([table.column("x").to_numpy(), table.column("y").to_numpy()])
-        keep = members(statics_of(table.column("a")), ((xy - q) ** 2).sum(axis=1) if metric is EUCLID else metric.array(xy, q))
-        return table.take(pa.array(keep))
+        return table.take(pa.array(members(statics_of(table.column("a")), distance(xy, q))))
 
-    return objs.select("oid", "x", "y", "a").mapInArrow(local, MEMBER).groupBy("qid").applyInArrow(merge, MEMBER)
+    out = objs.select("oid", "x", "y", "a").mapInArrow(local, MEMBER)
+    tasks = objs.rdd.getNumPartitions()
+    if tasks > 256:
+        out = out.groupBy("qid", F.pmod(F.spark_partition_id(), F.lit(int(tasks**0.5))).alias("part")).applyInArrow(merge, MEMBER)
+    return out.groupBy("qid").applyInArrow(merge, MEMBER)
 
 
 def expected_size(n: int, d: int) -> float:

@@ -9,13 +9,14 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from roamzone.functions import geometry as g
 from roamzone.functions.dominance import static_weak_d
 from roamzone.functions.metrics import EUCLID, Metric, place
 from roamzone.operators import skyline
+from roamzone.plans.shared import gathered, spread
 
 #: Members of all queries of a batch that may be gathered and broadcast.
 MOST_MEMBERS = 500_000
@@ -104,28 +105,45 @@ def assemble(zone: list[np.ndarray], cuts: list[list[tuple[float, float, float]]
 ZONE = "qid long, members array<long>, pieces array<array<struct<x: double, y: double>>>, edges int, area double, survivors array<long>, lemma7 long, examined long"
 
 
+STATE = "qid long, ids array<long>, mx array<double>, my array<double>, ma array<array<double>>, far array<double>, pieces array<array<array<double>>>"
+
+
 def two_pass(objs: DataFrame, queries: DataFrame, prune_bounds: bool = True, prune_clip: bool = True, only_component: bool = False) -> DataFrame:
-    """SKY_ZONE rows. Pass 1 finds members and the zone they leave; pass 2 drops objects whose cell cannot meet
-    it (a rival is nearer to all of the zone than the object is to any of it; then by clipping) and
-    subtracts the cells that are left."""
-    from roamzone.plans.shared import gathered
+    """SKY_ZONE rows in two reads of the objects.
 
+    Pass 1 finds members, and one task a query intersects their cells. Pass 2 drops objects whose cell cannot meet
+    the zone that is left (a rival is nearer to all of the zone than the object is to any of it; then by clipping);
+    only survivors travel, and their cells are subtracted by one task a query.
+    """
     spark = objs.sparkSession
-    found = gathered(skyline.two_phase(objs, queries), MOST_MEMBERS, "skyline members")
-    at = {r["qid"]: np.array([r["x"], r["y"]]) for r in queries.collect()}
-    by_query: dict[int, dict] = {}
-    for qid in at:
-        rows = [r for r in found if r["qid"] == qid]
-        sxy = np.array([[r["x"], r["y"]] for r in rows]).reshape(-1, 2)
-        sa = np.array([r["a"] for r in rows]) if rows else np.zeros((0, 1))
-        zone = member_zone(sxy, sa) if rows else [g.BOX]
-        by_query[qid] = {"ids": [r["oid"] for r in rows], "xy": sxy, "a": sa, "zone": zone}
-    d = max((len(x["a"][0]) for x in by_query.values() if len(x["a"])), default=1)
+    objs = spread(objs)
+    seen = Observation()
+    found = skyline.two_phase(objs.observe(seen, F.count("*").alias("rows")), queries)
+
+    def start(key: tuple, rows: pa.Table) -> pa.Table:
+        order = np.argsort(rows.column("oid").to_numpy(), kind="stable")
+        sxy = np.column_stack([rows.column("x").to_numpy(), rows.column("y").to_numpy()])[order]
+        sa = skyline.statics_of(rows.column("a"))[order]
+        zone = member_zone(sxy, sa)
+        far = [g.max_dist(zone, p) for p in sxy]
+        row = {"qid": key[0].as_py(), "ids": rows.column("oid").to_numpy()[order].tolist(), "mx": sxy[:, 0].tolist(), "my": sxy[:, 1].tolist(), "ma": sa.tolist(), "far": far, "pieces": [p.tolist() for p in zone]}
+        return pa.Table.from_pylist([row], schema=pa.schema([("qid", pa.int64()), ("ids", pa.list_(pa.int64())), *[(c, pa.list_(pa.float64())) for c in ("mx", "my")], ("ma", pa.list_(pa.list_(pa.float64()))), ("far", pa.list_(pa.float64())), ("pieces", pa.list_(pa.list_(pa.list_(pa.float64()))))]))
+
+    rows = gathered(found.groupBy("qid").applyInArrow(start, STATE), skyline.MOST_QUERIES, "queries in a batch")
+    n_members, examined = sum(len(r["ids"]) for r in rows), seen.get["rows"] if rows else 0
+    if n_members > MOST_MEMBERS:
+        raise ValueError(f"more than {MOST_MEMBERS} skyline members: ask for fewer queries at once")
+    at = dict(skyline.positions_of(queries))
+    d = len(rows[0]["ma"][0]) if rows else 1
+    state = {r["qid"]: {"ids": r["ids"], "xy": np.column_stack([r["mx"], r["my"]]), "a": np.array(r["ma"]), "zone": [np.array(p) for p in r["pieces"]], "far": r["far"]} for r in rows}
+    for qid in at:  # no object at all: the whole space
+        state.setdefault(qid, {"ids": [], "xy": np.zeros((0, 2)), "a": np.zeros((0, d)), "zone": [g.BOX], "far": []})
     bounds = []
-    for qid, x in by_query.items():
-        corners = np.concatenate(x["zone"]) if x["zone"] else np.array([at[qid]])
-        far = [g.max_dist(x["zone"], p) if x["zone"] else float(np.hypot(*(at[qid] - p))) for p in x["xy"]]
+    for qid, x in state.items():
+        corners = np.concatenate(x["zone"]) if x["zone"] else at[qid][None]
+        far = x["far"] if x["zone"] else np.hypot(*(x["xy"] - at[qid]).T).tolist()
         bounds.append((qid, *map(float, corners.min(axis=0)), *map(float, corners.max(axis=0)), [(a.tolist(), f) for a, f in zip(x["a"], far, strict=True)], x["ids"]))
+    shipped = spark.sparkContext.broadcast(state)  # members, at most MOST_MEMBERS of them
     table = spark.createDataFrame(bounds, "qid long, x0 double, y0 double, x1 double, y1 double, rivals array<struct<a: array<double>, far: double>>, ids array<long>")
     beside = objs.select("oid", "x", "y", "a").crossJoin(F.broadcast(table)).where(~F.array_contains("ids", F.col("oid")))  # one row a query
     away = EUCLID.box_min_column([F.col("x0"), F.col("y0")], [F.col("x1"), F.col("y1")], [F.col("x"), F.col("y")])
@@ -133,33 +151,38 @@ def two_pass(objs: DataFrame, queries: DataFrame, prune_bounds: bool = True, pru
         beside = beside.where(~F.exists("rivals", lambda r: static_weak_d(r["a"], F.col("a"), d) & (r["far"] < away)))
 
     def clip(batches):
+        passed: dict[int, int] = {}
         for batch in batches:
             qids, xy, a = batch.column("qid").to_pylist(), np.column_stack([batch.column("x").to_numpy(), batch.column("y").to_numpy()]), skyline.statics_of(batch.column("a"))
             keep = []
             for i, qid in enumerate(qids):
-                x = by_query[qid]
+                passed[qid] = passed.get(qid, 0) + 1
+                x = shipped.value[qid]
                 planes = planes_of(xy[i], a[i], x["xy"], x["a"])
                 if planes is not None and (not prune_clip or g.intersect(x["zone"], planes)):
                     keep.append(i)
-            yield batch.take(pa.array(keep, pa.int64())).select(["qid", "oid", "x", "y", "a"])
+            if keep:
+                part = batch.take(pa.array(keep, pa.int64())).select(["qid", "oid", "x", "y", "a"])
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.nulls(len(keep), pa.int64())], ["qid", "oid", "x", "y", "a", "passed"])
+        if passed:  # how many the bound left, one row a query
+            none = pa.nulls(len(passed), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(list(passed), pa.int64()), none, none.cast(pa.float64()), none.cast(pa.float64()), pa.nulls(len(passed), pa.list_(pa.float64())), pa.array(list(passed.values()), pa.int64())], ["qid", "oid", "x", "y", "a", "passed"])
 
-    seen = beside.groupBy("qid").agg(F.count("*").alias("lemma7"))
-    survivors = beside.select("qid", "oid", "x", "y", "a").mapInArrow(clip, skyline.MEMBER)
-    parts = survivors.groupBy("qid").agg(F.collect_list(F.struct("oid", "x", "y", "a")).alias("left"))
-    n = objs.count()
-    parts = table.select("qid").join(parts, "qid", "left").join(seen, "qid", "left")
+    survivors = beside.select("qid", "oid", "x", "y", "a").mapInArrow(clip, skyline.MEMBER + ", passed long")
+    parts = survivors.groupBy("qid").agg(F.collect_list(F.when(F.col("oid").isNotNull(), F.struct("oid", "x", "y", "a"))).alias("left"), F.sum("passed").alias("lemma7"))
+    parts = table.select("qid").join(parts, "qid", "left")
 
     def finish(batches):
         for batch in batches:
             rows = []
             for qid, left, lemma7 in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                x = by_query[qid]
+                x = shipped.value[qid]
                 left = sorted(left or [], key=lambda r: r["oid"])
                 cuts = [planes_of(np.array([r["x"], r["y"]]), np.array(r["a"]), x["xy"], x["a"]) for r in left]
                 zone = assemble(x["zone"], [c for c in cuts if c is not None])
                 if only_component:
                     zone = g.component(zone, at[qid])
-                rows.append({"qid": qid, "members": sorted(x["ids"]), "pieces": [[{"x": px, "y": py} for px, py in p.tolist()] for p in zone], "edges": g.edge_count(zone), "area": sum(map(g.area, zone)), "survivors": [r["oid"] for r in left], "lemma7": lemma7 or 0, "examined": n})
+                rows.append({"qid": qid, "members": sorted(x["ids"]), "pieces": [[{"x": px, "y": py} for px, py in p.tolist()] for p in zone], "edges": g.edge_count(zone), "area": sum(map(g.area, zone)), "survivors": [r["oid"] for r in left], "lemma7": lemma7 or 0, "examined": examined})
             yield pa.RecordBatch.from_pylist(rows, schema=pa.schema([("qid", pa.int64()), ("members", pa.list_(pa.int64())), ("pieces", pa.list_(pa.list_(pa.struct([("x", pa.float64()), ("y", pa.float64())])))), ("edges", pa.int32()), ("area", pa.float64()), ("survivors", pa.list_(pa.int64())), ("lemma7", pa.int64()), ("examined", pa.int64())]))
 
     return parts.select("qid", "left", "lemma7").mapInArrow(finish, ZONE)
@@ -174,11 +197,11 @@ def exhaustive(objs: DataFrame, queries: DataFrame) -> DataFrame:
     return own.crossJoin(F.broadcast(queries.select("qid", "x", "y"))).withColumn("member", inside_corners(F.col("corners"), F.col("x"), F.col("y")))
 
 
-def inside_corners(corners, x, y):
+def inside_corners(corners, x, y, slack: float = 1e-6):
     """Is (x, y) in a convex polygon given by counter-clockwise corners? No Python involved."""
     n = F.size(corners)
     edges = F.transform(F.sequence(F.lit(0), F.greatest(n - 1, F.lit(0))), lambda i: F.struct(F.get(corners, i).alias("p"), F.get(corners, (i + 1) % F.greatest(n, F.lit(1))).alias("r")))
-    turn = lambda e: (e["r"]["x"] - e["p"]["x"]) * (y - e["p"]["y"]) - (e["r"]["y"] - e["p"]["y"]) * (x - e["p"]["x"]) >= F.lit(-1e-6)
+    turn = lambda e: (e["r"]["x"] - e["p"]["x"]) * (y - e["p"]["y"]) - (e["r"]["y"] - e["p"]["y"]) * (x - e["p"]["x"]) >= F.lit(-slack)
     return (n > 2) & F.forall(edges, turn)
 
 

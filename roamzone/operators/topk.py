@@ -36,12 +36,18 @@ def search_one(objs: DataFrame, x: float, y: float, score: Score, k: int) -> Dat
     return scored(objs, query, score).orderBy("score", "oid").limit(k)
 
 
+#: Positions that may be broadcast (three numbers each).
+MOST_POSITIONS = 5_000_000
+
+
 def every_tick(objs: DataFrame, positions: DataFrame, score: Score, k: int) -> DataFrame:
-    """The recompute baseline: top-k at each (qid, tick)."""
+    """The recompute baseline: top-k at each (qid, tick). Positions go to the objects where their number allows;
+    more of them meet the objects block by block."""
+    few = positions.limit(MOST_POSITIONS + 1).count() <= MOST_POSITIONS
     keyed = positions.select(F.struct("qid", "tick").alias("qid"), "x", "y")
     o, q = objs.alias("o"), keyed.alias("q")
     dist = EUCLID.column(place("o"), place("q"))
-    rows = q.join(F.broadcast(o)).select("q.qid", "o.oid", "o.a", dist.alias("dist")).withColumn("score", score.column(lambda i: F.get(F.col("a"), F.lit(i)), F.col("dist")))
+    rows = o.crossJoin(F.broadcast(q) if few else q).select("q.qid", "o.oid", "o.a", dist.alias("dist")).withColumn("score", score.column(lambda i: F.get(F.col("a"), F.lit(i)), F.col("dist")))
     rank = F.row_number().over(Window.partitionBy("qid.qid", "qid.tick").orderBy("score", "oid"))
     return rows.withColumn("rank", rank).where(F.col("rank") <= k).select("qid.qid", "qid.tick", F.col("rank"), "oid", "score")
 

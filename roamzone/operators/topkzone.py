@@ -17,7 +17,8 @@ from roamzone.functions.circles import Options
 from roamzone.functions.metrics import EUCLID, Metric
 from roamzone.functions.scores import DistanceOnly, Score, WeightedDistance, WeightedProduct, WeightedSum
 from roamzone.operators import skyline, topk
-from roamzone.plans.shared import gathered
+from roamzone.plans.shared import checkpointed, gathered, spread
+from roamzone.sources.tables import UNIVERSE
 
 INF = float("inf")
 
@@ -84,79 +85,126 @@ def smallest(rows: DataFrame, result: DataFrame, m: int, scale: Column | None =
     return out.select("qid", radius.alias("radius"), "result", F.array_sort(F.concat("result", "spare")).alias("carry"))
 
 
-def relaxed(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: int = 1, options: Options = Options(), how: str = "recursive", runners: int = 8) -> DataFrame:
-    """TOPK_ZONE rows by circles of any monotone score, in two passes.
+CARRIED = "array<struct<oid: long, x: double, y: double, a: array<double>>>"
+CIRCLES = f"qid long, r0 double, worst double, known array<long>, top {CARRIED}, held array<struct<r: double, at: int>>"
 
-    Pass 1 takes the k + m + runners best; true circles of the runners bound the final radius from above.
-    Pass 2 keeps only other objects whose best score over that circle beats the worst result's (one filter in
-    expressions); the few left get their circles.
-    """
-    spark, scale = objs.sparkSession, score.scale
-    top = topk.search(objs, queries, score, k + m + runners).select("qid", "rank", "oid", "x", "y", "a", "dist", "score")
-    rows = gathered(top, 200_000, "candidates of a batch of queries")
-    at = {r["qid"]: np.array([r["x"], r["y"]]) / scale for r in queries.collect()}
-    state: dict[int, dict] = {}
-    table = []
-    for qid, q in at.items():
-        own = sorted((r for r in rows if r["qid"] == qid), key=lambda r: r["rank"])
-        if not own:
-            state[qid] = {"t": [], "ids": [], "held": []}
-            table.append((qid, INF, INF, [], [], INF, []))
-            continue
-        static, places = score.static(np.array([r["a"] for r in own])), np.array([[r["x"], r["y"]] for r in own]) / scale
-        result = [(static[i], places[i]) for i in range(min(k, len(own)))]
-        ids = [r["oid"] for r in own[:k]]
-        held = sorted((circles.object_circle(score, result, static[i], places[i], q, INF, options, how=how), own[i]["oid"]) for i in range(k, len(own)))[:m]
-        r0 = held[m - 1][0] if len(held) == m else INF
-        worst = max(float(score.combine(s, np.hypot(*(p - q)) + r0)) for s, p in result) if np.isfinite(r0) else INF
-        state[qid] = {"t": result, "ids": ids, "held": held}
-        table.append((qid, r0 * scale, worst, [r["oid"] for r in own], sorted(ids), *closing(ids, held, m, scale)))
-    bound = spark.createDataFrame(table, "qid long, r0 double, worst double, known array<long>, result array<long>, radius double, carry array<long>")
-    near = topk.scored(objs, queries, score).join(F.broadcast(bound.select("qid", "r0", "worst", "known")), "qid").where(~F.array_contains("known", F.col("oid")))  # one row a query
-    least = score.column(lambda i: F.get(F.col("a"), F.lit(i)), F.greatest(F.col("dist") - F.col("r0"), F.lit(0.0)))
-    near = near.where((F.col("worst") == INF) | (least < F.col("worst")))
 
-    def finish(key: tuple, rows: pa.Table) -> pa.Table:
-        qid = key[0].as_py()
-        q, t = at[qid], state[qid]
-        order = np.lexsort((rows.column("oid").to_numpy(), rows.column("score").to_numpy()))
-        oid, a = rows.column("oid").to_numpy()[order], skyline.statics_of(rows.column("a"))[order]
-        places = np.column_stack([rows.column("x").to_numpy(), rows.column("y").to_numpy()])[order] / scale
-        static = score.static(a)
-        held = list(t["held"])
-        for i in range(len(oid)):
-            zone = held[m - 1][0] if len(held) >= m else INF
-            if zone == 0:
-                break
-            r = circles.object_circle(score, t["t"], static[i], places[i], q, zone, options, how=how)
-            if r < zone or len(held) < m:
-                held = sorted([*held, (r, int(oid[i]))])[:m]
-        radius, carry = closing(t["ids"], held, m, scale)
-        return pa.Table.from_pylist([{"qid": qid, "m": m, "radius": radius, "result": sorted(t["ids"]), "carry": carry, "survivors": len(oid)}], schema=pa.schema([("qid", pa.int64()), ("m", pa.int32()), ("radius", pa.float64()), ("result", pa.list_(pa.int64())), ("carry", pa.list_(pa.int64())), ("survivors", pa.int64())]))
+def far_corner(q: np.ndarray, side: float) -> float:
+    """The distance within which the whole universe lies."""
+    return float(np.hypot(*np.maximum(q, side - q)))
 
-    zones = near.select("qid", "oid", "x", "y", "a", "score").groupBy("qid").applyInArrow(finish, "qid long, m int, radius double, result array<long>, carry array<long>, survivors long")
-    rest = bound.join(zones, "qid", "left_anti").select("qid", F.lit(m).alias("m"), "radius", "result", "carry", F.lit(0).cast("long").alias("survivors"))
-    return zones.unionByName(rest)
 
+def relaxed(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: int = 1, options: Options = Options(), how: str = "recursive", runners: int = 8) -> DataFrame:
+    """TOPK_ZONE rows by circles of any monotone score, in two passes (see ``relaxed_rows``)."""
+    return relaxed_rows(objs, queries, score, k, m, options, how, runners).select("qid", "m", "radius", "result", F.array_sort(F.transform("carried", lambda c: c["oid"])).alias("carry"), "survivors")
 
-def closing(ids: list[int], held: list[tuple[float, int]], m: int, scale: float) -> tuple[float, list[int]]:
-    """Radius and carry set of a result and its at most m smallest circles."""
-    whole = len(held) < m
-    radius = INF if whole else float(held[m - 1][0] * scale * circles.SHRINK)
-    return radius, sorted([*ids, *[o for _, o in (held if whole else held[: m - 1])]])
 
+def relaxed_rows(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: int = 1, options: Options = Options(), how: str = "recursive", runners: int = 8) -> DataFrame:
+    """qid, m, radius, result, carried (the carry set with places and statics), survivors.
 
-def guarantee(objs: DataFrame, queries: DataFrame, zones: DataFrame, score: Score, k: int, side: int = 5) -> DataFrame:
-    """(qid, probes, broken): positions on a lattice within the zone's circle, and at how many of them the top-k
+    Pass 1 takes the k + m + runners best; one task a query computes true circles of the runners, which bound the final
+    radius from above (no bound is wider than the universe, so there is always one). Pass 2 keeps only other
+    objects whose best score over that circle beats the worst result's (one filter in expressions); each task
+    computes the circles of the few left and sends its m smallest.
+    """
+    spark, scale = objs.sparkSession, score.scale
+    objs = spread(objs)
+    at = spark.sparkContext.broadcast({qid: q / scale for qid, q in skyline.positions_of(queries)})
+    top = topk.search(objs, queries, score, k + m + runners).select("qid", "rank", "oid", "x", "y", "a")
+
+    def first(key: tuple, rows: pa.Table) -> pa.Table:
+        qid = key[0].as_py()
+        own = sorted(rows.to_pylist(), key=lambda r: r["rank"])
+        q, static = at.value[qid], score.static(np.array([r["a"] for r in own]))
+        places = np.array([[r["x"], r["y"]] for r in own]) / scale
+        result = [(static[i], places[i]) for i in range(min(k, len(own)))]
+        held: list[tuple[float, int, int]] = []
+        for i in range(k, len(own)):
+            zone = held[m - 1][0] if len(held) == m else INF
+            r = circles.object_circle(score, result, static[i], places[i], q, zone, options, how=how)
+            if r < zone or len(held) < m:
+                held = sorted([*held, (r, own[i]["oid"], i)])[:m]
+        r0 = min(held[m - 1][0] if len(held) == m else INF, far_corner(q, UNIVERSE / scale))
+        worst = max(float(score.combine(s, np.hypot(*(p - q)) + r0)) for s, p in result)
+        row = {"qid": qid, "r0": r0 * scale, "worst": worst, "known": [r["oid"] for r in own], "top": [{c: r[c] for c in ("oid", "x", "y", "a")} for r in own], "held": [{"r": r, "at": i} for r, _, i in held]}
+        carried = pa.list_(pa.struct([("oid", pa.int64()), ("x", pa.float64()), ("y", pa.float64()), ("a", pa.list_(pa.float64()))]))
+        return pa.Table.from_pylist([row], schema=pa.schema([("qid", pa.int64()), ("r0", pa.float64()), ("worst", pa.float64()), ("known", pa.list_(pa.int64())), ("top", carried), ("held", pa.list_(pa.struct([("r", pa.float64()), ("at", pa.int32())])))]))
+
+    began = checkpointed(top.groupBy("qid").applyInArrow(first, CIRCLES))
+    # k + m + runners rows a query, whose number is checked
+    state = spark.sparkContext.broadcast({r["qid"]: ([(c["x"], c["y"], c["a"]) for c in r["top"][:k]], r["held"][m - 1]["r"] if len(r["held"]) == m else INF) for r in gathered(began, skyline.MOST_QUERIES, "queries in a batch")})
+    bound = F.broadcast(began.select("qid", "r0", "worst", "known"))  # one row a query
+    near = topk.scored(objs, queries, score).join(bound, "qid").where(~F.array_contains("known", F.col("oid")))
+    least = score.column(lambda i: F.get(F.col("a"), F.lit(i)), F.greatest(F.col("dist") - F.col("r0"), F.lit(0.0)))
+    near = near.where(least < F.col("worst"))
+
+    def smaller(batches):
+        held: dict[int, list] = {}
+        results: dict[int, list] = {}
+        passed: dict[int, int] = {}
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            qids, oid, a = batch.column("qid").to_numpy(), batch.column("oid").to_numpy(), skyline.statics_of(batch.column("a"))
+            xy = np.column_stack([batch.column("x").to_numpy(), batch.column("y").to_numpy()])
+            static = score.static(a)
+            for i in np.lexsort((oid, batch.column("score").to_numpy(), qids)).tolist():
+                qid = int(qids[i])
+                if qid not in results:
+                    t, _ = state.value[qid]
+                    own = score.static(np.array([c[2] for c in t]))
+                    results[qid] = [(own[j], np.array(c[:2]) / scale) for j, c in enumerate(t)]
+                    held[qid] = []
+                passed[qid] = passed.get(qid, 0) + 1
+                zone = min(state.value[qid][1], held[qid][m - 1][0] if len(held[qid]) == m else INF)
+                r = circles.object_circle(score, results[qid], static[i], xy[i] / scale, at.value[qid], zone, options, how=how)
+                if r < zone or (zone == INF and len(held[qid]) < m):
+                    held[qid] = sorted([*held[qid], (r, int(oid[i]), *xy[i].tolist(), a[i].tolist())], key=lambda c: c[:2])[:m]
+        for qid, n in passed.items():
+            rows = held[qid] or [(None, None, None, None, None)]
+            yield pa.RecordBatch.from_arrays([pa.array([qid] * len(rows), pa.int64()), *[pa.array(c, kind) for c, kind in zip(zip(*rows, strict=True), (pa.float64(), pa.int64(), pa.float64(), pa.float64(), pa.list_(pa.float64())), strict=True)], pa.array([n, *[0] * (len(rows) - 1)], pa.int64())], ["qid", "r", "oid", "x", "y", "a", "passed"])
+
+    more = near.select("qid", "oid", "x", "y", "a", "score").mapInArrow(smaller, "qid long, r double, oid long, x double, y double, a array<double>, passed long")
+    object_ = F.struct("oid", "x", "y", "a")
+    found = more.groupBy("qid").agg(F.collect_list(F.when(F.col("r").isNotNull(), F.struct("r", "oid", object_.alias("o")))).alias("found"), F.sum("passed").alias("survivors"))
+    own = F.transform("held", lambda h: F.struct(h["r"].alias("r"), F.get("top", h["at"])["oid"].alias("oid"), F.get("top", h["at"]).alias("o")))
+    both = began.join(found, "qid", "left").withColumn("smallest", F.slice(F.array_sort(F.concat(own, F.coalesce("found", F.array().cast(f"array<struct<r: double, oid: long, o: {CARRIED[6:-1]}>>")))), 1, m))
+    whole = F.size("smallest") < m
+    radius = F.when(whole, F.lit(INF)).otherwise(F.element_at("smallest", -1)["r"] * F.lit(scale * circles.SHRINK))
+    spare = F.when(whole, F.col("smallest")).otherwise(F.slice("smallest", 1, m - 1)) if m > 1 else F.when(whole, F.col("smallest")).otherwise(F.slice("smallest", 1, 0))
+    result = F.slice("top", 1, k)
+    rows = both.select("qid", F.lit(m).alias("m"), radius.alias("radius"), F.array_sort(F.transform(result, lambda c: c["oid"])).alias("result"), F.concat(result, F.transform(spare, lambda c: c["o"])).alias("carried"), F.coalesce("survivors", F.lit(0)).cast("long").alias("survivors"))
+    empty = F.array().cast("array<long>")
+    alone = queries.join(began, "qid", "left_anti").select("qid", F.lit(m).alias("m"), F.lit(INF).alias("radius"), empty.alias("result"), F.array().cast(CARRIED).alias("carried"), F.lit(0).cast("long").alias("survivors"))
+    return rows.unionByName(alone)
+
+
+def best_of(carried: str, score: Score, k: int) -> Column:
+    """Ids of the k best of a carry set at (x, y), by score and id: a client's step within its circle."""
+    def scored(c: Column) -> Column:
+        dist = F.sqrt((c["x"] - F.col("x")) * (c["x"] - F.col("x")) + (c["y"] - F.col("y")) * (c["y"] - F.col("y")))
+        return F.struct(score.column(lambda i: F.get(c["a"], F.lit(i)), dist).alias("score"), c["oid"].alias("oid"))
+
+    return F.transform(F.slice(F.array_sort(F.transform(carried, scored)), 1, k), lambda c: c["oid"])
+
+
+#: Directions with rational sine and cosine, the same in any engine.
+RIM = ((1.0, 0.0), (0.6, 0.8), (0.8, 0.6), (0.0, 1.0), (-0.6, 0.8), (-0.8, 0.6), (-1.0, 0.0), (-0.6, -0.8), (-0.8, -0.6), (0.0, -1.0), (0.6, -0.8), (0.8, -0.6))
+SHARES = (0.999, 0.5)
+
+
+def rim_probes(zones: DataFrame, queries: DataFrame) -> DataFrame:
+    """(qid, probe, x, y): positions just within the rim of each finite circle, and half way to it, inside the universe."""
+    ways = F.array(*[F.struct(F.lit(i).alias("probe"), F.lit(s * dx).alias("dx"), F.lit(s * dy).alias("dy")) for i, (s, dx, dy) in enumerate((s, dx, dy) for s in SHARES for dx, dy in RIM)])
+    at = zones.where(F.col("radius") < INF).select("qid", "radius").join(queries.select("qid", "x", "y"), "qid").withColumn("w", F.explode(ways))
+    return at.select("qid", F.col("w.probe").cast("long").alias("probe"), (F.col("x") + F.col("radius") * F.col("w.dx")).alias("x"), (F.col("y") + F.col("radius") * F.col("w.dy")).alias("y")).where(f"x between 0 and {UNIVERSE} and y between 0 and {UNIVERSE}")
+
+
+def guarantee(objs: DataFrame, queries: DataFrame, zones: DataFrame, score: Score, k: int) -> DataFrame:
+    """(qid, probes, broken): positions up to the rim of each zone's circle, and at how many of them the top-k
     leaves the carry set (expected none)."""
-    grid = objs.sparkSession.range(side * side).withColumnRenamed("id", "probe")
-    half = (side - 1) / 2
-    z = zones.join(queries, "qid").crossJoin(F.broadcast(grid)).withColumn("reach", F.least("radius", F.lit(100.0)))
-    z = z.withColumns({"px": F.col("x") + (F.floor(F.col("probe") / side) - half) / half * F.col("reach") * 0.7, "py": F.col("y") + (F.col("probe") % side - half) / half * F.col("reach") * 0.7})
-    z = z.where("px between 0 and 5000 and py between 0 and 5000")
-    at = z.select("qid", F.col("probe").alias("tick"), F.col("px").alias("x"), F.col("py").alias("y"))
-    now = topk.every_tick(objs, at, score, k)
-    judged = now.join(zones.select("qid", "carry"), "qid").withColumn("out", ~F.array_contains("carry", F.col("oid")))
+    at = rim_probes(zones, queries).withColumnRenamed("probe", "tick")
+    judged = topk.every_tick(objs, at, score, k).join(zones.select("qid", "carry"), "qid").withColumn("out", ~F.array_contains("carry", F.col("oid")))
     return judged.groupBy("qid", "tick").agg(F.bool_or("out").alias("out")).groupBy("qid").agg(F.count("*").alias("probes"), F.count_if("out").alias("broken"))
 
 

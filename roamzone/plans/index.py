@@ -93,6 +93,12 @@ class Node:
     amax: np.ndarray
     children: list[Node] = field(default_factory=list)
     rows: np.ndarray | None = None
+    #: Bounds of the children, one row each.
+    bounds: tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray] | None = None
+
+    def __post_init__(self):
+        if self.children:
+            self.bounds = tuple(np.array([getattr(c, side) for c in self.children]) for side in ("lo", "hi", "amin", "amax"))
 
     def min_dist(self, q: np.ndarray) -> float:
         d = np.maximum(np.maximum(self.lo - q, q - self.hi), 0)
@@ -110,6 +116,7 @@ class LocalIndex:
         self.oid, self.xy, self.a = oid, xy, a
         self.capacity = capacity or node_capacity(a.shape[1])
         self.reads = self.rows = 0
+        self._statics: dict[int, tuple[Score, np.ndarray]] = {}
         self.root = self._pack() if len(oid) else None
 
     @classmethod
@@ -146,6 +153,17 @@ class LocalIndex:
             self.rows += len(node.rows)
         return node.children, node.rows
 
+    def statics(self, score: Score) -> np.ndarray:
+        """Static scores of all objects, kept for the last scores asked for."""
+        if id(score) not in self._statics:
+            if len(self._statics) > 8:
+                self._statics.clear()
+            self._statics[id(score)] = (score, score.static(self.a))
+        return self._statics[id(score)][1]
+
+    def __getstate__(self):
+        return self.__dict__ | {"_statics": {}}
+
     def skyline(self, q: np.ndarray) -> np.ndarray:
         """Branch and bound: entries by static sum plus distance bound, dominated ones dropped."""
         found: list[int] = []
@@ -167,9 +185,14 @@ class LocalIndex:
                     heapq.heappush(heap, (float(c.amin.sum() + c.min_dist(q) * scale), 0, tuple(c.amin), tie, c))
                 if rows is not None:
                     d2 = ((self.xy[rows] - q) ** 2).sum(1)
-                    for i, v in zip(rows.tolist(), d2.tolist(), strict=True):
+                    if len(fd):  # what is dominated now stays so
+                        a = self.a[rows]
+                        alive = ~((fa[None] <= a[:, None]).all(2) & (fd[None] <= d2[:, None]) & ((fa[None] < a[:, None]).any(2) | (fd[None] < d2[:, None]))).any(1)
+                        rows, d2 = rows[alive], d2[alive]
+                    keys = self.a[rows].sum(1) + np.sqrt(d2) * scale
+                    for i, v, key in zip(rows.tolist(), d2.tolist(), keys.tolist(), strict=True):
                         tie += 1
-                        heapq.heappush(heap, (float(self.a[i].sum() + v**0.5 * scale), 1, (*self.a[i], v), tie, i))
+                        heapq.heappush(heap, (key, 1, (*self.a[i], v), tie, i))
             else:
                 a, d = self.a[entry], float(((self.xy[entry] - q) ** 2).sum())
                 if not ((fa <= a).all(1) & (fd <= d) & ((fa < a).any(1) | (fd < d))).any():
@@ -177,9 +200,9 @@ class LocalIndex:
                     fa, fd = np.vstack([fa, a]), np.append(fd, d)
         return np.array(found, np.int64)
 
-    def static_order(self, prune):
+    def static_order(self, prune, keep=None):
         """Objects by static sum (then static vector, then distance given by the caller's key), entries expanded
-        before objects of equal sum; ``prune(node)`` drops entries."""
+        before objects of equal sum; ``prune(node)`` drops entries, ``keep(rows)`` objects of an opened leaf."""
         if self.root is None:
             return
         tie = 0
@@ -193,6 +216,8 @@ class LocalIndex:
                 for c in children:
                     tie += 1
                     heapq.heappush(heap, (float(c.amin.sum()), 0, (), tie, c))
+                if rows is not None and keep is not None:
+                    rows = keep(rows)
                 for i in rows.tolist() if rows is not None else ():
                     tie += 1
                     heapq.heappush(heap, (float(self.a[i].sum()), 1, (*self.a[i], self._near(i)), tie, i))
@@ -205,13 +230,16 @@ class LocalIndex:
     def skyline_zone(self, q: np.ndarray, prune: bool = True, active: bool = True, box: np.ndarray = g.BOX) -> tuple[list[int], list[np.ndarray]]:
         """Members and zone in one pass by static order (branch and bound when pruning).
 
-        ``active=False`` cuts cells by all rivals met so far in place of members (ablation).
+        ``active=False`` (ablation) cuts the cell of each object by all its rivals in place of members: their
+        places have to be read for every object that is reached, and members are told by exact cells.
         """
         self.q = q
+        if not active:
+            return self._zone_of_exact_cells(q, prune, box)
         members: list[int] = []
-        met: list[int] = []
         zone = [box]
         sxy, sa, far = np.zeros((0, 2)), np.zeros((0, self.a.shape[1])), np.zeros(0)
+        hull = np.array([box.min(0), box.max(0)])
 
         def refresh():
             return np.array([g.max_dist(zone, p) for p in sxy]) if zone else np.zeros(len(sxy))
@@ -219,70 +247,159 @@ class LocalIndex:
         def hopeless(node: Node) -> bool:
             if not prune or not zone or not len(sxy):
                 return False
-            corners = np.concatenate(zone)
-            gap = np.maximum(np.maximum(node.lo - corners.max(0), corners.min(0) - node.hi), 0)
+            gap = np.maximum(np.maximum(node.lo - hull[1], hull[0] - node.hi), 0)
             return bool(((sa <= node.amin).all(1) & (far < np.hypot(*gap))).any())
 
-        for i in self.static_order(hopeless):
+        def hopeful(rows: np.ndarray) -> np.ndarray:
+            """Rows of a leaf that no member rules out by the zone's hull; those it does stay ruled out, as zones only shrink."""
+            if not prune or not zone or not len(sxy):
+                return rows
+            xy = self.xy[rows]
+            gap = np.hypot(*np.maximum(np.maximum(xy - hull[1], hull[0] - xy), 0).T)
+            return rows[~((sa[None] <= self.a[rows][:, None]).all(2) & (far[None] < gap[:, None])).any(1)]
+
+        for i in self.static_order(hopeless, hopeful):
             o, a = self.xy[i], self.a[i]
-            rivals_xy, rivals_a = (sxy, sa) if active else (self.xy[met], self.a[met])
-            if prune and zone and len(sxy):
-                weak = (sa <= a).all(1)
-                if (far[weak] < g.min_dist(zone, o)).any():
-                    met.append(i)
+            weak = (sa <= a).all(1)
+            if prune and zone and weak.any():
+                gap = float(np.hypot(*np.maximum(np.maximum(o - hull[1], hull[0] - o), 0)))
+                nearest = far[weak].min()
+                if nearest < gap or nearest < g.min_dist(zone, o):
                     continue
-            planes = planes_of(o, a, rivals_xy, rivals_a)
-            met.append(i)
+            planes = planes_of(o, a, sxy, sa)
             if planes is None:
                 continue
-            if active and prune and not g.intersect(zone, planes):
+            if prune and not g.intersect(zone, planes):
                 continue
-            d2 = ((rivals_xy - q) ** 2).sum(1)
+            d2 = ((sxy - q) ** 2).sum(1)
             own = float(((o - q) ** 2).sum())
-            weak = (rivals_a <= a).all(1)
-            strict = (rivals_a != a).any(1)
-            is_member = not (weak & ((d2 < own) | ((d2 == own) & strict))).any()
-            if is_member:
+            strict = (sa != a).any(1)
+            if not (weak & ((d2 < own) | ((d2 == own) & strict))).any():
                 members.append(i)
                 zone = g.intersect(zone, planes)
                 sxy, sa = np.vstack([sxy, o]), np.vstack([sa, a])
-                far = refresh()
             else:
                 new = g.subtract(zone, planes)
-                if len(new) != len(zone) or any(x is not y for x, y in zip(new, zone, strict=True)):
-                    zone = new
-                    far = refresh()
+                if len(new) == len(zone) and all(x is y for x, y in zip(new, zone, strict=True)):
+                    continue
+                zone = new
+            far = refresh()
+            if zone:
+                corners = np.concatenate(zone)
+                hull = np.array([corners.min(0), corners.max(0)])
         return members, zone
 
-    def best_first(self, q: np.ndarray, score: Score):
-        """Objects by score, ties by oid; nodes are opened only when their best score is due."""
+    def _zone_of_exact_cells(self, q: np.ndarray, prune: bool, box: np.ndarray) -> tuple[list[int], list[np.ndarray]]:
+        """Exact cells of the objects that pruning leaves, each against all objects that are at least as good
+        statically: every such cell opens the nodes that can hold one."""
+        members: list[int] = []
+        zone = [box]
+        mxy, ma, far = np.zeros((0, 2)), np.zeros((0, self.a.shape[1])), np.zeros(0)
+
+        def hopeless(node: Node) -> bool:
+            if not prune or not zone or not len(mxy):
+                return False
+            corners = np.concatenate(zone)
+            gap = np.maximum(np.maximum(node.lo - corners.max(0), corners.min(0) - node.hi), 0)
+            return bool(((ma <= node.amin).all(1) & (far < np.hypot(*gap))).any())
+
+        for i in self.static_order(hopeless):
+            o, a = self.xy[i], self.a[i]
+            if prune and zone and len(mxy):
+                weak = (ma <= a).all(1)
+                if weak.any() and far[weak].min() < g.min_dist(zone, o):
+                    continue
+            r = self.rivals(a)
+            r = r[r != i]
+            here = (self.xy[r] == o).all(1)
+            if (here & (self.a[r] != a).any(1)).any():
+                continue
+            _, planes = g.cell(o, self.xy[r[~here]], box)
+            if all(nx * q[0] + ny * q[1] <= c for nx, ny, c in planes):
+                members.append(i)
+                zone = g.intersect(zone, planes)
+                mxy, ma = np.vstack([mxy, o]), np.vstack([ma, a])
+            else:
+                zone = g.subtract(zone, planes)
+            far = np.array([g.max_dist(zone, p) for p in mxy]) if zone else np.zeros(len(mxy))
+        return members, zone
+
+    def rivals(self, a: np.ndarray) -> np.ndarray:
+        """Objects at least as good on all statics, by a search of the tree (counted)."""
+        found, stack = [np.zeros(0, np.int64)], [self.root]
+        while stack:
+            node = stack.pop()
+            if (node.amin <= a).all():
+                children, rows = self.open(node)
+                stack += children
+                if rows is not None:
+                    found.append(rows[(self.a[rows] <= a).all(1)])
+        return np.concatenate(found)
+
+    def least_of(self, node: Node, q: np.ndarray, score: Score, radius: float = 0.0) -> list[float]:
+        """Least scores of anything in each child of a node, for positions within a radius of q."""
+        lo, hi, amin, amax = node.bounds
+        away = np.hypot(*np.maximum(np.maximum(lo - q, q - hi), 0).T) / score.scale - radius
+        return np.asarray(score.combine(score.lower_static(amin, amax), np.maximum(away, 0.0)), float).tolist()
+
+    def least(self, node: Node, q: np.ndarray, score: Score, radius: float = 0.0) -> float:
+        """Least score of anything in a node, for positions within a radius of q."""
+        away = max(0.0, node.min_dist(q) / score.scale - radius)
+        return float(score.combine(score.lower_static(node.amin[None], node.amax[None])[0], away))
+
+    def leaf_run(self, rows: np.ndarray, q: np.ndarray, score: Score) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Rows of a leaf by score and oid, with scores and scaled distances."""
+        away = np.hypot(*(self.xy[rows] - q).T) / score.scale
+        s = np.asarray(score.combine(self.statics(score)[rows], away), float)
+        order = np.lexsort((self.oid[rows], s))
+        return rows[order], s[order], away[order]
+
+    def best_first(self, q: np.ndarray, score: Score, kept=None, opened=None):
+        """(score, object, scaled distance) by score, ties by oid; nodes are opened only when their best score is due.
+
+        A leaf's objects wait in one run of the heap. ``kept(rows, distances)`` marks those of a run that still
+        matter, ``opened(node)`` whether a node does; both may be asked again and again.
+        """
         if self.root is None:
             return
         tie = 0
-        heap: list[tuple] = [(-np.inf, 0, 0, tie, self.root)]
+        heap: list[tuple] = [(-np.inf, 0, 0, tie, self.root, 0)]
+
+        def push(run, at):
+            nonlocal tie
+            tie += 1
+            heapq.heappush(heap, (float(run[1][at]), 1, int(self.oid[run[0][at]]), tie, run, at))
+
         while heap:
-            key, _, _, _, entry = heapq.heappop(heap)
+            key, _, _, _, entry, at = heapq.heappop(heap)
             if isinstance(entry, Node):
+                if opened is not None and not opened(entry):
+                    continue
                 children, rows = self.open(entry)
-                for c in children:
+                for c, v in zip(children, self.least_of(entry, q, score) if children else (), strict=True):
                     tie += 1
-                    heapq.heappush(heap, (self.least(c, q, score), 0, 0, tie, c))
+                    heapq.heappush(heap, (v, 0, 0, tie, c, 0))
                 if rows is not None:
-                    s = score.combine(score.static(self.a[rows]), np.hypot(*(self.xy[rows] - q).T) / score.scale)
-                    for i, v in zip(rows.tolist(), np.asarray(s, float).tolist(), strict=True):
-                        tie += 1
-                        heapq.heappush(heap, (v, 1, int(self.oid[i]), tie, i))
-            else:
-                yield key, entry
-
-    def least(self, node: Node, q: np.ndarray, score: Score, radius: float = 0.0) -> float:
-        """Least score of anything in a node, for positions within a radius of q."""
-        away = max(0.0, node.min_dist(q) / score.scale - radius)
-        return float(score.combine(score.lower_static(node.amin[None], node.amax[None])[0], away))
+                    push(self.leaf_run(rows, q, score), 0)
+                continue
+            rows, s, away = entry
+            if kept is not None and (mask := kept(rows[at:], away[at:])) is not None:
+                left = at + np.flatnonzero(mask)
+                if not len(left):
+                    continue
+                if left[0] != at:
+                    push((rows[left], s[left], away[left]), 0)
+                    continue
+                if len(left) < len(rows) - at:
+                    entry = rows, s, away = (rows[left], s[left], away[left])
+                    at = 0
+            yield key, int(rows[at]), float(away[at])
+            if at + 1 < len(rows):
+                push(entry, at + 1)
 
     def topk(self, q: np.ndarray, k: int, score: Score) -> list[int]:
         out = []
-        for _, i in self.best_first(q, score):
+        for _, i, _ in self.best_first(q, score):
             out.append(i)
             if len(out) == k:
                 break
@@ -296,50 +413,44 @@ class LocalIndex:
         """
         if self.root is None:
             return [], np.inf, []
-        qs = q / score.scale
+        qs, statics = q / score.scale, self.statics(score)
         result: list[int] = []
         t: list[tuple] = []
         held: list[tuple[float, int]] = []
-        radius, worst, over = np.inf, np.inf, [np.inf]
-        tie = 0
-        heap: list[tuple] = [(-np.inf, 0, 0, tie, self.root)]
-
-        def dropped(best: float) -> bool:
-            if not np.isfinite(radius):
-                return False
-            return best >= worst if cached_worst else all(best >= w for w in over)
-
-        while heap:
-            key, _, _, _, entry = heapq.heappop(heap)
+        radius, over = np.inf, [np.inf]
+
+        def kept(rows: np.ndarray, away: np.ndarray) -> np.ndarray | None:
+            if len(result) < k or not np.isfinite(radius):
+                return None
+            best = np.asarray(score.combine(statics[rows], np.maximum(away - radius, 0.0)), float)
+            if cached_worst:
+                return best < over[0]
+            return np.logical_or.reduce([best < w for w in over])
+
+        def opened(node: Node) -> bool:
+            if len(result) < k or not np.isfinite(radius):
+                return True
+            best = self.least(node, q, score, radius)
+            return best < over[0] if cached_worst else any(best < w for w in over)
+
+        for _, i, _ in self.best_first(q, score, kept, opened):
             if radius == 0:
                 break
-            if isinstance(entry, Node):
-                if len(result) == k and dropped(self.least(entry, q, score, radius)):
-                    continue
-                children, rows = self.open(entry)
-                for c in children:
-                    tie += 1
-                    heapq.heappush(heap, (self.least(c, q, score), 0, 0, tie, c))
-                if rows is not None:
-                    s = score.combine(score.static(self.a[rows]), np.hypot(*(self.xy[rows] - q).T) / score.scale)
-                    for i, v in zip(rows.tolist(), np.asarray(s, float).tolist(), strict=True):
-                        tie += 1
-                        heapq.heappush(heap, (v, 1, int(self.oid[i]), tie, i))
-                continue
-            static, place = score.static(self.a[entry][None])[0], self.xy[entry] / score.scale
+            static, place = statics[i], self.xy[i] / score.scale
             if len(result) < k:
-                result.append(entry)
+                result.append(i)
                 t.append((static, place))
                 continue
-            if dropped(float(score.combine(static, max(0.0, float(np.hypot(*(place - qs))) - radius)))):
-                continue
             r = circles.object_circle(score, t, static, place, qs, radius, options, how=how)
             if r < radius or len(held) < m:
-                held = sorted([*held, (r, entry)])[:m]
+                held = sorted([*held, (r, i)])[:m]
                 if len(held) == m:
                     radius = held[-1][0]
+                    if radius == 0:
+                        break
                     if np.isfinite(radius):
                         over = [float(score.combine(s, float(np.hypot(*(p - qs))) + radius)) for s, p in t]
-                        worst = max(over)
+                        if cached_worst:
+                            over = [max(over)]
         carry = result + [i for _, i in (held if len(held) < m else held[: m - 1])]
         return result, (radius * circles.SHRINK if len(held) >= m else np.inf), carry

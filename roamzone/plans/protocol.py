@@ -13,15 +13,16 @@ from itertools import count
 import numpy as np
 import pandas as pd
 from pyspark import Broadcast
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from roamzone.functions import geometry as g
 from roamzone.functions.circles import Options
 from roamzone.functions.scores import Score
 from roamzone.plans.index import LocalIndex
+from roamzone.plans.shared import checkpointed
 
-TICK = "qid long, tick long, method string, recomputed boolean, nodes_read long, rows_read long, server_us double, client_us double, radius double, edges int, answer array<long>"
+TICK = "qid long, tick long, method string, recomputed boolean, nodes_read long, rows_read long, server_us double, client_us double, radius double, edges int, client_rows long, shipped long, answer array<long>"
 SKYLINE_METHODS = ("every_tick", "exhaustive_zone", "oracle", "zone", "no_prune", "no_active", "basic")
 TOPK_METHODS = ("every_tick", "oracle", "zone")
 
@@ -54,66 +55,109 @@ def exhaustive_zone(index: LocalIndex, q: np.ndarray) -> tuple[list[int], list[n
     return members, zone
 
 
+COLUMNS = [c.split()[0] for c in TICK.split(", ")]
+
+
+def stay(held, points: np.ndarray, begin: int) -> int:
+    """First position after ``begin`` that isn't held; ever longer stretches are tested at once."""
+    at, size = begin + 1, 16
+    while at < len(points):
+        out = np.flatnonzero(~held(points[at : at + size]))
+        if len(out):
+            return at + int(out[0])
+        at, size = at + size, size * 2
+    return len(points)
+
+
+def corners_of(zone: list[np.ndarray]) -> int:
+    return sum(map(len, zone))
+
+
 def skyline_trace(index: LocalIndex, rows: pd.DataFrame, method: str) -> pd.DataFrame:
+    """Rows of one query's ticks. With method "both" the zone's rows and those of the oracle bound, whose exits are the
+    same and whose costs are the search's alone."""
     out = []
-    zone: list[np.ndarray] | None = None
-    ids: list[int] = []
-    for qid, tick, x, y in rows[["qid", "tick", "x", "y"]].itertuples(index=False):
-        q = np.array([x, y])
-        t0 = time.perf_counter_ns()
-        inside = zone is not None and method not in ("every_tick",) and g.contains(zone, q)
-        t1 = time.perf_counter_ns()
-        index.reads = index.rows = 0
-        if not inside:
-            if method == "every_tick":
-                members = index.skyline(q)
-            elif method == "oracle":  # the zone is free: only the search is counted
-                members = index.skyline(q)
-                reads, seen, t_search = index.reads, index.rows, time.perf_counter_ns()
-                zone = index.skyline_zone(q)[1]
-                index.reads, index.rows = reads, seen
-            elif method in ("exhaustive_zone", "basic"):
+    qid, ticks, points = int(rows["qid"].iloc[0]), rows["tick"].tolist(), rows[["x", "y"]].to_numpy()
+    i = 0
+    while i < len(points):
+        q = points[i]
+        costs = []
+        if method in ("every_tick", "oracle", "both"):
+            index.reads = index.rows = 0
+            t1 = time.perf_counter_ns()
+            members = index.skyline(q)
+            costs.append(["every_tick" if method == "every_tick" else "oracle", index.reads, index.rows, (time.perf_counter_ns() - t1) / 1000, len(members)])
+        zone, until, client = None, i + 1, 0.0
+        if method != "every_tick":
+            index.reads = index.rows = 0
+            t1 = time.perf_counter_ns()
+            if method in ("exhaustive_zone", "basic"):
                 members, zone = exhaustive_zone(index, q)
             else:
                 members, zone = index.skyline_zone(q, prune=method != "no_prune", active=method != "no_active")
-            ids = sorted(index.oid[list(members)].tolist())
-        t2 = t_search if not inside and method == "oracle" else time.perf_counter_ns()
-        edges = g.edge_count(zone) if zone is not None and not inside else None
-        out.append((qid, tick, method, not inside, index.reads, index.rows, (t2 - t1) / 1000 if not inside else 0.0, (t1 - t0) / 1000, None, edges, ids))
-    return pd.DataFrame(out, columns=[c.split()[0] for c in TICK.split(", ")])
+            if method != "oracle":
+                costs.append(["zone" if method == "both" else method, index.reads, index.rows, (time.perf_counter_ns() - t1) / 1000, len(members) + corners_of(zone)])
+            t1 = time.perf_counter_ns()
+            until = stay(lambda some, zone=zone: g.contains_many(zone, some), points, i)
+            client = (time.perf_counter_ns() - t1) / 1000 / (until - i)
+        ids, edges = sorted(index.oid[list(members)].tolist()), g.edge_count(zone) if zone is not None else None
+        for name, reads, seen, micros, shipped in costs:
+            out.append((qid, ticks[i], name, True, reads, seen, micros, client, None, edges, 0, shipped, ids))
+            out += [(qid, t, name, False, 0, 0, 0.0, client, None, None, corners_of(zone) if name != "oracle" else 0, 0, ids) for t in ticks[i + 1 : until]]
+        i = until
+    return pd.DataFrame(out, columns=COLUMNS)
 
 
 def topk_trace(index: LocalIndex, rows: pd.DataFrame, method: str, score: Score, k: int, m: int, ordered: bool, options: Options, how: str) -> pd.DataFrame:
+    """Rows of one query's ticks. The oracle bound searches only where the result set changes; which ticks these are
+    is told by zones whose costs don't count."""
+    if method == "oracle":
+        return oracle_trace(index, rows, topk_trace(index, rows, "zone", score, k, max(m, 5), ordered, options, how), score, k, ordered)
     out = []
-    centre, radius, carry, ids = None, 0.0, [], []
-    past: frozenset = frozenset()
-    for qid, tick, x, y in rows[["qid", "tick", "x", "y"]].itertuples(index=False):
-        q = np.array([x, y])
-        t0 = time.perf_counter_ns()
-        inside = method == "zone" and centre is not None and np.hypot(*(q - centre)) <= radius
-        if inside and (ordered or m > 1):
-            s = score.combine(score.static(index.a[carry]), np.hypot(*(index.xy[carry] - q).T) / score.scale)
-            best = np.lexsort((index.oid[carry], np.asarray(s, float)))[:k]
-            ids = index.oid[np.array(carry)[best]].tolist()
-        t1 = time.perf_counter_ns()
+    qid, ticks, points = int(rows["qid"].iloc[0]), rows["tick"].tolist(), rows[["x", "y"]].to_numpy()
+    statics = index.statics(score)
+    i = 0
+    while i < len(points):
+        q = points[i]
         index.reads = index.rows = 0
-        recomputed = not inside
-        if not inside:
-            if method == "zone":
-                result, r, carry = index.topk_zone(q, k, m, score, options, how)
-                centre, radius = q, r * score.scale
-            else:
-                result = index.topk(q, k, score)
-            ids = index.oid[result].tolist()
-            if method == "oracle":  # a search costs only where the set changes
-                recomputed = frozenset(ids) != past
-                if not recomputed:
-                    index.reads = index.rows = 0
-                past = frozenset(ids)
-        t2 = time.perf_counter_ns()
-        answer = ids if ordered else sorted(ids)
-        out.append((qid, tick, method, recomputed, index.reads, index.rows, (t2 - t1) / 1000 if recomputed else 0.0, (t1 - t0) / 1000, radius if method == "zone" and not inside else None, None, answer))
-    return pd.DataFrame(out, columns=[c.split()[0] for c in TICK.split(", ")])
+        t1 = time.perf_counter_ns()
+        if method == "every_tick":
+            result, radius, carry = index.topk(q, k, score), None, []
+        else:
+            result, radius, carry = index.topk_zone(q, k, m, score, options, how)
+            radius *= score.scale
+        server = (time.perf_counter_ns() - t1) / 1000
+        ids = index.oid[result].tolist()
+        out.append((qid, ticks[i], method, True, index.reads, index.rows, server, 0.0, radius, None, 0, len(carry), ids if ordered else sorted(ids)))
+        until = i + 1
+        if method == "zone":
+            t1 = time.perf_counter_ns()
+            until = stay(lambda some, q=q, radius=radius: np.hypot(*(some - q).T) <= radius, points, i)
+            answers, rescored = None, 0
+            if until > i + 1 and (ordered or m > 1):
+                own = np.array(carry)[np.argsort(index.oid[carry], kind="stable")]
+                rescored = len(own)
+                away = np.hypot(*(points[i + 1 : until, None] - index.xy[own][None]).transpose(2, 0, 1)) / score.scale
+                s = np.stack([np.asarray(score.combine(statics[own], row), float) for row in away]) if statics.dtype == object else np.asarray(score.combine(statics[own][None], away), float)
+                answers = index.oid[own[np.argsort(s, axis=1, kind="stable")[:, :k]]]
+                answers = answers if ordered else np.sort(answers, axis=1)
+            client = (time.perf_counter_ns() - t1) / 1000 / max(1, until - i - 1)
+            for j, t in enumerate(ticks[i + 1 : until]):
+                out.append((qid, t, method, False, 0, 0, 0.0, client, None, None, rescored, 0, answers[j].tolist() if answers is not None else ids if ordered else sorted(ids)))
+        i = until
+    return pd.DataFrame(out, columns=COLUMNS)
+
+
+def oracle_trace(index: LocalIndex, rows: pd.DataFrame, known: pd.DataFrame, score: Score, k: int, ordered: bool) -> pd.DataFrame:
+    out, past = [], None
+    for (qid, tick, x, y), answer in zip(rows[["qid", "tick", "x", "y"]].itertuples(index=False), known["answer"], strict=True):
+        changed, index.reads, index.rows, t1 = frozenset(answer) != past, 0, 0, time.perf_counter_ns()
+        if changed:
+            index.topk(np.array([x, y]), k, score)
+            past = frozenset(answer)
+        server = (time.perf_counter_ns() - t1) / 1000 if changed else 0.0
+        out.append((qid, tick, "oracle", changed, index.reads, index.rows, server, 0.0, None, None, len(answer) if ordered and not changed else 0, len(answer) if changed else 0, answer))
+    return pd.DataFrame(out, columns=COLUMNS)
 
 
 def shared_index(objs: DataFrame) -> Broadcast:
@@ -126,56 +170,77 @@ def simulate(objs: DataFrame, positions: DataFrame, method: str = "zone", score:
     index = index or shared_index(objs)
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
-        rows = rows.sort_values("tick")
+        rows = rows.sort_values("tick", ignore_index=True)
         own = index.value
         return skyline_trace(own, rows, method) if score is None else topk_trace(own, rows, method, score, k, m, ordered, options, how)
 
     return positions.select("qid", "tick", "x", "y").groupBy("qid").applyInPandas(run, TICK)
 
 
-def rounds(objs: DataFrame, positions: DataFrame, score: Score, k: int, m: int, most_rounds: int | None = None) -> DataFrame:
-    """(qid, tick, from_tick): for each position the tick of the zone it falls under, computed in rounds.
+def rounds(objs: DataFrame, positions: DataFrame, score: Score | None = None, k: int = 10, m: int = 1, most_rounds: int | None = None) -> DataFrame:
+    """(qid, tick, from_tick, answer): for each position the tick of the zone it falls under and its answer, computed
+    in rounds: the skyline without a score, the top-k with one. No object leaves the cluster's tables.
 
     A round computes the zones of all waiting queries in one job and finds each one's first exit; there are
     as many rounds as the most restless query has recomputes, whatever the number of queries. Positions left after ``most_rounds``, if given, are an error.
     """
-    from roamzone.operators.network import checkpointed
-    from roamzone.operators.topkzone import relaxed
+    from roamzone.operators import skyzone, topkzone
 
     left, done = positions.select("qid", "tick", "x", "y"), None
     for round_ in count():
         heads = left.groupBy("qid").agg(F.min(F.struct("tick", "x", "y")).alias("h")).select("qid", "h.tick", "h.x", "h.y")
         heads = checkpointed(heads)
         if heads.isEmpty():
-            return left.withColumn("from_tick", F.col("tick")).select("qid", "tick", "from_tick") if done is None else done
+            return left.select("qid", "tick", F.col("tick").alias("from_tick"), F.lit(None).cast("array<long>").alias("answer")) if done is None else done
         if round_ == most_rounds:
             raise ValueError(f"positions are left after {most_rounds} rounds")
-        zones = relaxed(objs, heads, score, k, m).join(heads, "qid").select("qid", "radius", F.col("tick").alias("from_tick"), F.col("x").alias("cx"), F.col("y").alias("cy"))
-        beside = left.join(zones, "qid").withColumn("in", (F.col("x") - F.col("cx")) ** 2 + (F.col("y") - F.col("cy")) ** 2 <= F.col("radius") * F.col("radius"))
-        beside = checkpointed(beside)
+        starts = heads.select("qid", F.col("tick").alias("from_tick"), F.col("x").alias("cx"), F.col("y").alias("cy"))
+        if score is None:
+            zones = skyzone.two_pass(objs, heads.select("qid", "x", "y")).select("qid", "pieces", F.col("members").alias("answer"))
+            inside = F.exists("pieces", lambda p: skyzone.inside_corners(p, F.col("x"), F.col("y"), 0.0))
+        else:
+            zones = topkzone.relaxed_rows(objs, heads.select("qid", "x", "y"), score, k, m).select("qid", "radius", "carried")
+            inside = (F.col("x") - F.col("cx")) ** 2 + (F.col("y") - F.col("cy")) ** 2 <= F.col("radius") * F.col("radius")
+        beside = left.join(zones.join(starts, "qid"), "qid").withColumn("in", F.coalesce(inside, F.lit(False)))
         first_exit = beside.where(~F.col("in") & (F.col("tick") > F.col("from_tick"))).groupBy("qid").agg(F.min("tick").alias("exit"))
-        judged = beside.join(first_exit, "qid", "left")
-        stays = F.col("exit").isNull() | (F.col("tick") < F.col("exit"))
-        part = judged.where(stays).select("qid", "tick", "from_tick")
+        judged = checkpointed(beside.join(first_exit, "qid", "left").withColumn("stays", F.col("exit").isNull() | (F.col("tick") < F.col("exit"))))
+        held = judged.where("stays")
+        if score is not None:
+            held = held.withColumn("answer", topkzone.best_of("carried", score, k))
+        part = held.select("qid", "tick", "from_tick", "answer")
         done = part if done is None else done.unionByName(part)
-        if round_ % 50 == 49:
+        if round_ % 20 == 19:
             done = checkpointed(done)  # else the plan grows with the rounds
-        left = checkpointed(judged.where(~stays).select("qid", "tick", "x", "y"))
+        left = judged.where("not stays").select("qid", "tick", "x", "y")
 
 
 def escape_distance(costs: DataFrame, positions: DataFrame) -> DataFrame:
-    """(qid, zones, metres) per query: mean distance travelled between recomputes."""
-    from pyspark.sql import Window
-
+    """(qid, zones, metres) per query: mean distance travelled within a zone until it is left. The zone that the trace
+    ends in isn't counted; a query that never left one has no distance."""
     order = Window.partitionBy("qid").orderBy("tick")
     moved = positions.withColumn("step", F.coalesce(F.sqrt((F.col("x") - F.lag("x").over(order)) ** 2 + (F.col("y") - F.lag("y").over(order)) ** 2), F.lit(0.0)))
     both = moved.join(costs.select("qid", "tick", "recomputed"), ["qid", "tick"])
-    return both.groupBy("qid").agg(F.count_if("recomputed").alias("zones"), (F.sum("step") / F.count_if("recomputed") * 1000).alias("metres"))
+    left = both.withColumn("exits", F.count_if("recomputed").over(order.rowsBetween(Window.currentRow, Window.unboundedFollowing)) - F.col("recomputed").cast("int"))
+    # a step belongs to the zone it sets out from: all steps up to and with the last recompute are in finished zones
+    finished = F.sum(F.when((F.col("exits") > 0) | F.col("recomputed"), F.col("step")))
+    zones = F.count_if("recomputed") - 1
+    return left.groupBy("qid").agg(zones.alias("zones"), F.when(zones > 0, finished / zones * 1000).alias("metres"))
 
 
 def summary(costs: DataFrame) -> DataFrame:
-    """Per method: averages per tick as an index-driven evaluation reports them."""
+    """Per method: averages per tick as an index-driven evaluation reports them, radii and payloads per zone."""
+    finite = F.col("radius") < float("inf")
     return costs.groupBy("method").agg(
-        F.count("*").alias("ticks"), F.count_if("recomputed").alias("recomputes"), F.avg("nodes_read").alias("nodes_per_tick"), F.avg("rows_read").alias("rows_per_tick"),
-        F.avg("server_us").alias("server_us"), F.avg("client_us").alias("client_us"), F.avg(F.when(F.col("radius") < float("inf"), F.col("radius"))).alias("radius"), F.avg("edges").alias("edges"), F.max("edges").alias("most_edges"),
+        F.count("*").alias("ticks"), F.count_if("recomputed").alias("recomputes"), (F.count_if("recomputed") / F.count("*")).alias("recompute_share"),
+        F.avg("nodes_read").alias("nodes_per_tick"), F.avg("rows_read").alias("rows_per_tick"), F.avg("server_us").alias("server_us"), F.avg("client_us").alias("client_us"), F.avg("client_rows").alias("client_rows"),
+        F.avg(F.when(finite, F.col("radius"))).alias("radius"), F.avg(F.when(F.col("radius").isNotNull(), (~finite).cast("int"))).alias("infinite_share"),
+        F.avg("edges").alias("edges"), F.max("edges").alias("most_edges"), F.avg(F.when(F.col("recomputed"), F.col("shipped"))).alias("shipped"),
     )
+
+
+def beside_bound(rows: DataFrame, keys: list[str], bound: str = "oracle") -> DataFrame:
+    """Adds io_ratio, cpu_ratio and recompute_ratio: a method's costs over the oracle bound's, within each setting."""
+    own = rows.where(F.col("method") == bound).select(*keys, F.col("nodes_per_tick").alias("bound_nodes"), F.col("server_us").alias("bound_us"), F.col("recomputes").alias("bound_recomputes"))
+    ratio = lambda a, b: F.when(F.col(b) > 0, F.col(a) / F.col(b))
+    out = rows.join(own, keys, "left") if keys else rows.crossJoin(own)
+    return out.withColumns({"io_ratio": ratio("nodes_per_tick", "bound_nodes"), "cpu_ratio": ratio("server_us", "bound_us"), "recompute_ratio": ratio("recomputes", "bound_recomputes")}).drop("bound_nodes", "bound_us", "bound_recomputes")

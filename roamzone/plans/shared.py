@@ -1,7 +1,12 @@
-"""What may reach the driver: small sets with a checked bound."""
+"""What may reach the driver: small sets with a checked bound. Lineage cut in the shared folder, and tables that a
+scan leaves in too few tasks."""
 
 from __future__ import annotations
 
+import atexit
+import shutil
+import tempfile
+
 import pandas as pd
 from pyspark.sql import DataFrame, Row
 
@@ -19,3 +24,24 @@ def gathered_frame(df: DataFrame, bound: int, what: str) -> pd.DataFrame:
     if len(out) > bound:
         raise ValueError(f"more than {bound} {what}: use the join form")
     return out
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """The rows written to spark.checkpoint.dir (or the folder set on the context) and read from there. Without
+    either a temporary folder serves where all tasks run on this machine; a cluster's executors could not see it."""
+    context = df.sparkSession.sparkContext
+    if context._jsc.sc().getCheckpointDir().isEmpty():
+        folder = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        if not folder:
+            if not context.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+            folder = tempfile.mkdtemp(prefix="roamzone-")
+            atexit.register(shutil.rmtree, folder, ignore_errors=True)
+        context.setCheckpointDir(folder)
+    return df.checkpoint()
+
+
+def spread(df: DataFrame) -> DataFrame:
+    """A scan that fills less than half of the cores is dealt out to all of them; a larger one stays as it is."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df.rdd.getNumPartitions() * 2 < cores else df
