@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from roamzone.functions.metrics import EUCLID, Metric, place
 from roamzone.functions.scores import Score
+from roamzone.plans.shared import spread
 
 
 def scored(objs: DataFrame, queries: DataFrame, score: Score, metric: Metric = EUCLID, coords: tuple[str, ...] = ("x", "y")) -> DataFrame:
@@ -23,7 +24,7 @@ def search(objs: DataFrame, queries: DataFrame, score: Score, k: int, metric: Me
     The rank filter becomes a group limit before the shuffle, so each task sends k rows a query. Without
     ``ordered`` the rank is by oid within the set.
     """
-    rows = scored(objs if where is None else objs.where(where), queries, score, metric, coords)
+    rows = scored(spread(objs if where is None else objs.where(where)), queries, score, metric, coords)
     best = rows.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("score", "oid"))).where(F.col("rank") <= k)
     if not ordered:
         best = best.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy("oid")))

@@ -61,7 +61,7 @@ def closed_zone(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: in
     over that array, so nothing but each task's m smallest circles is shuffled. The radius is infinite
     where fewer than m objects are left or differ.
     """
-    s = F.lit(score.scale)
+    objs, s = spread(objs), F.lit(score.scale)
     static = lambda c: score.static_column(lambda i: F.get(c, F.lit(i)))
     best = topk.search(objs, queries, score, k).withColumn("s", static(F.col("a")))
     result = best.groupBy("qid").agg(F.array_sort(F.collect_list("oid")).alias("result"), F.collect_list(F.struct((F.col("x") / s).alias("x"), (F.col("y") / s).alias("y"), (F.col("dist") / s).alias("d"), "s")).alias("t"))

@@ -12,7 +12,7 @@ import heapq
 from dataclasses import dataclass, field
 
 import numpy as np
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from roamzone.functions import circles
@@ -20,6 +20,7 @@ from roamzone.functions import geometry as g
 from roamzone.functions.circles import Options
 from roamzone.functions.scores import Score
 from roamzone.operators.skyzone import planes_of
+from roamzone.plans.shared import checkpointed
 from roamzone.sources.tables import UNIVERSE
 
 
@@ -44,8 +45,15 @@ def build(objs: DataFrame, d: int, rows_per_block: int = 56, fan_out: int = 56,
     n = partitions or int(objs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     placed = objs.withColumn("z", z_order(keys)).repartitionByRange(n, "z").sortWithinPartitions("z", "oid").withColumn("i", F.monotonically_increasing_id())
     # an id's high bits are the partition, its low bits the place in it; blocks never span partitions
-    block = F.shiftright("i", 33) * F.lit(1 << 33) + (F.col("i").bitwiseAND(F.lit((1 << 33) - 1)) / rows_per_block).cast("long")
-    placed = placed.withColumn("block_id", block).drop("z", "i")
+    part, place = F.shiftright("i", 33).cast("int"), F.col("i").bitwiseAND(F.lit((1 << 33) - 1))
+    placed = checkpointed(placed.withColumns({"part": part, "local": (place / rows_per_block).cast("long")}).drop("z", "i"))
+    sizes = {r["part"]: r["blocks"] for r in placed.groupBy("part").agg((F.max("local") + 1).alias("blocks")).collect()}  # one row a partition
+    offsets, total = [], 0
+    for i in range(max(sizes, default=-1) + 1):
+        offsets.append(total)
+        total += sizes.get(i, 0)
+    first = F.get(F.array(*[F.lit(o).cast("long") for o in offsets]), F.col("part")) if offsets else F.lit(0).cast("long")
+    placed = placed.withColumn("block_id", first + F.col("local")).drop("part", "local")
 
     def bounds(df: DataFrame, key: str) -> DataFrame:
         low = [F.min(F.get(F.col("lo"), F.lit(i))) for i in range(2)], [F.min(F.get(F.col("amin"), F.lit(i))) for i in range(d)]
@@ -55,11 +63,7 @@ def build(objs: DataFrame, d: int, rows_per_block: int = 56, fan_out: int = 56,
     rows = placed.select("block_id", F.array("x", "y").alias("lo"), F.array("x", "y").alias("hi"), F.col("a").alias("amin"), F.col("a").alias("amax"), F.lit(1).cast("long").alias("n"))
     level = bounds(rows, "block_id")
     # leaf blocks are numbered in order; an upper block holds fan_out neighbours
-    order = Window.orderBy("block_id")
-    leaf = level.withColumn("rank", F.row_number().over(order) - 1)  # one row a block
-    directory = None
-    k, now = 0, leaf
-    size = now.count()
+    now, directory, k, size = level.withColumn("rank", F.col("block_id")), None, 0, total
     while True:
         parent = (F.col("rank") / fan_out).cast("long")
         now = now.withColumn("parent_id", parent)
@@ -76,7 +80,42 @@ def append(objs: DataFrame, directory: DataFrame, delta: DataFrame, d: int, **op
     last = directory.where("level = 0").agg(F.max("block_id")).first()[0] or 0
     placed, blocks = build(delta, d, **options)
     shift = lambda df: df.withColumn("block_id", F.col("block_id") + F.lit(last + 1))
-    return objs.unionByName(shift(placed)), directory.unionByName(shift(blocks.where("level = 0")))
+    leaves = shift(blocks.where("level = 0")).withColumn("parent_id", F.lit(None).cast("long"))  # until the next build
+    return objs.unionByName(shift(placed)), directory.unionByName(leaves)
+
+
+def children(directory: DataFrame, level: int, ids: DataFrame) -> DataFrame:
+    """Blocks below the blocks ``ids`` (block_id) of a level."""
+    below = directory.where(F.col("level") == level - 1)
+    return below.join(ids.select(F.col("block_id").alias("parent_id")), "parent_id", "left_semi")
+
+
+def objects_of(placed: DataFrame, ids: DataFrame) -> DataFrame:
+    """Objects of leaf blocks."""
+    return placed.join(ids.select("block_id"), "block_id", "left_semi")
+
+
+def blocks_by_circle(directory: DataFrame, circles_: DataFrame, side: float = 250.0) -> DataFrame:
+    """(qid, block_id): leaf blocks whose box a circle (qid, x, y, radius) reaches. Boxes and circles are dealt into the
+    cells of a grid that they touch, so that they meet by an equi-join; the box test and a distinct follow."""
+    def cells(lo_x, lo_y, hi_x, hi_y):
+        steps = lambda lo, hi: F.sequence(F.floor(lo / side), F.floor(hi / side))
+        return F.explode(F.flatten(F.transform(steps(lo_x, hi_x), lambda i: F.transform(steps(lo_y, hi_y), lambda j: F.struct(i.alias("i"), j.alias("j"))))))
+
+    lo, hi = (lambda i: F.get("lo", F.lit(i))), (lambda i: F.get("hi", F.lit(i)))
+    leaves = directory.where("level = 0").select("block_id", "lo", "hi", cells(lo(0), lo(1), hi(0), hi(1)).alias("cell"))
+    asked = circles_.select("qid", "x", "y", "radius", cells(F.col("x") - F.col("radius"), F.col("y") - F.col("radius"), F.col("x") + F.col("radius"), F.col("y") + F.col("radius")).alias("cell"))
+    gap = [F.greatest(lo(i) - F.col(c), F.lit(0.0), F.col(c) - hi(i)) for i, c in enumerate(("x", "y"))]
+    return leaves.join(asked, "cell").where(gap[0] * gap[0] + gap[1] * gap[1] <= F.col("radius") * F.col("radius")).select("qid", "block_id").distinct()
+
+
+def refreshed(placed: DataFrame, directory: DataFrame, d: int) -> DataFrame:
+    """The directory with the bounds and counts of its leaves taken anew from the objects (after deletes, say)."""
+    agg = [F.array(*[f(F.col(c)) for c in ("x", "y")]).alias(name) for f, name in ((F.min, "lo"), (F.max, "hi"))]
+    agg += [F.array(*[f(F.get("a", F.lit(i))) for i in range(d)]).alias(name) for f, name in ((F.min, "amin"), (F.max, "amax"))]
+    own = placed.groupBy("block_id").agg(*agg, F.count("*").alias("n"))
+    leaves = directory.where("level = 0").select("level", "block_id", "parent_id").join(own, "block_id").select("level", "block_id", "parent_id", "lo", "hi", "amin", "amax", "n")
+    return leaves.unionByName(directory.where("level > 0"))
 
 
 def blocks_near(directory: DataFrame, x: float, y: float, radius: float) -> DataFrame:

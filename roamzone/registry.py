@@ -334,5 +334,5 @@ add("op_trace_source", trace_source, "SELECT i AS qid, CAST(30 AS BIGINT) AS tic
 add("op_sql_table_function", sql_surface, f"SELECT oid FROM ({SKYLINE}) WHERE qid = 4")
 
 # experiments
-for _name in ("w01_skyline_cardinality", "w02_skyline_dimensions", "w03_skyline_distribution", "w04_skyline_speed", "w07_ablation", "w08_topk_sum", "w09_topk_product", "w10_topk_distance", "w11_topk_cardinality", "w12_topk_dimensions", "w13_topk_speed", "w14_distance_weight", "w15_ordered", "w16_exact_or_relaxed", "w18_naive_gap", "w19_long_monitoring", "w20_updates"):
+for _name in ("w01_skyline_cardinality", "w02_skyline_dimensions", "w03_skyline_distribution", "w04_skyline_speed", "w05_escape_distance", "w06_edges", "w07_ablation", "w08_topk_sum", "w09_topk_product", "w10_topk_distance", "w11_topk_cardinality", "w12_topk_dimensions", "w13_topk_speed", "w14_distance_weight", "w15_ordered", "w16_exact_or_relaxed", "w18_naive_gap", "w19_long_monitoring", "w20_updates"):
     add(_name, lambda s, d, n=_name: getattr(workloads, n)(s, d).drop(*workloads.TIMES))

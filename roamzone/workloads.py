@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from roamzone.functions.scores import Score, WeightedSum, standard
 from roamzone.operators import skyzone
 from roamzone.plans import protocol
+from roamzone.plans.shared import checkpointed
 from roamzone.sources import tables, traces
 
 K, SPEED = 10, 80.0
@@ -43,19 +44,22 @@ def union(parts: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-def skyline_costs(objs: DataFrame, positions: DataFrame, methods: tuple[str, ...] = ("zone", "oracle")) -> DataFrame:
-    out, index = [], protocol.shared_index(objs)
-    for m in methods:
-        costs = protocol.simulate(objs, positions, m, index=index)
-        away = protocol.escape_distance(costs, positions).agg(F.avg("metres").alias("escape_m"))
-        out.append(protocol.summary(costs).crossJoin(away))
-    return union(out)
+def skyline_costs(objs: DataFrame, positions: DataFrame, methods: tuple[str, ...] = ("both",)) -> DataFrame:
+    """Averages by method, escape distances and ratios to the oracle bound; "both" is the zone and the bound in one run."""
+    index = protocol.shared_index(objs)
+    costs = checkpointed(union([protocol.simulate(objs, positions, m, index=index) for m in methods]))
+    names = [n for m in methods for n in (("zone", "oracle") if m == "both" else (m,))]
+    away = union([labelled(protocol.escape_distance(costs.where(F.col("method") == n), positions).agg(F.avg("metres").alias("escape_m"), F.sum("zones").alias("exits")), method=n) for n in names])
+    out = protocol.summary(costs).join(away, "method")
+    return protocol.beside_bound(out, []) if "oracle" in names else out
 
 
 def topk_costs(objs: DataFrame, positions: DataFrame, score: Score, k: int = K, ms: tuple[int, ...] = (1, 5), ordered: bool = True, index=None) -> DataFrame:
+    """One row a value of m and one for the oracle bound (m = 0), with ratios to it."""
     index = index or protocol.shared_index(objs)
-    out = [labelled(protocol.summary(protocol.simulate(objs, positions, "zone", score, k, m, ordered, index=index)), m=m) for m in ms]
-    return union([*out, labelled(protocol.summary(protocol.simulate(objs, positions, "oracle", score, k, 1, ordered, index=index)), m=0)])
+    out = [labelled(protocol.simulate(objs, positions, "zone", score, k, m, ordered, index=index), m=m) for m in ms]
+    costs = checkpointed(union([*out, labelled(protocol.simulate(objs, positions, "oracle", score, k, 1, ordered, index=index), m=0)]))
+    return protocol.beside_bound(union([labelled(protocol.summary(costs.where(F.col("m") == m)), m=m) for m in (*ms, 0)]), [])
 
 
 def w01_skyline_cardinality(spark, sf_dir, sizes=SIZES, n=CARS, ticks=SHORT):
@@ -75,9 +79,20 @@ def w04_skyline_speed(spark, sf_dir, speeds=SPEEDS, n=CARS, ticks=SHORT):
     return union([labelled(skyline_costs(tables.part_objects(spark, sf_dir), walkers(spark, n, v, ticks)), kmh=v) for v in speeds])
 
 
-def w07_ablation(spark, sf_dir, n=2, ticks=8):
-    """Full method, without pruning, without active rivals, and the basic method."""
-    return skyline_costs(tables.part_objects(spark, sf_dir), walkers(spark, n, ticks=ticks), ("zone", "no_prune", "no_active", "basic"))
+def w05_escape_distance(spark, sf_dir):
+    return w01_skyline_cardinality(spark, sf_dir).where("method = 'zone'").select("objects", "exits", "escape_m")
+
+
+def w06_edges(spark, sf_dir):
+    sizes = w01_skyline_cardinality(spark, sf_dir).select(F.concat(F.lit("objects "), "objects").alias("setting"), "method", "edges", "most_edges")
+    kinds = w03_skyline_distribution(spark, sf_dir).select(F.concat(F.lit("distribution "), "distribution").alias("setting"), "method", "edges", "most_edges")
+    return sizes.unionByName(kinds).where("method = 'zone'").drop("method")
+
+
+def w07_ablation(spark, sf_dir, n=4, ticks=SHORT, objs: DataFrame | None = None, methods=("zone", "no_prune", "no_active", "basic")):
+    """Full method, without pruning, without active rivals, and the basic method. The last two grow with the square of the
+    objects, so the registered sweep is over the parts; any other set can be given."""
+    return skyline_costs(tables.part_objects(spark, sf_dir) if objs is None else objs, walkers(spark, n, 120.0, ticks), methods)
 
 
 def topk_sweep(spark, sf_dir, name: str, ks=(1, 5, 10, 15, 20), n=CARS, ticks=LONG):
@@ -133,30 +148,47 @@ def w16_exact_or_relaxed(spark, sf_dir):
 
 
 def w18_naive_gap(spark, sf_dir, n=4, ticks=20):
-    """Recompute at each tick beside safe zones, skyline and top-k."""
+    """Recompute at each tick and the exhaustive zone beside safe zones, skyline and top-k."""
     objs, at = tables.part_objects(spark, sf_dir), walkers(spark, n, ticks=ticks)
-    sky = protocol.summary(protocol.simulate(objs, at, "every_tick")).unionByName(protocol.summary(protocol.simulate(objs, at, "zone")))
+    index = protocol.shared_index(objs)
+    sky = protocol.summary(union([protocol.simulate(objs, at, m, index=index) for m in ("every_tick", "zone")]))
+    few = tables.account_objects(spark, sf_dir, "supplier")
+    whole = protocol.summary(union([protocol.simulate(few, at, m) for m in ("every_tick", "exhaustive_zone", "zone")]))
     score = standard("sum")
-    top = protocol.summary(protocol.simulate(objs, at, "every_tick", score, K)).unionByName(protocol.summary(protocol.simulate(objs, at, "zone", score, K, 5)))
-    return labelled(sky, query="skyline").unionByName(labelled(top, query="topk"))
+    top = protocol.summary(union([protocol.simulate(objs, at, m, score, K, 5, index=index) for m in ("every_tick", "zone")]))
+    return labelled(sky, query="skyline").unionByName(labelled(whole, query="skyline, suppliers")).unionByName(labelled(top, query="topk"))
 
 
-def w19_long_monitoring(spark, sf_dir, ticks=3600, n=3):
-    return topk_costs(tables.part_objects(spark, sf_dir), walkers(spark, n, ticks=ticks), standard("sum"), ms=(5,))
+def w19_long_monitoring(spark, sf_dir, n=20):
+    """Five minutes of skylines and an hour of top-k queries."""
+    objs = tables.part_objects(spark, sf_dir)
+    sky = labelled(protocol.summary(protocol.simulate(objs, walkers(spark, n, ticks=SHORT), "both")), query="skyline", m=0)
+    top = labelled(topk_costs(objs, walkers(spark, n, ticks=LONG), standard("sum"), ms=(5,)), query="topk")
+    return sky.unionByName(top, allowMissingColumns=True)
 
 
 def w20_updates(spark, sf_dir):
-    """One in a hundred objects inserted or deleted: stored cells that would change, and live zones that would."""
-    objs = tables.part_objects(spark, sf_dir)
-    delta = sampled(objs, max(1, objs.count() // 100))
-    touched = skyzone.invalidated_by(objs, delta).agg(F.count("*").alias("updates"), F.sum("cells").alias("cells_changed"))
-    zones = skyzone.two_pass(objs, tables.fixed_queries(spark)).select("qid", F.array_union("members", "survivors").alias("involved"))
-    live = zones.crossJoin(F.broadcast(delta.select("oid"))).where(F.array_contains("involved", F.col("oid"))).agg(F.countDistinct("qid").alias("zones_changed"))
-    return touched.crossJoin(live)
+    """One in a hundred objects deleted and as many inserted: stored cells that would change, and live zones that do."""
+    objs, q = tables.part_objects(spark, sf_dir), tables.fixed_queries(spark)
+    wanted = max(1, objs.count() // 100)
+    gone = sampled(objs, wanted)
+    moved = F.lit(tables.UNIVERSE) - F.col("x")
+    new = sampled(objs.withColumn("oid", F.col("oid") + 10_000_000).withColumn("x", moved), wanted)
+    touched = skyzone.invalidated_by(objs, gone.unionByName(new)).agg(F.count("*").alias("updates"), F.sum("cells").alias("cells_changed"))
+    now = lambda o: skyzone.two_pass(o, q).select("qid", "members", F.round("area", 6).alias("area"))
+    before = now(objs)
+
+    def changed(after: DataFrame, name: str) -> DataFrame:
+        both = before.alias("b").join(after.alias("n"), "qid")
+        return both.agg(F.count_if((F.col("b.members") != F.col("n.members")) | (F.abs(F.col("b.area") - F.col("n.area")) > 1e-3)).alias(name))
+
+    deleted = changed(now(objs.join(gone.select("oid"), "oid", "left_anti")), "changed_by_deletes")
+    inserted = changed(now(objs.unionByName(new)), "changed_by_inserts")
+    return touched.crossJoin(deleted).crossJoin(inserted)
 
 
 #: Columns whose values vary with the machine.
-TIMES = ("server_us", "client_us")
+TIMES = ("server_us", "client_us", "cpu_ratio")
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
