@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from roamzone.functions.metrics import EUCLID, MANHATTAN, Metric
 from roamzone.functions.scores import DistanceOnly, Score
-from roamzone.operators import topk, topkzone
+from roamzone.operators import skyline, topk, topkzone
 
 
 def knn(objs: DataFrame, queries: DataFrame, k: int, metric: Metric = EUCLID) -> DataFrame:
@@ -34,6 +34,28 @@ def nd_topk(objs: DataFrame, queries: DataFrame, score: Score, k: int, d: int, m
     return topk.search(objs.withColumn("category", F.lit(None)), queries, score, k, metric, coords=coords)
 
 
+def nearest(objs: DataFrame, points: DataFrame, metric: Metric = EUCLID) -> DataFrame:
+    """(qid, oid): the object nearest to each point of a batch; of several the least id."""
+    rows = skyline.with_distance(objs, points, metric)
+    return rows.groupBy("qid").agg(F.min(F.struct("d2", "oid")).alias("n")).select("qid", F.col("n.oid").alias("oid"))
+
+
+def nd_knn_zone(objs: DataFrame, queries: DataFrame, k: int, m: int, d: int) -> DataFrame:
+    """(qid, radius, result, carry) of kNN with d-dimensional places (columns x0 ..): an object's ball reaches to the
+    nearest of the planes half way to the result objects. All in expressions."""
+    coords = [f"x{i}" for i in range(d)]
+    best = nd_topk(objs.withColumn("a", F.array()), queries, DistanceOnly(1.0), k, d)
+    result = best.groupBy("qid").agg(F.array_sort(F.collect_list("oid")).alias("result"), F.collect_list(F.struct(*coords, "dist")).alias("t"))
+    rows = topk.scored(objs.withColumns({"category": F.lit(None), "a": F.array()}), queries, DistanceOnly(1.0), coords=tuple(coords)).join(F.broadcast(result), "qid")  # one row a query
+
+    def ball(t: Column) -> Column:
+        between = F.sqrt(sum(((t[c] - F.col(c)) * (t[c] - F.col(c)) for c in coords), F.lit(0.0)))
+        return F.when(between == 0, F.lit(float("inf"))).otherwise(F.greatest((F.col("dist") * F.col("dist") - t["dist"] * t["dist"]) / (2 * between), F.lit(0.0)))
+
+    rows = rows.where(~F.array_contains("result", F.col("oid"))).withColumn("r", F.array_min(F.transform("t", ball)))
+    return topkzone.smallest(rows, result.select("qid", "result"), m)
+
+
 def nd_pair(score: Score, so, o: np.ndarray, sp, p: np.ndarray, q: np.ndarray, metric: Metric = EUCLID, side: float = 1.0, eps: float = 1e-3, most: int = 2000, longest_axis: bool = True) -> float:
     """Safe radius in any dimension and metric: boxes around q are split (2^d children, or along the longest
     axis) and dropped as a whole where o is preferred throughout."""
@@ -64,6 +86,39 @@ def nd_pair(score: Score, so, o: np.ndarray, sp, p: np.ndarray, q: np.ndarray, m
     return np.inf
 
 
+def nd_zone(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: int, d: int, runners: int = 12, metric: Metric = EUCLID, probes: int = 64) -> DataFrame:
+    """(qid, radius, carry, safe) with d-dimensional places (columns x0 ..) and any metric: balls by splitting boxes.
+
+    The k + m + runners best objects of each query are held against its result; any other object is bounded by
+    the gap circle, so the radius is the least of the m-th ball and the gap of the best object left out.
+    ``safe`` tells that at random places on the ball the k best of the candidates are carried.
+    """
+    coords = [f"x{i}" for i in range(d)]
+    top = nd_topk(objs, queries, score, k + m + runners, d, metric)
+
+    def run(rows):
+        import pandas as pd
+
+        rows = rows.sort_values("rank")
+        q = rows[[f"q{c}" for c in coords]].to_numpy()[0]
+        at, static = rows[coords].to_numpy(), score.static(np.stack(rows["a"].to_numpy()))
+        balls = []
+        for i in range(k, len(rows)):
+            balls.append((min(nd_pair(score, static[j], at[j], static[i], at[i], q, metric) for j in range(min(k, len(rows)))), int(rows["oid"].iloc[i])))
+        held = sorted(balls)[:m]
+        last = len(rows) - 1
+        left_out = min((score.combine(static[last], rows["dist"].iloc[last]) - score.combine(static[j], rows["dist"].iloc[j])) / (2 * score.w) for j in range(min(k, len(rows))))
+        radius = max(0.0, min(held[m - 1][0] if len(held) == m else np.inf, left_out))
+        carry = sorted([*rows["oid"].iloc[:k].tolist(), *[o for _, o in held[: m - 1]]])
+        way = np.random.default_rng(1).normal(size=(probes, d))
+        place = q + way / metric.array(way, np.zeros(d))[:, None] * min(radius, 10.0) * 0.999
+        s = score.combine(static[None], metric.array(at[None], place[:, None]))
+        best = rows["oid"].to_numpy()[np.argsort(s, axis=1)[:, :k]]
+        return pd.DataFrame({"qid": [int(rows["qid"].iloc[0])], "radius": [float(radius)], "carry": [carry], "safe": [bool(np.isin(best, carry).all())]})
+
+    return top.groupBy("qid").applyInPandas(run, "qid long, radius double, carry array<long>, safe boolean")
+
+
 def manhattan_topk(objs: DataFrame, queries: DataFrame, score: Score, k: int) -> DataFrame:
     return topk.search(objs, queries, score, k, MANHATTAN)
 

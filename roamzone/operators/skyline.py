@@ -32,8 +32,9 @@ def dims(objs: DataFrame) -> int:
     return row[0] if row else 1
 
 
-def definitional(objs: DataFrame, queries: DataFrame, metric: Metric = EUCLID) -> DataFrame:
+def definitional(objs: DataFrame, queries: DataFrame, metric: Metric = EUCLID, where: Column | None = None) -> DataFrame:
     """No object dominates a member: an anti join (quadratic; for reference)."""
+    objs = objs if where is None else objs.where(where)
     d = dims(objs)
     near = with_distance(objs, queries, metric)
     o, r = near.alias("o"), near.alias("r")
@@ -41,8 +42,9 @@ def definitional(objs: DataFrame, queries: DataFrame, metric: Metric = EUCLID) -
     return o.join(r, better, "left_anti").select("qid", "oid")
 
 
-def by_rivals(objs: DataFrame, queries: DataFrame, metric: Metric = EUCLID) -> DataFrame:
+def by_rivals(objs: DataFrame, queries: DataFrame, metric: Metric = EUCLID, where: Column | None = None) -> DataFrame:
     """A member is nearer than all its rivals (objects at least as good on all statics)."""
+    objs = objs if where is None else objs.where(where)
     d = dims(objs)
     near = with_distance(objs, queries, metric)
     o, r = near.alias("o"), near.alias("r")
@@ -51,8 +53,9 @@ def by_rivals(objs: DataFrame, queries: DataFrame, metric: Metric = EUCLID) -> D
     return o.join(r, rival).groupBy("o.qid", "o.oid").agg(F.bool_and(nearer).alias("ok")).where("ok").select("qid", "oid")
 
 
-def by_nearest_rival(objs: DataFrame, queries: DataFrame, metric: Metric = EUCLID) -> DataFrame:
+def by_nearest_rival(objs: DataFrame, queries: DataFrame, metric: Metric = EUCLID, where: Column | None = None) -> DataFrame:
     """A member is the nearest of its rivals, itself included; at equal distance strict dominators go first."""
+    objs = objs if where is None else objs.where(where)
     d = dims(objs)
     near = with_distance(objs, queries, metric)
     o, r = near.alias("o"), near.alias("r")

@@ -54,8 +54,9 @@ def exact_column(score: Score, so: Column, o: tuple[Column, Column], do: Column,
     return F.greatest(r, F.lit(0.0))
 
 
-def closed_zone(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: int = 1, how: str = "gap") -> DataFrame:
-    """(qid, radius, result, carry) from closed-form circles, all in expressions.
+def closed_zone(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: int = 1, how: str = "gap", metric: Metric = EUCLID) -> DataFrame:
+    """(qid, radius, result, carry) from closed-form circles, all in expressions. Gap circles hold in any metric (as its
+    balls), exact ones are Euclidean.
 
     The k results of each query are one row, joined to the stream of objects; an object's circle is a fold
     over that array, so nothing but each task's m smallest circles is shuffled. The radius is infinite
@@ -63,9 +64,9 @@ def closed_zone(objs: DataFrame, queries: DataFrame, score: Score, k: int, m: in
     """
     objs, s = spread(objs), F.lit(score.scale)
     static = lambda c: score.static_column(lambda i: F.get(c, F.lit(i)))
-    best = topk.search(objs, queries, score, k).withColumn("s", static(F.col("a")))
+    best = topk.search(objs, queries, score, k, metric).withColumn("s", static(F.col("a")))
     result = best.groupBy("qid").agg(F.array_sort(F.collect_list("oid")).alias("result"), F.collect_list(F.struct((F.col("x") / s).alias("x"), (F.col("y") / s).alias("y"), (F.col("dist") / s).alias("d"), "s")).alias("t"))
-    rows = topk.scored(objs, queries, score).withColumn("s", static(F.col("a"))).join(F.broadcast(result), "qid")  # one row a query
+    rows = topk.scored(objs, queries, score, metric).withColumn("s", static(F.col("a"))).join(F.broadcast(result), "qid")  # one row a query
     rows = rows.where(~F.array_contains("result", F.col("oid")))
     dp, sp = F.col("dist") / s, F.col("s")
     if how == "gap":

@@ -119,9 +119,9 @@ SELECT qid, round(max(r) FILTER (n = {m}) * {U}, 6) AS radius,
 FROM n WHERE n <= {m} GROUP BY qid"""
 
 
-def skyline_circle(m: int) -> str:
+def skyline_circle(m: int, objs: str = PART) -> str:
     return f"""
-WITH obj AS ({PART}), q AS ({QUERIES}),
+WITH obj AS ({objs}), q AS ({QUERIES}),
 near AS (SELECT q.qid, q.x AS qx, q.y AS qy, o.*, {d2("o", "q")} AS d FROM obj o, q),
 t AS (SELECT * FROM near o WHERE NOT EXISTS (SELECT 1 FROM near r WHERE r.qid = o.qid AND {BETTER})),
 c AS (SELECT p.qid, p.oid, max(CASE WHEN p.x = t.x AND p.y = t.y THEN CASE WHEN t.a1 <> p.a1 OR t.a2 <> p.a2 THEN CAST('inf' AS DOUBLE) ELSE 0 END
@@ -133,9 +133,10 @@ SELECT qid, round(max(r) FILTER (n = {m}), 6) AS radius,
 FROM n WHERE n <= {m} GROUP BY qid"""
 
 
-#: A position is in the zone if the skyline there is that of the query.
-MEMBERSHIP = f"""
-WITH obj AS ({PART}), q AS ({QUERIES}), pr AS ({PROBES}),
+def membership(objs: str) -> str:
+    """A position is in the zone if the skyline there is that of the query."""
+    return f"""
+WITH obj AS ({objs}), q AS ({QUERIES}), pr AS ({PROBES}),
 w AS (SELECT o.oid, o.x, o.y, r.x AS rx, r.y AS ry, (o.a1 <> r.a1 OR o.a2 <> r.a2) AS strict FROM obj o JOIN obj r ON r.a1 <= o.a1 AND r.a2 <= o.a2 AND r.oid <> o.oid),
 plc AS (SELECT qid, CAST(-1 AS BIGINT) AS probe, x, y FROM q UNION ALL SELECT qid, probe, x, y FROM pr),
 gone AS (SELECT DISTINCT plc.qid, plc.probe, w.oid FROM plc JOIN w ON ((w.rx - plc.x) * (w.rx - plc.x) + (w.ry - plc.y) * (w.ry - plc.y)) < ((w.x - plc.x) * (w.x - plc.x) + (w.y - plc.y) * (w.y - plc.y))
@@ -144,6 +145,9 @@ sets AS (SELECT qid, probe, count(*) AS n, sum(hash(oid) % 1000000007) AS h FROM
 SELECT a.qid, a.probe, a.n = b.n AND a.h = b.h AS inside FROM sets a JOIN sets b ON a.qid = b.qid AND b.probe = -1 WHERE a.probe >= 0"""
 
 
+MEMBERSHIP = membership(PART)
+
+
 def ticks_topk(name: str, k: int, ticks: int) -> str:
     return f"""
 WITH obj AS ({PART}), tr AS ({drive(ticks)}),
@@ -160,3 +164,22 @@ best AS (SELECT qid, tick, list_sort(list(oid)) AS ids FROM sky GROUP BY qid, ti
 
 
 CHANGED = "lag(ids) OVER (PARTITION BY qid ORDER BY tick)"
+
+
+#: Positions just within the rim of a zone's circle and half way to it, of rows (qid, radius) named z.
+_RIM = ((1.0, 0.0), (0.6, 0.8), (0.8, 0.6), (0.0, 1.0), (-0.6, 0.8), (-0.8, 0.6), (-1.0, 0.0), (-0.6, -0.8), (-0.8, -0.6), (0.0, -1.0), (0.6, -0.8), (0.8, -0.6))
+
+
+def rim(zones: str) -> str:
+    ways = ", ".join(f"({i}, CAST({s * dx!r} AS DOUBLE), CAST({s * dy!r} AS DOUBLE))" for i, (s, dx, dy) in enumerate((s, dx, dy) for s in (0.999, 0.5) for dx, dy in _RIM))
+    return f"""SELECT * FROM (SELECT z.qid, CAST(w.i AS BIGINT) AS probe, q.x + z.radius * w.dx AS x, q.y + z.radius * w.dy AS y FROM ({zones}) z JOIN ({QUERIES}) q USING (qid), (VALUES {ways}) w(i, dx, dy) WHERE z.radius < CAST('inf' AS DOUBLE))
+  WHERE x BETWEEN 0 AND 5000 AND y BETWEEN 0 AND 5000"""
+
+
+def network_distances(side: int, rounds: int) -> str:
+    """Least distances from the three sources, by so many rounds of relaxing all edges (CTEs d0 to d<rounds>)."""
+    steps = [f"""v AS (SELECT i AS src, i // {side} AS r, i % {side} AS c FROM range({side * side}) t(i)),
+e AS (SELECT a.src, b.src AS dst, 1 + ((a.src * 31 + b.src * 31) % 101) / CAST(101 AS DOUBLE) AS length FROM v a JOIN v b ON abs(a.r - b.r) + abs(a.c - b.c) = 1),
+d0 AS MATERIALIZED (SELECT CAST(i AS BIGINT) AS qid, CAST(i * 61 AS BIGINT) AS vertex, CAST(0 AS DOUBLE) AS dist FROM range(3) t(i))"""]
+    steps += [f"d{n} AS MATERIALIZED (SELECT qid, vertex, min(dist) AS dist FROM (SELECT * FROM d{n - 1} UNION ALL SELECT qid, CAST(dst AS BIGINT), dist + length FROM d{n - 1} JOIN e ON src = vertex) GROUP BY qid, vertex)" for n in range(1, rounds + 1)]
+    return "WITH " + ",\n".join(steps)

@@ -6,9 +6,10 @@ from __future__ import annotations
 import atexit
 import shutil
 import tempfile
+import uuid
 
 import pandas as pd
-from pyspark.sql import DataFrame, Row
+from pyspark.sql import DataFrame, Row, SparkSession
 
 
 def gathered(df: DataFrame, bound: int, what: str) -> list[Row]:
@@ -26,18 +27,29 @@ def gathered_frame(df: DataFrame, bound: int, what: str) -> pd.DataFrame:
     return out
 
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    """The rows written to spark.checkpoint.dir (or the folder set on the context) and read from there. Without
-    either a temporary folder serves where all tasks run on this machine; a cluster's executors could not see it."""
-    context = df.sparkSession.sparkContext
+def shared_folder(spark: SparkSession) -> str:
+    """spark.checkpoint.dir or the folder set on the context. Without either a temporary folder serves where all tasks run
+    on this machine; a cluster's executors could not see it."""
+    context = spark.sparkContext
     if context._jsc.sc().getCheckpointDir().isEmpty():
-        folder = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        folder = spark.conf.get("spark.checkpoint.dir", None)
         if not folder:
             if not context.master.startswith("local"):
                 raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
             folder = tempfile.mkdtemp(prefix="roamzone-")
             atexit.register(shutil.rmtree, folder, ignore_errors=True)
         context.setCheckpointDir(folder)
+    return context._jsc.sc().getCheckpointDir().get()
+
+
+def work_folder(spark: SparkSession, kind: str) -> str:
+    """A new folder's name in the shared one."""
+    return f"{shared_folder(spark)}/{kind}-{uuid.uuid4().hex}"
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """The rows written to the shared folder and read from there, without their lineage."""
+    shared_folder(df.sparkSession)
     return df.checkpoint()
 
 

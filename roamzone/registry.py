@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from roamzone import oracles as sql
-from roamzone import workloads
+from roamzone import surface, workloads
 from roamzone.functions.dominance import static_strict
 from roamzone.functions.metrics import MANHATTAN
 from roamzone.functions.scores import WeightedSum, equal_weights, standard
@@ -175,11 +175,11 @@ add("topk_changes", lambda s, d: topk.changes(topk.every_tick(part(s, d), drive(
 add("skyline_changes", lambda s, d: protocol.simulate(SUPPLIERS(s, d), drive(s, d), "zone").where("recomputed").select("qid", "tick"), sql.ticks_skyline(TICKS) + f" SELECT qid, tick FROM (SELECT *, {sql.CHANGED} AS past FROM best) WHERE past IS NULL OR past <> ids")
 add(
     "escape_distance",
-    lambda s, d: rounded(protocol.escape_distance(protocol.simulate(SUPPLIERS(s, d), drive(s, d), "zone"), drive(s, d)), "metres").withColumn("metres", F.round("metres", 3)),
+    lambda s, d: protocol.escape_distance(protocol.simulate(SUPPLIERS(s, d), drive(s, d), "zone"), drive(s, d)).withColumn("metres", F.round("metres", 3)),
     sql.ticks_skyline(TICKS)
-    + f""", ch AS (SELECT qid, count(*) AS zones FROM (SELECT *, {sql.CHANGED} AS past FROM best) WHERE past IS NULL OR past <> ids GROUP BY qid),
-mv AS (SELECT qid, sum(step) AS km FROM (SELECT qid, coalesce(sqrt((x - lag(x) OVER w) ** 2 + (y - lag(y) OVER w) ** 2), 0) AS step FROM tr WINDOW w AS (PARTITION BY qid ORDER BY tick)) GROUP BY qid)
-SELECT qid, zones, round(km / zones * 1000, 3) AS metres FROM ch JOIN mv USING (qid)""",
+    + f""", ch AS (SELECT qid, count(*) AS starts, max(tick) AS last_exit FROM (SELECT *, {sql.CHANGED} AS past FROM best) WHERE past IS NULL OR past <> ids GROUP BY qid),
+mv AS (SELECT qid, tick, coalesce(sqrt((x - lag(x) OVER w) ** 2 + (y - lag(y) OVER w) ** 2), 0) AS step FROM tr WINDOW w AS (PARTITION BY qid ORDER BY tick))
+SELECT qid, max(starts) - 1 AS zones, CASE WHEN max(starts) > 1 THEN round(sum(step) / (max(starts) - 1) * 1000, 3) END AS metres FROM ch JOIN mv USING (qid) WHERE mv.tick <= ch.last_exit GROUP BY qid""",
 )
 
 
@@ -213,8 +213,8 @@ r AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY score, oid) AS rank
 )
 SIDE = 12
 SOURCES = lambda s: s.range(3).select(F.col("id").alias("qid"), (F.col("id") * 61).alias("vertex"))
-add("network_distance", lambda s, d: rounded(network.distances(network.lattice(s, SIDE), SOURCES(s)), "dist"))
-add("network_knn", lambda s, d: rounded(network.knn(network.vertex_of(part(s, d), SIDE), network.lattice(s, SIDE), SOURCES(s), K), "dist"))
+add("network_distance", lambda s, d: rounded(network.distances(network.lattice(s, SIDE), SOURCES(s)), "dist"), surface.NETWORK["network_distance"])
+add("network_knn", lambda s, d: rounded(network.knn(network.vertex_of(part(s, d), SIDE), network.lattice(s, SIDE), SOURCES(s), K), "dist"), surface.NETWORK["network_knn"])
 add("network_zone", lambda s, d: network.zone(network.vertex_of(SUPPLIERS(s, d), SIDE), network.lattice(s, SIDE), SOURCES(s)))
 
 
@@ -336,3 +336,6 @@ add("op_sql_table_function", sql_surface, f"SELECT oid FROM ({SKYLINE}) WHERE qi
 # experiments
 for _name in ("w01_skyline_cardinality", "w02_skyline_dimensions", "w03_skyline_distribution", "w04_skyline_speed", "w05_escape_distance", "w06_edges", "w07_ablation", "w08_topk_sum", "w09_topk_product", "w10_topk_distance", "w11_topk_cardinality", "w12_topk_dimensions", "w13_topk_speed", "w14_distance_weight", "w15_ordered", "w16_exact_or_relaxed", "w18_naive_gap", "w19_long_monitoring", "w20_updates"):
     add(_name, lambda s, d, n=_name: getattr(workloads, n)(s, d).drop(*workloads.TIMES))
+
+for _name, (_query, _oracle) in surface.QUERIES.items():
+    add(_name, _query, _oracle)

@@ -60,6 +60,63 @@ def monitor_topk(positions: DataFrame, objs: DataFrame, score: Score, k: int, m:
     return positions.groupBy("qid").applyInPandasWithState(step, ANSWER, STATE, "append", GroupStateTimeout.NoTimeout)
 
 
+def events_of(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
+    """The events of a folder of tables as a stream, with ts as a watermark needs it."""
+    from roamzone.schemas import TABLES
+
+    stream = spark.readStream.schema(TABLES["events"]).option("maxFilesPerTrigger", files_per_trigger).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def before_purchases(purchases: DataFrame, seen: DataFrame, within: str = "2 hours") -> DataFrame:
+    """(purchase, seen): events of the same user at most so long before each purchase; both sides are streams, whose
+    state the watermarks bound."""
+    a = purchases.where("event_type = 'purchase'").withWatermark("ts", "1 day").alias("a")
+    b = seen.where("event_type <> 'purchase'").withWatermark("ts", "1 day").alias("b")
+    near = (F.col("a.user_id") == F.col("b.user_id")) & (F.col("b.ts") <= F.col("a.ts")) & (F.col("b.ts") >= F.col("a.ts") - F.expr(f"INTERVAL {within}"))
+    return a.join(b, near).select(F.col("a.event_id").alias("purchase"), F.col("b.event_id").alias("seen"))
+
+
+def monitor_skyline(positions: DataFrame, objs: DataFrame) -> DataFrame:
+    """(qid, tick, recomputed, late, answer) of a stream of positions: a stateful processor holds each query's zone, its
+    members and its last tick, and asks for a new zone where a position leaves it."""
+    from pyspark.sql.streaming import StatefulProcessor
+
+    from roamzone.functions import geometry as g
+
+    index = objs.sparkSession.sparkContext.broadcast(LocalIndex.of(objs))
+
+    class Client(StatefulProcessor):
+        def init(self, handle) -> None:
+            self.zone = handle.getValueState("zone", "pieces array<array<array<double>>>, ids array<long>")
+            self.last = handle.getValueState("last", "tick long, late long")
+
+        def handleInputRows(self, key, rows, timers):
+            held = self.zone.get()
+            zone, ids = ([np.array(p) for p in held[0]], list(held[1])) if held is not None else (None, [])
+            last = self.last.get()
+            tick, late = last if last is not None else (None, 0)
+            out = []
+            for t, x, y in pd.concat(list(rows)).sort_values("tick")[["tick", "x", "y"]].itertuples(index=False):
+                if tick is not None and t <= tick:
+                    late += 1
+                    continue
+                tick, q = int(t), np.array([x, y])
+                inside = zone is not None and g.contains(zone, q)
+                if not inside:
+                    members, zone = index.value.skyline_zone(q)
+                    ids = sorted(index.value.oid[list(members)].tolist())
+                out.append((key[0], tick, not inside, late, ids))
+            self.zone.update(([p.tolist() for p in zone], ids) if zone is not None else ([], []))
+            self.last.update((tick, late))
+            yield pd.DataFrame(out, columns=["qid", "tick", "recomputed", "late", "answer"])
+
+        def close(self) -> None:
+            pass
+
+    return positions.groupBy("qid").transformWithStateInPandas(Client(), ANSWER, "Append", "None")
+
+
 def exits_by_window(answers: DataFrame, width: str = "1 day", late: str = "1 hour") -> DataFrame:
     """Recomputes per time window of answers that carry ts, with a watermark for late ones."""
     return answers.withWatermark("ts", late).groupBy(F.window("ts", width)).agg(F.count("*").alias("ticks"), F.count_if("recomputed").alias("recomputes"))
