@@ -205,33 +205,59 @@ def digest(words: list[bytes]) -> bytes:
     return hashlib.blake2b(b" ".join(words), digest_size=16).digest()
 
 
+def spans_of(batch: pa.RecordBatch, span: int):
+    """(key, start, words, source_key, source_start, digest) of the unbranched repeats of a batch's documents."""
+    for row, (key, text) in enumerate(zip(batch.column("key").to_pylist(), batch.column("text").cast(pa.binary()), strict=True)):
+        at, source_key, source = repeated_windows(batch.column("pieces")[row], batch.column("again")[row])
+        if not len(at):
+            continue
+        cut = np.flatnonzero((np.diff(at) != 1) | (np.diff(source_key) != 0) | (np.diff(source) != 1)) + 1
+        begin, end = np.concatenate([[0], cut]), np.concatenate([cut, [len(at)]])
+        words = text.as_py().split()
+        for a, b in zip(begin.tolist(), end.tolist(), strict=True):
+            size = b - a + span - 1
+            yield key, int(at[a]), size, int(source_key[a]), int(source[a]), digest(words[at[a] : at[a] + size])
+
+
 def span_rows(docs: DataFrame, span: int) -> DataFrame:
     """key, start, words, source_key, source_start, d: unbranched repeats of each document with a digest of their words."""
     names, kinds = ["key", "start", "words", "source_key", "source_start", "d"], [pa.int64()] * 5 + [pa.binary()]
 
     def run(batches):
         for batch in slices(batches, "text", 8 << 20):
-            out = []
-            for row, (key, text) in enumerate(zip(batch.column("key").to_pylist(), batch.column("text").cast(pa.binary()), strict=True)):
-                at, source_key, source = repeated_windows(batch.column("pieces")[row], batch.column("again")[row])
-                if not len(at):
-                    continue
-                cut = np.flatnonzero((np.diff(at) != 1) | (np.diff(source_key) != 0) | (np.diff(source) != 1)) + 1
-                begin, end = np.concatenate([[0], cut]), np.concatenate([cut, [len(at)]])
-                words = text.as_py().split()
-                for a, b in zip(begin.tolist(), end.tolist(), strict=True):
-                    size = b - a + span - 1
-                    out.append((key, int(at[a]), size, int(source_key[a]), int(source[a]), digest(words[at[a] : at[a] + size])))
+            out = list(spans_of(batch, span))
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names)
 
     return docs.select("key", "text", "pieces", "again").mapInArrow(run, "key long, start long, words long, source_key long, source_start long, d binary")
 
 
-def differing(found: DataFrame, docs: DataFrame) -> DataFrame:
-    """source_key, source_start, words, d of spans whose digest isn't that of the words at their source. Equal
+REQUEST = ["source_key", "source_start", "words", "d"]
+
+
+def request_rows(docs: DataFrame, span: int, most: int = 50_000) -> DataFrame:
+    """source_key, source_start, words, d: what the spans of each part of the documents ask of their sources, equal
+    requests once (a task holds at most so many before it sends them)."""
+    kinds = [pa.int64()] * 3 + [pa.binary()]
+
+    def run(batches):
+        asked: set[tuple] = set()
+        for batch in slices(batches, "text", 8 << 20):
+            for row in spans_of(batch, span):
+                asked.add((row[3], row[4], row[2], row[5]))
+            if len(asked) > most:
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*asked, strict=True), kinds, strict=True)], REQUEST)
+                asked = set()
+        if asked:
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*asked, strict=True), kinds, strict=True)], REQUEST)
+
+    return docs.select("key", "text", "pieces", "again").mapInArrow(run, "source_key long, source_start long, words long, d binary")
+
+
+def differing(requests: DataFrame, docs: DataFrame) -> DataFrame:
+    """source_key, source_start, words, d of requests whose digest isn't that of the words at their source. Equal
     requests are put together before they travel."""
-    asked = found.groupBy("source_key", "source_start", "words", "d").agg(F.count("*").alias("n")).groupBy(F.col("source_key").alias("key")).agg(F.collect_list(F.struct("source_start", "words", "d")).alias("asked"))
+    asked = requests.groupBy(*REQUEST).agg(F.count("*").alias("n")).groupBy(F.col("source_key").alias("key")).agg(F.collect_list(F.struct("source_start", "words", "d")).alias("asked"))
 
     def run(batches):
         for batch in slices(batches, "text", 8 << 20):
@@ -240,7 +266,7 @@ def differing(found: DataFrame, docs: DataFrame) -> DataFrame:
                 words = text.split()
                 out += [(key, r["source_start"], r["words"], r["d"]) for r in asked if digest(words[r["source_start"] : r["source_start"] + r["words"]]) != r["d"]]
             if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), [pa.int64()] * 3 + [pa.binary()], strict=True)], ["source_key", "source_start", "words", "d"])
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), [pa.int64()] * 3 + [pa.binary()], strict=True)], REQUEST)
 
     return docs.join(asked, "key").select("key", "text", "asked").mapInArrow(run, "source_key long, source_start long, words long, d binary")
 
@@ -353,7 +379,7 @@ def repeats(once: DataFrame, span: int = SPAN, piece: int = PIECE, earliest: boo
 def verified(once: DataFrame, rows: DataFrame, pieces: DataFrame, again: DataFrame, span: int, verbatim: bool = False) -> DataFrame:
     """What remains of ``rows``, with every repeated span compared with its source first."""
     whole = once.join(pieces, "key").join(again, "key", "left")
-    wrong = differing(span_rows(whole, span), once).agg(F.count("*").alias("wrong"))
+    wrong = differing(request_rows(whole, span), once).agg(F.count("*").alias("wrong"))
     out = remaining(rows.join(pieces, "key", "left").join(again, "key", "left"), span, verbatim).crossJoin(F.broadcast(wrong))  # one row
     checked = F.when(F.col("wrong") == 0, F.col("kept")).otherwise(F.raise_error(F.concat(F.col("wrong").cast("string"), F.lit(" repeated spans differ from their sources"))).cast("string"))
     return out.select("key", "n_words", "n_removed", checked.alias("kept"))
@@ -372,8 +398,7 @@ def spans(docs: DataFrame, span: int = SPAN, piece: int = PIECE) -> DataFrame:
     _, once, ids = keyed(docs, "doc_id", "text")
     pieces, again = repeats(once, span, piece, earliest=True)
     found = span_rows(once.join(pieces, "key").join(again, "key", "left"), span)
-    by = ["source_key", "source_start", "words", "d"]
-    out = found.join(differing(found, once).withColumn("verified", F.lit(False)), by, "left").withColumn("verified", F.coalesce("verified", F.lit(True)))
+    out = found.join(differing(found.select(*REQUEST), once).withColumn("verified", F.lit(False)), REQUEST, "left").withColumn("verified", F.coalesce("verified", F.lit(True)))
     if ids is not None:
         own, source = ids.select("key", "doc_id"), ids.select(F.col("key").alias("source_key"), F.col("doc_id").alias("source_id"))
         out = out.join(own, "key").join(source, "source_key")

@@ -30,6 +30,8 @@ HEADER = struct.Struct("<8sQQIIQ")  # magic, documents, ids, ids in a block, blo
 BLOCK = 128
 #: Text of a shard, about; a whole document may go beyond it.
 SHARD_BYTES = 128 << 20
+#: Bytes of text that a byte of a stored table may hold; the number of shards is estimated by it.
+PACKED = 3
 
 
 def bit_lengths(values: np.ndarray) -> np.ndarray:
@@ -185,12 +187,14 @@ def open_folder(uri: str):
 def write(docs: DataFrame, folder: str, tokenizer_file: str, end_id: int = 0, shards: int | None = None, percentile: float = 0.9, id_col: str = "doc_id", text_col: str = "text") -> dict[int, tuple[int, int]]:
     """Encode and write all documents; returns documents and ids by shard (one entry a file).
 
-    Without ``shards`` their number follows the bytes of text, so that no shard outgrows its writer or reader.
+    Without ``shards`` their number follows the size of the table, so that no shard outgrows its writer or reader.
     """
     spark = docs.sparkSession
     rows = id_text(docs, id_col, text_col).withColumn("text", F.coalesce("text", F.lit("")))
     if shards is None:
-        held = rows.agg(F.coalesce(F.sum(F.octet_length("text").cast("long")), F.lit(0))).first()[0]
+        held = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString()) * PACKED
+        if held >= 1 << 60:  # the plan doesn't know
+            held = rows.agg(F.coalesce(F.sum(F.octet_length("text").cast("long")), F.lit(0))).first()[0]
         shards = max(shuffle_partitions(spark), -(-held // SHARD_BYTES))
     rows = rows.repartitionByRange(shards, "doc_id").sortWithinPartitions("doc_id", "text")
 

@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import re
 from collections.abc import Callable
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -74,7 +75,7 @@ class UnitEncoder:
 
     def __init__(self, encode: Callable[[list[str]], list[bytes]], spaced: bool, bound: int = 600_000, special: tuple[str, ...] = (), whole: Callable[[list[str]], list[bytes]] | None = None):
         self.encode, self.spaced, self.bound = encode, spaced, bound
-        self.special, self.whole = "|".join(map(re.escape, special)), whole
+        self.special, self.whole = special, whole
         self.known: dict[str, bytes] = {}
         self.past: dict[str, bytes] = {}
 
@@ -142,7 +143,7 @@ class UnitEncoder:
         """Flat ids of all texts (no nulls), and the number of ids of each text. A text that holds a special
         token's string goes to the library whole."""
         if self.special:
-            marked = pc.match_substring_regex(texts, self.special, ignore_case=True)
+            marked = reduce(pc.or_, [pc.match_substring(texts, token) for token in self.special])
             if pc.any(marked).as_py():
                 at = marked.to_numpy(zero_copy_only=False)
                 flat, counts = self.plain_ids(texts.filter(pc.invert(marked)))
