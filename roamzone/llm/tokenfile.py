@@ -192,7 +192,7 @@ def write(docs: DataFrame, folder: str, tokenizer_file: str, end_id: int = 0, sh
     spark = docs.sparkSession
     rows = id_text(docs, id_col, text_col).withColumn("text", F.coalesce("text", F.lit("")))
     if shards is None:
-        held = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString()) * PACKED
+        held = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) * PACKED
         if held >= 1 << 60:  # the plan doesn't know
             held = rows.agg(F.coalesce(F.sum(F.octet_length("text").cast("long")), F.lit(0))).first()[0]
         shards = max(shuffle_partitions(spark), -(-held // SHARD_BYTES))
