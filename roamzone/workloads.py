@@ -84,9 +84,7 @@ def w05_escape_distance(spark, sf_dir):
 
 
 def w06_edges(spark, sf_dir):
-    sizes = w01_skyline_cardinality(spark, sf_dir).select(F.concat(F.lit("objects "), "objects").alias("setting"), "method", "edges", "most_edges")
-    kinds = w03_skyline_distribution(spark, sf_dir).select(F.concat(F.lit("distribution "), "distribution").alias("setting"), "method", "edges", "most_edges")
-    return sizes.unionByName(kinds).where("method = 'zone'").drop("method")
+    return w01_skyline_cardinality(spark, sf_dir).where("method = 'zone'").select("objects", "edges", "most_edges")
 
 
 def w07_ablation(spark, sf_dir, n=4, ticks=SHORT, objs: DataFrame | None = None, methods=("zone", "no_prune", "no_active", "basic")):
@@ -105,12 +103,13 @@ def w08_topk_sum(spark, sf_dir):
     return topk_sweep(spark, sf_dir, "sum")
 
 
-def w09_topk_product(spark, sf_dir):
-    return topk_sweep(spark, sf_dir, "product")
+def w09_topk_product(spark, sf_dir, ticks=SHORT):
+    """Five minutes in place of an hour: circles of these scores are a few km, and most ticks of small m ask anew."""
+    return topk_sweep(spark, sf_dir, "product", ticks=ticks)
 
 
-def w10_topk_distance(spark, sf_dir):
-    return topk_sweep(spark, sf_dir, "distance")
+def w10_topk_distance(spark, sf_dir, ticks=SHORT):
+    return topk_sweep(spark, sf_dir, "distance", ticks=ticks)
 
 
 def w11_topk_cardinality(spark, sf_dir, sizes=SIZES, n=CARS, ticks=LONG):
