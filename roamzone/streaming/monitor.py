@@ -79,15 +79,21 @@ def before_purchases(purchases: DataFrame, seen: DataFrame, within: str = "2 hou
 
 def monitor_skyline(positions: DataFrame, objs: DataFrame) -> DataFrame:
     """(qid, tick, recomputed, late, answer) of a stream of positions: a stateful processor holds each query's zone, its
-    members and its last tick, and asks for a new zone where a position leaves it."""
+    members and its last tick, and asks for a new zone where a position leaves it.
+
+    The objects (as many as an index in memory may hold) travel as arrays within the processor, since Spark sets it up
+    in a worker of the driver that has no broadcasts; each task builds its index from them.
+    """
     from pyspark.sql.streaming import StatefulProcessor
 
     from roamzone.functions import geometry as g
 
-    index = objs.sparkSession.sparkContext.broadcast(LocalIndex.of(objs))
+    whole = LocalIndex.of(objs)
+    arrays = (whole.oid, whole.xy, whole.a)
 
     class Client(StatefulProcessor):
         def init(self, handle) -> None:
+            self.index = LocalIndex(*arrays)
             self.zone = handle.getValueState("zone", "pieces array<array<array<double>>>, ids array<long>")
             self.last = handle.getValueState("last", "tick long, late long")
 
@@ -104,8 +110,8 @@ def monitor_skyline(positions: DataFrame, objs: DataFrame) -> DataFrame:
                 tick, q = int(t), np.array([x, y])
                 inside = zone is not None and g.contains(zone, q)
                 if not inside:
-                    members, zone = index.value.skyline_zone(q)
-                    ids = sorted(index.value.oid[list(members)].tolist())
+                    members, zone = self.index.skyline_zone(q)
+                    ids = sorted(self.index.oid[list(members)].tolist())
                 out.append((key[0], tick, not inside, late, ids))
             self.zone.update(([p.tolist() for p in zone], ids) if zone is not None else ([], []))
             self.last.update((tick, late))
