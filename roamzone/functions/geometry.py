@@ -15,6 +15,15 @@ BOX = np.array([[0.0, 0.0], [5000.0, 0.0], [5000.0, 5000.0], [0.0, 5000.0]])
 SLACK = 1e-9
 
 
+def after(rows: np.ndarray) -> np.ndarray:
+    """The next row of each, after the last the first."""
+    return np.concatenate((rows[1:], rows[:1]))
+
+
+def before(rows: np.ndarray) -> np.ndarray:
+    return np.concatenate((rows[-1:], rows[:-1]))
+
+
 def bisector(o: np.ndarray, r: np.ndarray) -> tuple[float, float, float]:
     """The places at least as near to o as to r."""
     n = r - o
@@ -22,24 +31,27 @@ def bisector(o: np.ndarray, r: np.ndarray) -> tuple[float, float, float]:
 
 
 def clip(piece: np.ndarray, plane: tuple[float, float, float]) -> np.ndarray:
+    """The part of a piece in a half-plane; the piece itself if all of it is. Pieces have a few corners: plain floats are faster."""
     if not len(piece):
         return EMPTY
     nx, ny, c = plane
-    side = piece[:, 0] * nx + piece[:, 1] * ny - c
+    corners = piece.tolist()
+    side = [x * nx + y * ny - c for x, y in corners]
     tolerance = SLACK * max(1.0, abs(nx) + abs(ny))
-    inside = side <= tolerance
-    if inside.all():
+    inside = [v <= tolerance for v in side]
+    if all(inside):
         return piece
-    if not inside.any():
+    if not any(inside):
         return EMPTY
-    out, n = [], len(piece)
+    out, n = [], len(corners)
     for i in range(n):
         j = (i + 1) % n
         if inside[i]:
-            out.append(piece[i])
+            out.append(corners[i])
         if inside[i] != inside[j]:
             t = side[i] / (side[i] - side[j])
-            out.append(piece[i] + t * (piece[j] - piece[i]))
+            (x, y), (u, v) = corners[i], corners[j]
+            out.append([x + t * (u - x), y + t * (v - y)])
     return tidy(np.array(out))
 
 
@@ -47,7 +59,7 @@ def tidy(piece: np.ndarray) -> np.ndarray:
     """Without corners that repeat; nothing if no area is left."""
     if len(piece) < 3:
         return EMPTY
-    keep = np.abs(piece - np.roll(piece, 1, axis=0)).sum(axis=1) > 1e-9
+    keep = np.abs(piece - before(piece)).sum(axis=1) > 1e-9
     piece = piece[keep]
     return piece if len(piece) > 2 and area(piece) > 1e-9 else EMPTY
 
@@ -56,7 +68,7 @@ def area(piece: np.ndarray) -> float:
     if len(piece) < 3:
         return 0.0
     x, y = piece[:, 0], piece[:, 1]
-    return float(abs(x @ np.roll(y, -1) - y @ np.roll(x, -1)) / 2)
+    return float(abs(x @ after(y) - y @ after(x)) / 2)
 
 
 def cell(o: np.ndarray, rivals: np.ndarray, box: np.ndarray = BOX) -> tuple[np.ndarray, list[tuple[float, float, float]]]:
@@ -108,7 +120,7 @@ def min_dist(pieces: list[np.ndarray], p: np.ndarray) -> float:
     """0 inside a piece, else the distance to the nearest edge."""
     best = np.inf
     for piece in pieces:
-        a, b = piece, np.roll(piece, -1, axis=0)
+        a, b = piece, after(piece)
         e = b - a
         cross = e[:, 0] * (p[1] - a[:, 1]) - e[:, 1] * (p[0] - a[:, 0])
         if (cross >= 0).all():
@@ -122,6 +134,14 @@ def max_dist(pieces: list[np.ndarray], p: np.ndarray) -> float:
     return max(float(np.sqrt(((x - p) ** 2).sum(axis=1)).max()) for x in pieces) if pieces else 0.0
 
 
+def max_dists(pieces: list[np.ndarray], points: np.ndarray) -> np.ndarray:
+    """``max_dist`` of many points at once."""
+    if not pieces or not len(points):
+        return np.zeros(len(points))
+    corners = np.concatenate(pieces)
+    return np.sqrt(((corners[None] - points[:, None]) ** 2).sum(axis=2).max(axis=1))
+
+
 def contains(pieces: list[np.ndarray], p: np.ndarray) -> bool:
     return bool(pieces) and min_dist(pieces, p) == 0.0
 
@@ -130,7 +150,7 @@ def contains_many(pieces: list[np.ndarray], points: np.ndarray) -> np.ndarray:
     """``contains`` for many points at once."""
     out = np.zeros(len(points), bool)
     for piece in pieces:
-        e = np.roll(piece, -1, axis=0) - piece
+        e = after(piece) - piece
         out |= (e[:, 0] * (points[:, 1, None] - piece[:, 1]) - e[:, 1] * (points[:, 0, None] - piece[:, 0]) >= 0).all(axis=1)
     return out
 
@@ -140,7 +160,7 @@ def edge_count(pieces: list[np.ndarray], digits: int = 6) -> int:
     stretches of one line count once."""
     lines: dict[tuple, list[tuple[float, float]]] = {}
     for piece in pieces:
-        for a, b in zip(piece, np.roll(piece, -1, axis=0), strict=True):
+        for a, b in zip(piece, after(piece), strict=True):
             d = b - a
             n = np.array([d[1], -d[0]]) / np.hypot(*d)
             if n[0] < -1e-12 or (abs(n[0]) <= 1e-12 and n[1] < 0):
@@ -165,7 +185,7 @@ def component(pieces: list[np.ndarray], q: np.ndarray) -> list[np.ndarray]:
     while now:
         i = now.pop()
         for j in left:
-            if j not in seen and any(min_dist([pieces[j]], m) <= 1e-6 for m in (pieces[i] + np.roll(pieces[i], -1, axis=0)) / 2) | any(min_dist([pieces[i]], m) <= 1e-6 for m in (pieces[j] + np.roll(pieces[j], -1, axis=0)) / 2):
+            if j not in seen and any(min_dist([pieces[j]], m) <= 1e-6 for m in (pieces[i] + after(pieces[i])) / 2) | any(min_dist([pieces[i]], m) <= 1e-6 for m in (pieces[j] + after(pieces[j])) / 2):
                 seen.add(j)
                 now.append(j)
     return [pieces[i] for i in sorted(seen)]

@@ -125,7 +125,7 @@ def two_pass(objs: DataFrame, queries: DataFrame, prune_bounds: bool = True, pru
         sxy = np.column_stack([rows.column("x").to_numpy(), rows.column("y").to_numpy()])[order]
         sa = skyline.statics_of(rows.column("a"))[order]
         zone = member_zone(sxy, sa)
-        far = [g.max_dist(zone, p) for p in sxy]
+        far = g.max_dists(zone, sxy).tolist()
         row = {"qid": key[0].as_py(), "ids": rows.column("oid").to_numpy()[order].tolist(), "mx": sxy[:, 0].tolist(), "my": sxy[:, 1].tolist(), "ma": sa.tolist(), "far": far, "pieces": [p.tolist() for p in zone]}
         return pa.Table.from_pylist([row], schema=pa.schema([("qid", pa.int64()), ("ids", pa.list_(pa.int64())), *[(c, pa.list_(pa.float64())) for c in ("mx", "my")], ("ma", pa.list_(pa.list_(pa.float64()))), ("far", pa.list_(pa.float64())), ("pieces", pa.list_(pa.list_(pa.list_(pa.float64()))))]))
 

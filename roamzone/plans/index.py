@@ -281,7 +281,7 @@ class LocalIndex:
         hull = np.array([box.min(0), box.max(0)])
 
         def refresh():
-            return np.array([g.max_dist(zone, p) for p in sxy]) if zone else np.zeros(len(sxy))
+            return g.max_dists(zone, sxy)
 
         def hopeless(node: Node) -> bool:
             if not prune or not zone or not len(sxy):
@@ -360,7 +360,7 @@ class LocalIndex:
                 mxy, ma = np.vstack([mxy, o]), np.vstack([ma, a])
             else:
                 zone = g.subtract(zone, planes)
-            far = np.array([g.max_dist(zone, p) for p in mxy]) if zone else np.zeros(len(mxy))
+            far = g.max_dists(zone, mxy)
         return members, zone
 
     def rivals(self, a: np.ndarray) -> np.ndarray:

@@ -42,3 +42,11 @@ def test_touching_outside_is_not_cut():
     assert g.clip(square, (1, 0, 10)) is square
     assert g.subtract([square], [(1, 0, -5), (0, 1, 5)])[0] is not None
     assert sum(map(g.area, g.subtract([square], [(1, 0, -5)]))) == pytest.approx(100)
+
+
+def test_farthest_distances_of_many_points():
+    square, other = np.array([[0.0, 0.0], [10.0, 0.0], [10.0, 10.0], [0.0, 10.0]]), np.array([[20.0, 0.0], [30.0, 0.0], [30.0, 5.0]])
+    points = np.array([[0.0, 0.0], [25.0, 3.0], [-4.0, 12.0]])
+    assert g.max_dists([square, other], points).tolist() == [g.max_dist([square, other], p) for p in points]
+    assert g.max_dists([], points).tolist() == [0.0] * 3
+    assert g.max_dists([square], np.zeros((0, 2))).tolist() == []
