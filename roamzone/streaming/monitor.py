@@ -132,3 +132,10 @@ def run_to_table(stream: DataFrame, name: str, checkpoint: str, mode: str = "app
     """Drain what is available into an in-memory table (tests and small demos)."""
     query = stream.writeStream.format("memory").queryName(name).option("checkpointLocation", checkpoint).outputMode(mode).trigger(availableNow=True).start()
     query.awaitTermination()
+
+
+def run_to_files(stream: DataFrame, folder: str, checkpoint: str) -> DataFrame:
+    """Drain what is available into files of a shared folder, so that no row comes to the driver, and read them."""
+    query = stream.writeStream.format("parquet").option("path", folder).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).parquet(folder)
