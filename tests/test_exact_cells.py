@@ -66,3 +66,10 @@ def test_no_cells_hold_everything(spark, sf):
     objs, q = tables.part_objects(spark, sf).limit(0), tables.fixed_queries(spark)
     found = skyzone.contains_exhaustive(skyzone.exhaustive(objs, q), tables.probes(q)).collect()
     assert len(found) == 225 and all(r["inside"] for r in found)
+
+
+def test_stored_cells_make_no_pair_rows(monkeypatch, spark, sf):
+    objs, q = tables.account_objects(spark, sf, "supplier"), tables.fixed_queries(spark)
+    want = rows(skyzone.contains(skyzone.two_pass(objs, q), tables.probes(q)).select("qid", "probe", "inside"))
+    monkeypatch.setattr(skyzone, "rivals", no_pairs)
+    assert rows(registry.QUERIES["skyzone_stored_cells"](spark, sf)) == want
