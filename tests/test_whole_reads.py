@@ -1,12 +1,17 @@
 """Zones by the methods that read every node or every rival."""
 
 import numpy as np
+import pandas as pd
 import pytest
+from pyspark.sql import functions as F
 
 from roamzone import surface
 from roamzone.functions import geometry as g
 from roamzone.plans import index as plans
+from roamzone.plans import protocol
 from roamzone.plans.index import LocalIndex
+from roamzone.sources import tables
+from roamzone.workloads import walkers
 
 Q = np.array([2400.0, 2600.0])
 
@@ -44,7 +49,30 @@ def test_unpruned_zones_read_all_and_judge_most_objects_together(monkeypatch, d)
 
 
 def test_queries_of_an_index_go_to_several_tasks(spark, sf):
-    from pyspark.sql import functions as F
-
     zones = surface.by_index(spark, sf, lambda t, q: surface.zone_pieces(t, q, prune=False), surface.PIECES)
     assert zones.select(F.spark_partition_id().alias("task")).distinct().count() > 1
+
+
+def test_exhaustive_zones_make_each_cell_once(monkeypatch):
+    tree, seen = objects(), []
+    kept = g.cell
+    monkeypatch.setattr(g, "cell", lambda o, rivals, *a: seen.append(len(rivals)) or kept(o, rivals, *a))
+    assert outcome(protocol.exhaustive_zone(tree, Q)) == outcome(tree.skyline_zone(Q))
+    assert sum(seen) < 3000 * 3000 / 10  # a quarter of all pairs are rivals
+    seen.clear()
+    tree.reads = tree.rows = 0
+    away = Q + [900.0, -1300.0]
+    assert outcome(protocol.exhaustive_zone(tree, away)) == outcome(tree.skyline_zone(away, prune=False))
+    assert not seen and (tree.reads, tree.rows) == (2 * len(tree.nodes[0]), 6000)
+
+
+def test_every_recompute_bears_the_cells():
+    tree = objects(500)
+    walk = pd.DataFrame({"qid": 1, "tick": range(30), "x": np.linspace(500, 4500, 30), "y": 2000.0})
+    rows = [r for r in protocol.skyline_trace(tree, walk, "basic") if r[3]]
+    assert len(rows) > 5 and all(r[6] >= tree.cells[1] for r in rows)
+
+
+def test_walks_go_to_several_tasks(spark, sf):
+    costs = protocol.simulate(tables.account_objects(spark, sf, "supplier"), walkers(spark, 8, ticks=5), "zone")
+    assert costs.select(F.spark_partition_id().alias("task")).distinct().count() > 1
