@@ -5,7 +5,7 @@ import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
-from roamzone import surface
+from roamzone import surface, workloads
 from roamzone.functions import geometry as g
 from roamzone.plans import index as plans
 from roamzone.plans import protocol
@@ -76,3 +76,32 @@ def test_every_recompute_bears_the_cells():
 def test_walks_go_to_several_tasks(spark, sf):
     costs = protocol.simulate(tables.account_objects(spark, sf, "supplier"), walkers(spark, 8, ticks=5), "zone")
     assert costs.select(F.spark_partition_id().alias("task")).distinct().count() > 1
+
+
+def test_exact_cells_count_the_nodes_of_all_rivals_but_meet_the_near_ones(monkeypatch):
+    tree, seen = objects(), []
+    want = outcome(tree.skyline_zone(Q))
+
+    def search(node, a):  # every node that can hold a rival
+        if not (node.amin <= a).all():
+            return 0, 0
+        parts = [search(c, a) for c in node.children]
+        return 1 + sum(p[0] for p in parts), (0 if node.rows is None else len(node.rows)) + sum(p[1] for p in parts)
+
+    for a in tree.a[:50]:
+        tree.reads = tree.rows = 0
+        tree.open_rivals(a)
+        assert (tree.reads, tree.rows) == search(tree.root, a)
+    kept = g.cell
+    monkeypatch.setattr(g, "cell", lambda o, rivals, *a: seen.append(len(rivals)) or kept(o, rivals, *a))
+    assert outcome(tree.skyline_zone(Q, prune=False, active=False)) == want
+    assert len(seen) > 1500 and sum(seen) / len(seen) < 200  # 750 rivals on average
+
+
+def test_ablation_methods_agree(spark, sf):
+    rows = {r["method"]: r for r in workloads.w07_ablation(spark, sf, 3, 200).collect()}
+    assert set(rows) == {"zone", "no_prune", "no_active", "basic"}
+    for r in rows.values():
+        assert (r["recomputes"], r["exits"], r["most_edges"]) == tuple(rows["zone"][c] for c in ("recomputes", "exits", "most_edges"))
+        assert r["shipped"] < 2 * rows["zone"]["shipped"]
+    assert rows["zone"]["nodes_per_tick"] <= rows["no_prune"]["nodes_per_tick"] == rows["basic"]["nodes_per_tick"] < rows["no_active"]["nodes_per_tick"]
