@@ -36,6 +36,26 @@ def test_cells_of_objects_outside_a_cluster():
         assert g.area(near.cell(o, a[0])[0]) == pytest.approx(g.area(g.cell(o, xy[(xy != o).any(axis=1)])[0]))
 
 
+@pytest.mark.parametrize("d,coarse,crowd", [(1, False, 10**9), (2, False, 300), (3, False, 10**9), (2, True, 10**9)])
+def test_cells_side_by_side_are_those_one_by_one(monkeypatch, d, coarse, crowd):
+    monkeypatch.setattr(Rivals, "MOST_AT_ONCE", crowd)
+    rng = np.random.default_rng(d + 7)
+    xy, a = rng.uniform(0, 5000, (900, 2)), rng.random((900, d))
+    xy[:40] = 2500 + rng.normal(0, 1e-4, (40, 2))  # cells with next to no area
+    if coarse:
+        xy, a = np.round(xy / 200) * 200, np.round(a, 1)
+    near, alone = Rivals(xy, a), []
+    monkeypatch.setattr(near, "cell", lambda *row: alone.append(1) or Rivals.cell(near, *row))
+    found = near.cells(xy, a)
+    assert 0 < len(alone) < 500
+    for got, o, own in zip(found, xy, a, strict=True):
+        want = Rivals.cell(near, o, own)
+        assert (got is None) == (want is None)
+        if got is not None:
+            assert len(got[1]) == len(want[1]) and np.allclose(np.array(got[1]).reshape(-1, 3), np.array(want[1]).reshape(-1, 3))
+            assert g.area(got[0]) == pytest.approx(g.area(want[0]), rel=1e-9, abs=1e-6)
+
+
 def no_pairs(objs):
     raise AssertionError("pair rows")
 
