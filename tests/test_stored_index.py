@@ -36,3 +36,10 @@ def test_exact_cells_of_all_refuse_stored_objects(monkeypatch, spark, sf):
     stored = protocol.shared_index(tables.part_objects(spark, sf)).value
     with pytest.raises(ValueError):
         protocol.exhaustive_zone(stored, np.array([2500.0, 2500.0]))
+
+
+def test_indexes_of_many_objects_are_stored_unless_cells_need_them_in_memory(monkeypatch, spark, sf):
+    monkeypatch.setattr(protocol, "MOST_IN_WORKERS", 100)
+    parts = tables.part_objects(spark, sf)
+    assert isinstance(protocol.shared_index(parts, ("zone", "every_tick")).value, StoredIndex)
+    assert not isinstance(protocol.shared_index(parts, ("zone", "basic")).value, StoredIndex)
