@@ -5,7 +5,7 @@ from roamzone import workloads
 from roamzone.functions.scores import standard
 from roamzone.plans import protocol
 from roamzone.plans.index import LocalIndex
-from roamzone.plans.stored import StoredIndex
+from roamzone.plans.stored import StoredIndex, as_path
 from roamzone.sources import tables
 
 COUNTED = ["qid", "tick", "method", "recomputed", "nodes_read", "rows_read", "radius", "edges", "client_rows", "shipped", "answer"]
@@ -43,3 +43,8 @@ def test_indexes_of_many_objects_are_stored_unless_cells_need_them_in_memory(mon
     parts = tables.part_objects(spark, sf)
     assert isinstance(protocol.shared_index(parts, ("zone", "every_tick")).value, StoredIndex)
     assert not isinstance(protocol.shared_index(parts, ("zone", "basic")).value, StoredIndex)
+
+
+def test_folders_that_only_spark_reads_hold_no_index():
+    assert as_path("file:/tmp/a") == as_path("file:///tmp/a") == as_path("/tmp/a") == "/tmp/a"
+    assert as_path("hdfs://host/a") is None
